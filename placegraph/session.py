@@ -76,3 +76,23 @@ class Scratch:
             _delete(self.spark, self.root)
         except Exception:  # the JVM may have ended first
             pass
+
+
+def ship(spark: SparkSession) -> SparkSession:
+    """Send this package to the Python workers (once a context), so that tasks can import it anywhere."""
+    import os
+    import zipfile
+
+    sc = spark.sparkContext
+    if getattr(sc, "_placegraph_shipped", None) != sc.applicationId:
+        here = os.path.dirname(os.path.abspath(__file__))
+        archive = os.path.join(tempfile.mkdtemp(prefix="placegraph-code-"), "placegraph_code.zip")
+        with zipfile.ZipFile(archive, "w", zipfile.ZIP_DEFLATED) as z:
+            for folder, _, names in os.walk(here):
+                for name in names:
+                    if name.endswith(".py"):
+                        full = os.path.join(folder, name)
+                        z.write(full, os.path.relpath(full, os.path.dirname(here)))
+        sc.addPyFile(archive)
+        sc._placegraph_shipped = sc.applicationId
+    return spark
