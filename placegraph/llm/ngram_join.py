@@ -44,7 +44,7 @@ from placegraph.operators.components import connected_components
 from placegraph.session import Scratch
 
 #: Shingles kept in the list of common ones (8 bytes each, broadcast), and nodes that must share one.
-MOST_COMMON, COMMON_FROM = 1 << 18, 8
+MOST_COMMON, COMMON_FROM = 1 << 20, 3
 #: Nodes in a block of a candidate group; a cell holds two blocks.
 CELL_BLOCK = 512
 #: Node ids broadcast to pick texts; beyond that an ordinary join.
@@ -77,7 +77,7 @@ def _first_pass(size: int) -> Callable:
             nonlocal held, rows
             if held:
                 h, c = np.unique(np.concatenate(held), return_counts=True)
-                h, c = h[c > 2], c[c > 2]
+                h, c = h[c > 1], c[c > 1]
                 held, rows = [], 0
                 none = pa.nulls(len(h), pa.int64())
                 yield pa.RecordBatch.from_arrays([none, none, pa.array(h.view(np.int64)), pa.array(c)], schema=schema)
