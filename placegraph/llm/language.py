@@ -26,7 +26,7 @@ from pyspark.sql import functions as F
 from placegraph.llm.textkit import text_slices
 
 BITS, ORDERS = 15, (1, 2, 3)
-PER_LANGUAGE, MOST, MOST_CHARS = 600, 6000, 4000
+PER_LANGUAGE, MOST = 400, 4000
 #: Step size, its offset, L1 and L2 penalties, passes over the rows.
 ALPHA, BETA, L1, L2, PASSES = 2.0, 1.0, 2e-4, 1e-4, 3
 
@@ -139,7 +139,7 @@ def training_rows(docs: DataFrame, usable: Column, per_language: int = PER_LANGU
     scale = 1 << 30
     share = F.coalesce(*(F.when(F.col("lang") == x, F.lit(min(scale, int(scale * 1.2 * per_language / n) + 1))) for x, n in counts.items()), F.lit(0))
     draw = F.pmod(F.xxhash64(key), F.lit(scale))
-    picked = labelled.where(draw < share).select(draw.alias("draw"), "lang", F.substring("text", 1, MOST_CHARS).alias("text"))
+    picked = labelled.where(draw < share).select(draw.alias("draw"), "lang", "text")
     rows = picked.orderBy("draw", "lang", "text").limit(most).collect()
     return [(r["text"], r["lang"], r["draw"] % 5 == 0) for r in rows]
 

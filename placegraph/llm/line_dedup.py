@@ -247,7 +247,9 @@ def dropped_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, scra
 
 def without_repeated_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, drop_emptied: bool = True, scratch: Scratch | None = None) -> DataFrame:
     """``docs`` with the dropped lines cut out of ``text``; ``n_chars``, if there, follows the new text."""
-    drops = dropped_lines(docs, threshold, min_chars, scratch).withColumnRenamed("doc_id", "_of")
+    scratch = scratch or Scratch(docs.sparkSession)
+    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, scratch).withColumnRenamed("doc_id", "_of"))
+    drops, _ = small(drops, MOST_BROADCAST // 4)
     out = docs.join(drops, F.col("doc_id") == F.col("_of"), "left")
     kept = F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("drops", i))
     if drop_emptied:

@@ -263,5 +263,7 @@ def ngram_jaccard_classes(docs: DataFrame, size: int = 5, percent: int = 75, scr
 
 def keep_one_of_each(docs: DataFrame, size: int = 5, percent: int = 75) -> DataFrame:
     """``docs`` without the documents that are near copies of one with a smaller id (one of each class stays)."""
-    gone = ngram_jaccard_classes(docs, size, percent).where("component_id <> doc_id").select("doc_id").distinct()
+    scratch = Scratch(docs.sparkSession)
+    gone = ngram_jaccard_classes(docs, size, percent, scratch).where("component_id <> doc_id").select("doc_id").distinct()
+    gone, _ = small(scratch.keep(gone), MOST_BROADCAST)
     return docs.join(gone, "doc_id", "left_anti").select(docs.columns)

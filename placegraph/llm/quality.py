@@ -21,6 +21,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from placegraph.llm.tables import small
 from placegraph.llm.textkit import Words, as_bytes, mixed, text_slices, windows
 from placegraph.session import Scratch
 
@@ -29,6 +30,8 @@ MIN_WORDS, MAX_REPEAT_PERCENT, WINDOW, SYMBOLS = 10, 20, 5, b"#*$%&|<>"
 #: Fixed values of the adaptive rules: measure, whether it is fenced below as well, slack outside the fence.
 MEASURES = (("mean_chars", True, 150), ("symbol_rate", False, 60), ("dup_line_rate", False, 300), ("repeat_rate", False, 60))
 SPREAD, MIN_GROUP = 4, 100
+#: Ids broadcast to filter rows; beyond that an ordinary join.
+MOST_BROADCAST = 1 << 20
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 
 _SYMBOL = np.zeros(256, bool)
@@ -161,5 +164,6 @@ def judged(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
 
 def keep_good(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
     """The rows of ``docs`` that the rules keep, unchanged (rows with a null doc_id can't be told apart, and stay)."""
-    bad = judged(docs, scratch).where("not kept and doc_id is not null").select("doc_id").distinct()
+    scratch = scratch or Scratch(docs.sparkSession)
+    bad, _ = small(scratch.keep(judged(docs, scratch).where("not kept and doc_id is not null").select("doc_id").distinct()), MOST_BROADCAST)
     return docs.join(bad, "doc_id", "left_anti").select(docs.columns)
