@@ -68,8 +68,8 @@ QUERIES = {f.__name__: f for f in (op1_topk_search, op2_token_store, op3_shardin
 
 _OP1 = """
 with v as (
-  select vec_id, list_transform(embedding, x -> floor(1024 * x::double)) as e from embeddings
-  where embedding is not null and len(list_filter(embedding, x -> x is null or not isfinite(x))) = 0),
+  select vec_id, list_transform(embedding, lambda x: floor(1024 * x::double)) as e from embeddings
+  where embedding is not null and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
 scored as (
   select q.vec_id as query_id, c.vec_id as vec_id, cast(list_dot_product(q.e, c.e) as bigint) as score
   from v q join v c on q.vec_id % 100 = 0 and c.vec_id <> q.vec_id),
@@ -97,7 +97,7 @@ _SPLIT = r"regexp_extract_all({}, '[^\x20\x09-\x0D]+')"
 _OP4 = f"""
 with recursive w as (select doc_id, {_SPLIT.format("translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')")} as w from documents),
 s as (
-  select distinct doc_id, unnest(case when len(w) >= 5 then list_transform(range(1, len(w) - 3), i -> array_to_string(w[i:i + 4], ' ')) else [array_to_string(w, ' ')] end) as g
+  select distinct doc_id, unnest(case when len(w) >= 5 then list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' ')) else [array_to_string(w, ' ')] end) as g
   from w where len(w) > 0),
 n as materialized (select doc_id, count(*) as n from s group by doc_id),
 x as materialized (select a.doc_id as a, b.doc_id as b, count(*) as c from s a join s b on a.g = b.g and a.doc_id < b.doc_id group by 1, 2),
@@ -135,8 +135,8 @@ _OUTSIDE = " or ".join(f"{m} > {_PICK('hi_' + m)}" + (f" or {m} < {_PICK('lo_' +
 _OP9 = f"""
 with w as materialized (
   select row_number() over () as r, doc_id, lang, source, coalesce(text, '') as t, {_SPLIT.format("coalesce(text, '')")} as w,
-    list_filter(string_split(coalesce(text, ''), chr(10)), x -> len({_SPLIT.format("x")}) > 0) as l from documents),
-g as (select r, unnest(range(1, len(w) - 3)) as i, unnest(list_transform(range(1, len(w) - 3), i -> array_to_string(w[i:i + 4], ' '))) as g from w where len(w) >= 5),
+    list_filter(string_split(coalesce(text, ''), chr(10)), lambda x: len({_SPLIT.format("x")}) > 0) as l from documents),
+g as (select r, unnest(range(1, len(w) - 3)) as i, unnest(list_transform(range(1, len(w) - 3), lambda i: array_to_string(w[i:i + 4], ' '))) as g from w where len(w) >= 5),
 twice as (select r, i from (select r, i, count(*) over (partition by r, g) as c from g) where c > 1),
 rep as (select r, count(distinct p) as n from (select r, unnest(range(i, i + 5)) as p from twice) group by r),
 c as materialized (

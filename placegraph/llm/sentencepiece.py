@@ -88,7 +88,7 @@ def double_array(keys: list[tuple[bytes, int]]) -> tuple[np.ndarray, np.ndarray,
     size = 1 << 16
     base, check, value = [0] * size, [-1] * size, [-1] * size
     check[0] = 0
-    free = 1
+    free, wide = 2, 1
     queue = [(0, 0, len(keys), 0)]
     for state, lo, hi, depth in queue:
         if lo < hi and len(keys[lo][0]) == depth:
@@ -103,11 +103,15 @@ def double_array(keys: list[tuple[bytes, int]]) -> tuple[np.ndarray, np.ndarray,
             i = j
         if not groups:
             continue
-        while check[free] >= 0:
-            free += 1
-        b = free - groups[0][0] - 1
-        while b < 1 or any(b + c + 1 < len(check) and check[b + c + 1] >= 0 for c, _, _ in groups):
-            b += 1
+        if len(groups) == 1:  # most states: the first free place
+            while check[free] >= 0 or free - groups[0][0] < 2:
+                free += 1
+            b = free - groups[0][0] - 1
+        else:  # wide states look on from where the last one went, so that no stretch is searched twice
+            b = max(1, wide)
+            while any(b + c + 1 < len(check) and check[b + c + 1] >= 0 for c, _, _ in groups):
+                b += 1
+            wide = b - 32
         while len(check) <= b + 257:
             base += [0] * size
             check += [-1] * size
@@ -126,11 +130,11 @@ class Pieces:
     base: list[int]
     check: list[int]
     value: list[int]
-    score: list[float]
+    score: list[int]
     names: list[str]
     kinds: list[int]
     byte_ids: list[int]
-    unknown: float
+    unknown: int
 
     def __post_init__(self) -> None:
         self.memory: dict[str, bytes] = {}
@@ -142,9 +146,9 @@ class Pieces:
         """Ids of the best way to write ``text`` (with markers for spaces, and \\0-marked literal markers kept apart)."""
         b = text.encode("utf-8", "surrogatepass")
         n = len(b)
-        low = -math.inf
+        low = -(1 << 62)
         best, last, frm = [low] * (n + 1), [-1] * (n + 1), [0] * (n + 1)
-        best[0] = 0.0
+        best[0] = 0
         base, check, value, score = self.base, self.check, self.value, self.score
         for i in range(n):
             here = best[i]
@@ -224,7 +228,9 @@ def load(path: str, zipf: bool = True) -> Pieces:
         if k == BYTE:
             byte_ids[int(p[1:-1], 16)] = i
     base, check, value = double_array([(names[i].encode(), i) for i in usable])
-    unknown = min(score[i] for i in usable) - 10
+    # whole numbers, so that sums and ties don't depend on where a text is cut
+    score = [round(x * (1 << 20)) for x in score]
+    unknown = min(score[i] for i in usable) - 10 * (1 << 20)
     return Pieces(base.tolist(), check.tolist(), value.tolist(), score, names, [k for _, _, k in rows], byte_ids, unknown)
 
 
