@@ -1,14 +1,16 @@
 """Exact fast encoding with a tokenizer file of the tokenizers library.
 
 The library splits a text into pieces and encodes each piece on its own, so equal pieces have equal
-ids. Texts of the Latin range are split with an equivalent pattern here, each distinct piece is
-encoded by the library once and remembered (a bounded memory), and ids are joined as bytes. Any
+ids. Texts of the Latin range are split into lines and then with an equivalent pattern here; distinct
+lines and pieces are remembered (a bounded memory), so the library encodes each once, and ids are
+joined as bytes. Any
 other text, or one that might hold a special token, goes to the library whole. Results are the
 library's, which the tests check.
 """
 
 from __future__ import annotations
 
+import gc
 import re
 from itertools import chain
 
@@ -24,10 +26,16 @@ SPLITS = {
 UNSURE = re.compile("[\x00\x1c-\x1f\x85\xb2\xb3\xb9\xbc-\xbeİ]|[^\x00-ɏ]")
 
 
+def _lines(text: str) -> list[str]:
+    """The lines of a text if none has white space at an end, else the text as one."""
+    out = text.split("\n")
+    return out if len(out) == 1 or all(x and not x[0].isspace() and not x[-1].isspace() for x in out) else [text]
+
+
 class Encoder:
     """Ids of texts as little-endian bytes (two bytes an id if the vocabulary allows, else four)."""
 
-    def __init__(self, path: str, split: str | None = None, most: int = 450_000, longest: int = 48):
+    def __init__(self, path: str, split: str | None = None, most: int = 500_000, longest: int = 48):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -37,6 +45,9 @@ class Encoder:
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
         self.split, self.lower = SPLITS.get(split), split == "word"
         self.known: dict[str, bytes] = {}
+        self.lines: dict[str, bytes] = {}
+        self.line_bytes, self.most_line_bytes = 0, 40 << 20
+        self.line_break = self._library(["\n"])[0]
         self.before: dict[str, bytes] = {}
         self.most, self.longest = most, longest
 
@@ -44,29 +55,50 @@ class Encoder:
         found = self.library.encode_batch_fast(texts, add_special_tokens=False)
         return [np.array(x.ids, self.dtype).tobytes() for x in found]
 
+    def _split_ids(self, texts: list[str]) -> list[bytes]:
+        """Ids of texts that are cut into pieces here; the library encodes the pieces that aren't known yet."""
+        if len(self.known) > self.most:  # the last generation stays at hand, so frequent pieces survive
+            self.before, self.known = self.known, {}
+        known, before = self.known, self.before
+        pieces = list(map(self.split.findall, texts))
+        new = set(chain.from_iterable(pieces)).difference(known)
+        old = new & before.keys()
+        known.update((w, before[w]) for w in old)
+        new = list(new - old)
+        for i in range(0, len(new), 2000):
+            part = new[i : i + 2000]
+            known.update(zip(part, self._library(part), strict=True))
+        get = known.__getitem__
+        out = [b"".join(map(get, p)) for p in pieces]
+        for w in new:
+            if len(w) > self.longest:
+                del known[w]
+        return out
+
     def encode(self, texts: list[str]) -> list[bytes]:
+        gc.disable()  # millions of short-lived strings, no cycles
+        try:
+            return self._encode(texts)
+        finally:
+            gc.enable()
+
+    def _encode(self, texts: list[str]) -> list[bytes]:
         out: list[bytes | None] = [None] * len(texts)
         slow = [i for i, t in enumerate(texts) if self.split is None or "<|" in t or UNSURE.search(t)]
         for i, ids in zip(slow, self._library([texts[i] for i in slow]), strict=True):
             out[i] = ids
+        # a line break between other characters than white space is a piece of its own: lines are encoded apart, repeated ones once
         fast = [i for i in range(len(texts)) if out[i] is None]
-        pieces = [self.split.findall(texts[i].lower() if self.lower else texts[i]) for i in fast]
-        if len(self.known) > self.most:  # the last generation stays at hand, so frequent pieces survive
-            self.before, self.known = self.known, {}
-        known, before = self.known, self.before
-        new = set(chain.from_iterable(pieces)).difference(known)
-        if before:
-            old = new & before.keys()
-            known.update((w, before[w]) for w in old)
-            new -= old
-        new = list(new)
-        if new:
-            known.update(zip(new, self._library(new), strict=True))
-        get = known.__getitem__
-        for i, p in zip(fast, pieces, strict=True):
-            out[i] = b"".join(map(get, p))
-        for w in [w for w in new if len(w) > self.longest]:
-            del known[w]
+        cut = [_lines(texts[i].lower() if self.lower else texts[i]) for i in fast]
+        if self.line_bytes > self.most_line_bytes:
+            self.lines, self.line_bytes = {}, 0
+        new = list(set(chain.from_iterable(cut)).difference(self.lines))
+        ids = self._split_ids(new)
+        self.line_bytes += sum(map(len, new)) + sum(map(len, ids)) + 200 * len(new)
+        self.lines.update(zip(new, ids, strict=True))
+        get = self.lines.__getitem__
+        for i, lines in zip(fast, cut, strict=True):
+            out[i] = self.line_break.join(map(get, lines))
         return out
 
 
