@@ -4,10 +4,10 @@ A document's set holds its distinct word shingles as 64-bit hashes; documents wi
 one node (the hash of the set), so groups of exact copies cost one search. Two nodes link when
 100 * intersection >= percent * union, which asks them to share T shingles.
 
-1. *Common shingles.* One pass over the text yields each document's node and, from every task, the
-   shingles that several of its nodes share; the most common ones (a bounded list) are put last in
-   the order of shingles. Any order gives exact results; this one keeps widely shared passages from
-   bringing unrelated documents together.
+1. *Common shingles.* One pass over the text yields each document's node; a second one counts the
+   shingles that would lead the sets in the order of hashes. The most common ones (a bounded list)
+   are put last in the order of shingles. Any order gives exact results; this one keeps widely
+   shared passages from bringing unrelated documents together.
 2. *Candidates.* A node that links to another must share one of its first n - T + 1 shingles in
    that order with it. These postings are dealt by key in packed rows; each list is chained in
    order of size, and the components of the chains hold every pair that can link.
@@ -43,10 +43,10 @@ from placegraph.llm.textkit import as_bytes, runs, shingle_sets, text_slices
 from placegraph.operators.components import connected_components
 from placegraph.session import Scratch
 
-#: Shingles kept in the list of common ones (8 bytes each, broadcast), and nodes that must share one.
+#: Shingles kept in the list of common ones (8 bytes each, broadcast), and nodes that must share one; they bear on speed alone.
 MOST_COMMON, COMMON_FROM = 1 << 20, 3
 #: Nodes in a block of a candidate group; a cell holds two blocks.
-CELL_BLOCK = 512
+CELL_BLOCK = 2048
 #: Node ids broadcast to pick texts; beyond that an ordinary join.
 MOST_BROADCAST = 1 << 20
 #: DivideSkip: long lists number T / (MU * log2(longest) + 1).
@@ -67,39 +67,57 @@ def _sets(batch: pa.RecordBatch, size: int) -> list[np.ndarray]:
 
 
 def _first_pass(size: int) -> Callable:
-    schema = pa.schema([("doc_id", pa.int64()), ("n", pa.int64()), ("node", pa.int64()), ("times", pa.int64())])
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in text_slices(batch):
+                sets = _sets(part, size)
+                nodes = [node_of(s) if len(s) else None for s in sets]
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(list(map(len, sets)), pa.int64()), pa.array(nodes, pa.int64())], names=["doc_id", "n", "node"])
+
+    return of
+
+
+def _leading(size: int, percent: int, n_buckets: int) -> Callable:
+    """Packed counts of the shingles that would lead their sets in plain order."""
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        seen: set[int] = set()
-        held, rows = [], 0
+        out, seen, held, rows = Packer(n_buckets), set(), [], 0
 
-        def shared() -> Iterator[pa.RecordBatch]:
-            nonlocal held, rows
+        def counted() -> Iterator[pa.RecordBatch]:
             if held:
-                h, c = np.unique(np.concatenate(held), return_counts=True)
-                h, c = h[c > 1], c[c > 1]
-                held, rows = [], 0
-                none = pa.nulls(len(h), pa.int64())
-                yield pa.RecordBatch.from_arrays([none, none, pa.array(h.view(np.int64)), pa.array(c)], schema=schema)
+                keys, times = np.unique(np.concatenate(held), return_counts=True)
+                yield from out.add(keys, np.zeros(len(keys)), times)
 
         for batch in batches:
             for part in text_slices(batch):
-                sets = _sets(part, size)
-                nodes = [node_of(s) if len(s) else None for s in sets]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(list(map(len, sets)), pa.int64()), pa.array(nodes, pa.int64()), pa.nulls(len(sets), pa.int64())], schema=schema)
-                for s, node in zip(sets, nodes, strict=True):
-                    if node is not None and node not in seen:
+                for s in _sets(part, size):
+                    if len(s) and (node := node_of(s)) not in seen:
                         seen.add(node)
-                        held.append(s)
-                        rows += len(s)
-                if rows > 8_000_000:
-                    yield from shared()
-                    seen.clear()
-        yield from shared()
+                        held.append(s[: len(s) - share_needed(len(s), percent) + 1])
+                        rows += len(held[-1])
+            if rows > 2_000_000:
+                yield from counted()
+                held, rows = [], 0
+            if len(seen) > 1_000_000:
+                seen.clear()
+        yield from counted()
+        yield from out.flush()
 
     return of
 
 
+def _common(table: pa.Table) -> pa.Table:
+    """Keys of a bucket that many nodes have, with their number."""
+    k = np.frombuffer(b"".join(table.column("keys").to_pylist()), np.uint64)
+    c = np.frombuffer(b"".join(table.column("sizes").to_pylist()), np.int32).astype(np.int64)
+    order = np.argsort(k, kind="stable")
+    k, c = k[order], c[order]
+    first = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1]))) if len(k) else np.zeros(0, np.int64)
+    times = np.add.reduceat(c, first) if len(k) else c
+    some = times >= COMMON_FROM
+    return pa.table({"key": pa.array(k[first][some].view(np.int64)), "times": pa.array(times[some], pa.int64())})
+
+
 def _second_pass(size: int, percent: int, n_buckets: int, common: np.ndarray) -> Callable:
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out, seen = Packer(n_buckets), set()
@@ -214,10 +232,11 @@ def _search(size: int, percent: int) -> Callable:
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for table in runs(batches, "cell", 1024):
-            nodes, sets = table.column("node").to_numpy(), []
+            sets: list[np.ndarray] = []
             for batch in table.select(["text"]).to_batches():
                 for part in text_slices(batch):
                     sets += _sets(part, size)
+            nodes = np.array([node_of(s) for s in sets], np.int64)  # of the text at hand: ids may repeat
             cell = table.column("cell").to_numpy()
             bounds = [0, *(np.flatnonzero(cell[1:] != cell[:-1]) + 1).tolist(), len(cell)]
             pairs = [(lo + a, lo + b) for lo, hi in zip(bounds, bounds[1:], strict=False) for a, b in linked_pairs(sets[lo:hi], percent)]
@@ -235,13 +254,12 @@ def ngram_jaccard_classes(docs: DataFrame, size: int = 5, percent: int = 75, scr
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    first = scratch.keep(docs.mapInArrow(_first_pass(size), "doc_id long, n long, node long, times long"))
-    own = first.where("times is null").select("doc_id", "n", "node")
+    own = scratch.keep(docs.mapInArrow(_first_pass(size), "doc_id long, n long, node long"))
     total = own.agg(F.sum("n")).first()[0] or 0
-    heavy = first.where("times is not null").groupBy("node").agg(F.sum("times").alias("times")).where(F.col("times") >= COMMON_FROM)
-    heavy = heavy.orderBy(F.desc("times"), "node").limit(MOST_COMMON).select("node").toArrow().column(0).to_numpy()
-    common = np.sort(heavy.astype(np.int64).view(np.uint64))
     n_buckets = buckets_for(total * (100 - percent) // 100, 2 * spark.sparkContext.defaultParallelism)
+    heavy = docs.mapInArrow(_leading(size, percent, n_buckets), PACKED).groupBy("bucket").applyInArrow(_common, "key long, times long")
+    heavy = heavy.orderBy(F.desc("times"), "key").limit(MOST_COMMON).select("key").toArrow().column(0).to_numpy()
+    common = np.sort(heavy.astype(np.int64).view(np.uint64))
     packed = docs.mapInArrow(_second_pass(size, percent, n_buckets, common), PACKED)
     groups = connected_components(candidate_edges(packed, percent), scratch=scratch)
     groups = scratch.keep(groups.select(F.col("vid").alias("node"), F.col("component").alias("grp")))
@@ -249,7 +267,7 @@ def ngram_jaccard_classes(docs: DataFrame, size: int = 5, percent: int = 75, scr
     reps = scratch.keep(reps.where("doc_id is not null"))
     dealt = cells(reps, CELL_BLOCK).select("doc_id", "node", "cell")
     dealt, _ = small(dealt, MOST_BROADCAST)
-    texts = docs.join(dealt, "doc_id").dropDuplicates(["cell", "node"]).select("cell", "node", "text")
+    texts = docs.join(dealt, "doc_id").select("cell", "text")
     links = texts.repartition("cell").sortWithinPartitions("cell").mapInArrow(_search(size, percent), EDGES)
     classes = connected_components(links, scratch=scratch)
     nodes = own.groupBy("node").agg(F.min("doc_id").alias("least"))
