@@ -140,10 +140,10 @@ def thresholds(sketch: DataFrame, groups: DataFrame) -> DataFrame:
     tag = lambda df, t: df.select(*(c for c in df.columns if c in ("lang", "source", "one")), F.col("docs").alias(f"docs_{t}"), *(F.col(c).alias(f"{c}_{t}") for c in names))
     own = tag(_quartiles(sketch, "lang", "source"), "own").withColumnsRenamed({"lang": "l", "source": "s"})
     lang = tag(_quartiles(merge_sketches(sketch, "lang"), "lang"), "lang").withColumnsRenamed({"lang": "l2"})
-    every = tag(_quartiles(merge_sketches(sketch.withColumn("one", F.lit(1)), "one"), "one"), "all")
-    g = groups.withColumn("one", F.lit(1)).join(own, F.col("lang").eqNullSafe(F.col("l")) & F.col("source").eqNullSafe(F.col("s")), "left")
-    g = g.join(lang, F.col("lang").eqNullSafe(F.col("l2")), "left").join(every, "one", "left")
-    pick = lambda c: F.when(F.col("docs_own") >= MIN_GROUP, F.col(f"{c}_own")).when(F.col("docs_lang") >= MIN_GROUP, F.col(f"{c}_lang")).otherwise(F.col(f"{c}_all"))
+    every = _quartiles(merge_sketches(sketch.withColumn("one", F.lit(1)), "one"), "one").first()  # one row
+    g = groups.join(own, F.col("lang").eqNullSafe(F.col("l")) & F.col("source").eqNullSafe(F.col("s")), "left")
+    g = g.join(lang, F.col("lang").eqNullSafe(F.col("l2")), "left")
+    pick = lambda c: F.when(F.col("docs_own") >= MIN_GROUP, F.col(f"{c}_own")).when(F.col("docs_lang") >= MIN_GROUP, F.col(f"{c}_lang")).otherwise(F.lit(every[c] if every else None).cast("long"))
     return g.select("lang", "source", *(pick(c).alias(c) for c in names))
 
 
