@@ -70,7 +70,7 @@ def triangles(edges: DataFrame, per_vertex: bool = False) -> DataFrame:
     found = o.join(lists, "a").join(lists.select(F.col("a").alias("b"), F.col("l").alias("m")), "b").select("a", "b", F.array_intersect("l", "m").alias("c"))
     if not per_vertex:
         return found.agg(F.coalesce(F.sum(F.size("c")), F.lit(0)).cast("long").alias("triangles"))
-    corners = found.select(F.explode(F.expr("transform(c, x -> array(a, b, x))")).alias("t").select(F.explode("t").alias("vid"))
+    corners = found.select(F.explode(F.expr("transform(c, x -> array(a, b, x))")).alias("t")).select(F.explode("t").alias("vid"))
     return corners.groupBy("vid").agg(F.count("*").alias("triangles"))
 
 

@@ -16,7 +16,7 @@ CAP, PER_LEVEL = 125.0, 4.0
 
 def _pairs(spark: SparkSession, n: int) -> DataFrame:
     a = spark.range(n).select(F.col("id").cast("int").alias("a"))
-    return a.select("a", F.explode(F.sequence(F.lit(0), F.lit(n - 1))).cast("int").alias("b")).where("a < b")
+    return a.select("a", F.explode(F.sequence(F.lit(0), F.lit(n - 1))).alias("b")).where("a < b")
 
 
 def topology_flat(spark: SparkSession, n: int, cap: float = CAP) -> DataFrame:
@@ -41,11 +41,12 @@ def topology_halfspeed(spark: SparkSession, n: int, q: int, seed: int = 42, cap:
     return _pairs(spark, n).withColumn("mbps", F.least(F.element_at(at, F.col("a") + 1), F.element_at(at, F.col("b") + 1)))
 
 
-def topology_sampled(spark: SparkSession, n: int, mean: float = 112.8, sd: float = 37.5, colocated_percent: int = 1, seed: int = 42) -> DataFrame:
+def topology_sampled(spark: SparkSession, n: int, mean: float = 112.8, sd: float = 37.5, colocated_permille: int = 2, seed: int = 42) -> DataFrame:
     """Pairs of a public cloud: hashed draws close to normal (sum of twelve uniforms), few co-located pairs above 500 MB/s."""
     u = sum((h32("a", "b", seed, i) / F.lit(float(1 << 32)) for i in range(12)), F.lit(0.0))
-    draw = F.greatest(F.lit(1.0), F.lit(mean) + F.lit(sd) * (u - 6))
-    near = h32("a", "b", seed, 99) * 100 < F.lit(colocated_percent) * F.lit(1 << 32)
+    share, above = colocated_permille / 1000, 500.0  # what co-located pairs add to mean and variance is taken off the rest
+    draw = F.greatest(F.lit(1.0), F.lit(mean - share * above) + F.lit(max(1.0, sd * sd - share * above * above) ** 0.5) * (u - 6))
+    near = h32("a", "b", seed, 99) * 1000 < F.lit(colocated_permille) * F.lit(1 << 32)
     return _pairs(spark, n).withColumn("mbps", F.when(near, F.lit(500.0) + draw).otherwise(draw))
 
 

@@ -12,7 +12,9 @@ SUPPLIERS, TARGETS = 10**9, 1 << 33
 
 
 def load(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
-    return spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    df = spark.read.parquet(f"{sf_dir}/{name}.parquet")
+    zoned = {f.name: F.col(f.name).cast("timestamp") for f in df.schema if f.dataType.typeName() == "timestamp_ntz"}
+    return df.withColumns(zoned) if zoned else df
 
 
 def trade(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -111,8 +113,8 @@ def from_adjacency(adj: DataFrame) -> DataFrame:
 
 
 _SW = """
- at as (select p_partkey, p_brand, row_number() over (partition by p_brand order by p_partkey) - 1 as i, count(*) over (partition by p_brand) as n from part),
- hop as (select a.p_partkey, s.step, b.p_partkey as near from at a, (select unnest([{steps}]) as step) s join at b on b.p_brand = a.p_brand and b.i = (a.i + s.step) % a.n),
+ ring as (select p_partkey, p_brand, row_number() over (partition by p_brand order by p_partkey) - 1 as i, count(*) over (partition by p_brand) as n from part),
+ hop as (select a.p_partkey, s.step, b.p_partkey as near from ring a, (select unnest([{steps}]) as step) s join ring b on b.p_brand = a.p_brand and b.i = (a.i + s.step) % a.n),
  re as (select p_partkey as a, case when {h2} * 100 < {p} * 4294967296 then {h1} % (select count(*) from part) + (select min(p_partkey) from part) else near end as b from hop)
 """
 

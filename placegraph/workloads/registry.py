@@ -2,5 +2,494 @@
 
 from __future__ import annotations
 
+import functools
+
+import numpy as np
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
+
+from placegraph.functions import ids as I
+from placegraph.functions.hashing import h32, sql_h32
+from placegraph.operators import apps as A
+from placegraph.operators import mapreduce as R
+from placegraph.operators import measures as M
+from placegraph.operators import network as N
+from placegraph.operators import partition as P
+from placegraph.operators.bsp import VertexProgram, combined, run_bsp
+from placegraph.operators.components import connected_components
+from placegraph.plans import trees as T
+from placegraph.session import Scratch
+from placegraph.sources import graphs as G
+from placegraph.streaming import traffic as S
+from placegraph.workloads import experiments as X
+
 QUERIES: dict = {}
 ORACLES: dict = {}
+
+
+def query(name: str, sql: str | None = None):
+    def keep(f):
+        QUERIES[name] = f
+        if sql:
+            ORACLES[name] = sql
+        return f
+
+    return keep
+
+
+def rows(spark: SparkSession, data: list[tuple], schema: str) -> DataFrame:
+    """A small frame of plain values."""
+    plain = [tuple(x.item() if isinstance(x, np.generic) else x for x in r) for r in data]
+    return spark.createDataFrame(plain, schema)
+
+
+# --- graphs -------------------------------------------------------------------------------------
+GRAPHS = {"trade": G.trade, "copurchase": G.copurchase, "weblink": G.weblink, "transition": G.transition, "nearcopy": G.nearcopy, "smallworld": G.smallworld, "dialog": G.dialog, "knn": G.knn}
+for _name, _f in GRAPHS.items():
+    query(f"graph_{_name}", f"select src, dst, w from {G.SQL[_name]}")(_f)
+
+CP, SW, TR = G.SQL["copurchase"], G.SQL["smallworld"], G.SQL["trade"]
+V = "(select src as vid from e union select dst from e)"
+
+
+def _pid(v: str, parts: int) -> str:
+    return f"cast(({sql_h32(v)} * {parts}) >> 32 as integer)"
+
+
+def hashed(edges: DataFrame, parts: int) -> DataFrame:
+    """Edges labelled by hash placement: the hash needs no join."""
+    pid = lambda c: F.shiftright(h32(c) * parts, 32).cast("int")
+    return edges.withColumn("pi", pid("src")).withColumn("pj", pid("dst"))
+
+
+# --- ids, partitions and cuts ---------------------------------------------------------------------
+@query("adjacency_store", f"select src as vid, cast(count(*) as integer) as degree, array_to_string(list_sort(list(dst)), ',') as neighbors from (select distinct src, dst from {CP}) group by src")
+def adjacency_store(spark, d):
+    return G.adjacency(G.copurchase(spark, d)).withColumn("neighbors", F.array_join(F.col("neighbors").cast("array<string>"), ","))
+
+
+query("partition_hash", f"with e as {CP} select vid, {_pid('vid', 16)} as pid from {V}")(lambda spark, d: M.partition_hash(G.vertices(G.copurchase(spark, d)), 16))
+
+
+@query("encode_ids", f"with e as {CP}, a as (select vid, {_pid('vid', 16)} as pid from {V}) select vid, pid, (pid::bigint << {I.OFFSET_BITS}) + row_number() over (partition by pid order by vid) - 1 as eid from a")
+def encode_ids(spark, d):
+    return I.encode_ids(M.partition_hash(G.vertices(G.copurchase(spark, d)), 16))
+
+
+@query("decode_ids", f"with e as {CP}, a as (select vid, {_pid('vid', 16)} as pid from {V}) select vid, pid, row_number() over (partition by pid order by vid) - 1 as off from a")
+def decode_ids(spark, d):
+    return encode_ids(spark, d).select("vid", I.pid_of(F.col("eid")).alias("pid"), I.offset_of(F.col("eid")).alias("off"))
+
+
+def _ier_sql(parts: int, graph: str) -> str:
+    return f"select {parts} as parts, count(*) as edges, count(*) filter (pi = pj) as inner_edges, round(count(*) filter (pi = pj) / count(*), 6) as ier from (select {_pid('src', parts)} as pi, {_pid('dst', parts)} as pj from {graph})"
+
+
+@query("ier_hash_by_p", " union all ".join(_ier_sql(p, SW) for p in (16, 32, 64, 128)))
+def ier_hash_by_p(spark, d):
+    e = Scratch(spark).keep(G.smallworld(spark, d))
+    out = [M.inner_edge_ratio(hashed(e, p)).select(F.lit(p).alias("parts"), "edges", "inner_edges", "ier") for p in (16, 32, 64, 128)]
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+_L = f"with e as {CP}, l as (select {_pid('src', 16)} as pi, {_pid('dst', 16)} as pj, w from e)"
+query("cut_matrix", f"{_L} select pi, pj, cast(sum(w) as bigint) as c from l where pi <> pj group by 1, 2")(lambda spark, d: M.cut_matrix(hashed(G.copurchase(spark, d), 16)))
+query("level_cut_profile", _L + " select h as level, cast(coalesce(sum(w) filter ((pi >> (4 - h)) <> (pj >> (4 - h))), 0) as bigint) as cut from l, (select cast(unnest([0, 1, 2, 3, 4]) as integer) as h) group by h")(lambda spark, d: M.level_cut_profile(hashed(G.copurchase(spark, d), 16), 4))
+query("cut_by_lca_level", _L + " select cast(4 - length(bin(xor(pi, pj))) as integer) as lca, cast(sum(w) as bigint) as c, round(sum(w) / (1 << (7 - (4 - length(bin(xor(pi, pj)))))), 6) as mean_c from l where pi <> pj group by length(bin(xor(pi, pj)))")(lambda spark, d: M.cut_by_lca_level(hashed(G.copurchase(spark, d), 16), 4))
+query("balance", f"with e as {CP}, s as (select {_pid('vid', 16)} as pid, count(*) as n from {V} group by 1) select count(*) as partitions, max(n) as largest, round(max(n) / avg(n), 6) as imbalance from s")(lambda spark, d: M.balance(M.partition_hash(G.vertices(G.copurchase(spark, d)), 16)))
+query("partition_range_balance")(lambda spark, d: M.balance(M.partition_range(G.vertices(G.copurchase(spark, d)), 16)))
+query("boundary_vertices", f"with e as {CP}, l as (select src, dst, {_pid('src', 16)} as pi, {_pid('dst', 16)} as pj from e) select distinct unnest([src, dst]) as vid from l where pi <> pj")(lambda spark, d: hashed(G.copurchase(spark, d), 16).where("pi <> pj").select(F.explode(F.array("src", "dst")).alias("vid")).distinct())
+
+# --- network ------------------------------------------------------------------------------------
+_PAIRS = "(select a.range as a, b.range as b from range({n}) a join range({n}) b on a.range < b.range)"
+_I = "cast(a as integer) as a, cast(b as integer) as b"
+query("calibration_rounds", f"select cast(case when b = 31 then (2 * a) % 31 else (a + b) % 31 end as integer) as round, {_I} from {_PAIRS.format(n=32)}")(lambda spark, d: N.calibration_rounds(spark, 32))
+query("topology_t1", f"select {_I}, 125.0::double as mbps from {_PAIRS.format(n=32)}")(lambda spark, d: N.topology_flat(spark, 32))
+query("topology_t2_2_1", f"select {_I}, case when a // 16 = b // 16 then 125.0 else 31.25 end::double as mbps from {_PAIRS.format(n=32)}")(lambda spark, d: N.topology_tree(spark, [16, 16]))
+query("topology_t2_4_1", f"select {_I}, case when a // 8 = b // 8 then 125.0 else 31.25 end::double as mbps from {_PAIRS.format(n=32)}")(lambda spark, d: N.topology_tree(spark, [8] * 4))
+query("topology_t2_4_2", f"select {_I}, case when a // 8 = b // 8 then 125.0 when a // 16 = b // 16 then 31.25 else 7.8125 end::double as mbps from {_PAIRS.format(n=32)}")(lambda spark, d: N.topology_tree(spark, [8] * 4, 2))
+query("topology_t3", f"with s as (select range as m from range(32) order by {sql_h32('range', '42')}, range limit 8) select {_I}, case when a in (select m from s) or b in (select m from s) then 62.5 else 125.0 end::double as mbps from {_PAIRS.format(n=32)}")(lambda spark, d: N.topology_halfspeed(spark, 32, 8))
+query("topology_regions", "select a.n_nationkey as a, b.n_nationkey as b, case when a.n_regionkey = b.n_regionkey then 125.0 else 31.25 end::double as mbps from nation a join nation b on a.n_nationkey < b.n_nationkey")(lambda spark, d: N.topology_from_regions(G.load(spark, d, "nation")))
+query("bandwidth_stats_64")(lambda spark, d: N.bandwidth_stats(N.topology_sampled(spark, 64)))
+query("bandwidth_stats_128")(lambda spark, d: N.bandwidth_stats(N.topology_sampled(spark, 128, 115.0, 40.2)))
+_SAMPLES = "(select least(c_nationkey, s_nationkey) as a, greatest(c_nationkey, s_nationkey) as b, l_quantity as mbps, l_orderkey, l_linenumber, l_partkey, l_suppkey, l_extendedprice from lineitem join orders on l_orderkey = o_orderkey join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey where c_nationkey <> s_nationkey)"
+_KEY = ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "l_extendedprice"]
+_CAL = f"(select a, b, count(*) as samples, round(avg(mbps), 6) as mbps from (select *, row_number() over (partition by a, b order by {', '.join(_KEY)}, mbps) as n from {_SAMPLES}) where n <= 20 group by a, b)"
+
+
+def samples(spark, d):
+    return N.samples_from_orders(*(G.load(spark, d, t) for t in ("orders", "lineitem", "customer", "supplier")))
+
+
+def calibrated(spark, d):
+    return N.calibrate(samples(spark, d), [*_KEY, "mbps"])
+
+
+query("calibrated_bandwidth", f"select * from {_CAL}")(calibrated)
+query("bandwidth_stats", f"select count(*) as pairs, round(avg(mbps), 4) as mean, round(stddev_samp(mbps), 4) as sd, round(min(mbps), 4) as least, round(max(mbps), 4) as most from {_CAL}")(lambda spark, d: N.bandwidth_stats(calibrated(spark, d)))
+query("bandwidth_histogram", f"select cast(least(floor(least(mbps, 50.0) * 10 / 50.0), 9) as integer) as bin, count(*) as pairs from {_CAL} group by 1")(lambda spark, d: N.bandwidth_histogram(calibrated(spark, d), 10, 50.0))
+query("ema_bandwidth", f"with s as (select a, b, list(mbps order by {', '.join(_KEY)}, mbps) as l from {_SAMPLES} group by a, b) select c.a, c.b, round(list_reduce(list_prepend(c.mbps, l), lambda x, y: x * (1 - 0.1::double) + y * 0.1::double), 6) as mbps from {_CAL} c join s on s.a = c.a and s.b = c.b")(lambda spark, d: N.ema_bandwidth(calibrated(spark, d), samples(spark, d), 0.1, _KEY))
+query("bandwidth_stability", "select cast(date_trunc('day', ts) as timestamp) as start, user_id % 16 as key, count(*) as n, round(stddev_pop(value) / avg(value), 6) as cv from events group by 1, 2 having count(*) > 1 and avg(value) > 0")(lambda spark, d: N.bandwidth_stability(G.load(spark, d, "events").select("ts", (F.col("user_id") % 16).alias("key"), F.col("value").alias("mbps"))))
+
+
+def _placed(n_parts: int, machines: int) -> list[int]:
+    return [p * machines // n_parts for p in range(n_parts)]
+
+
+_TT = f"{_L}, c as (select pi, pj, sum(w) as c from l where pi <> pj group by 1, 2), t as (select pi, pj, case when pi // 2 = pj // 2 then 0.0 else c * 16 / ((case when pi // 8 = pj // 8 then 125.0 else 31.25 end)::double * 1e6) end as secs from c)"
+
+
+@query("transfer_time_pairs", f"{_TT} select pi, pj, round(secs, 9) as secs from t")
+def transfer_time_pairs(spark, d):
+    place = rows(spark, list(enumerate(_placed(16, 8))), "pid int, mid int")
+    bw = N.both_orders(N.topology_tree(spark, [4, 4]))
+    return M.pair_transfer_time(M.cut_matrix(hashed(G.copurchase(spark, d), 16)), place, bw, 16).withColumn("secs", F.round("secs", 9))
+
+
+query("transfer_time_total", f"{_TT} select round(sum(round(secs, 9)), 6) as secs from t")(lambda spark, d: transfer_time_pairs(spark, d).agg(F.round(F.sum("secs"), 6).alias("secs")))
+query("even_bandwidth_equivalence", f"{_L} select cast(sum(w) as bigint) as cut, true as proportional from l where pi <> pj")(lambda spark, d: _even(spark, d))
+
+
+def _even(spark, d):
+    cut = M.cut_matrix(hashed(G.copurchase(spark, d), 16))
+    place = rows(spark, [(p, p) for p in range(16)], "pid int, mid int")
+    t = M.pair_transfer_time(cut, place, N.both_orders(N.topology_flat(spark, 16)), 16).agg(F.sum("secs").alias("t"))
+    return cut.agg(F.sum("c").alias("cut")).join(F.broadcast(t)).select("cut", (F.abs(F.col("t") - F.col("cut") * 16 / 125e6) < 1e-9).alias("proportional"))
+
+
+_EV = "(select event_id as eid, user_id % 16 as link, epoch_us(ts) as arrival, cast(round(value * 1000000) as bigint) as service from events)"
+query("replay_transfers", f"with s as (select *, sum(service) over w as work from {_EV} window w as (partition by link order by arrival, eid)), f as (select *, work + max(arrival - (work - service)) over (partition by link order by arrival, eid) as finish from s) select eid, link, arrival, service, cast(finish as bigint) as finish, cast(finish - arrival - service as bigint) as delay from f")(lambda spark, d: M.replay_transfers(G.load(spark, d, "events").select(F.col("event_id").alias("eid"), (F.col("user_id") % 16).alias("link"), F.unix_micros("ts").alias("arrival"), F.round(F.col("value") * 1000000).cast("long").alias("service"))))
+
+
+# --- trees, mapping and upkeep --------------------------------------------------------------------
+@query("machine_bisection_8", "with recursive p as (select a.range as a, b.range as b, case when a.range // 4 = b.range // 4 then 125.0 else 31.25 end as w from range(8) a join range(8) b on a.range < b.range), m as (select range as mask from range(256) where bit_count(range) = 4 and range % 2 = 1), c as (select mask, sum(w) filter (((mask >> a) & 1) <> ((mask >> b) & 1)) as cut from m, p group by mask) select mask as left_mask, cut::double as cut from c order by cut, mask limit 1")
+def machine_bisection_8(spark, d):
+    left, _, cut = T.bisect_machines(X.matrix(N.topology_tree(spark, [4, 4]), 8), list(range(8)))
+    return rows(spark, [(sum(1 << m for m in left), cut)], "left_mask long, cut double")
+
+
+@query("machine_tree_regions")
+def machine_tree_regions(spark, d):
+    tree = T.build_mtree(X.matrix(N.topology_from_regions(G.load(spark, d, "nation")), 25))
+    return rows(spark, tree.rows(), "level int, node int, size int, cut double, members string")
+
+
+query("placement_space", "select range as parts, factorial(range::integer)::bigint as placements from range(1, 13)")(lambda spark, d: spark.range(1, 13).select(F.col("id").alias("parts"), F.factorial(F.col("id").cast("int")).alias("placements")))
+query("tree_levels", "select p as parts, l as levels from (values (1, 1), (2, 2), (4, 3), (5, 4), (64, 7)) t(p, l)")(lambda spark, d: rows(spark, [(p, T.tree_levels(p)) for p in (1, 2, 4, 5, 64)], "parts int, levels int"))
+query("mapping_counts", "select m as levels, e as exact, p as printed from (values (1, 1, 1), (2, 2, 2), (3, 8, 8), (4, 128, 64)) t(m, e, p)")(lambda spark, d: rows(spark, [(i, T.count_mappings(i), T.count_mappings(i, "printed")) for i in (1, 2, 3, 4)], "levels int, exact int, printed int"))
+
+
+def _mapping(sizes: list[int], levels: int):
+    def f(spark, d):
+        placed = T.map_trees(levels, T.build_mtree(X.matrix(N.topology_tree(spark, sizes), sum(sizes))))
+        return rows(spark, list(enumerate(placed)), "pid int, mid int")
+
+    return f
+
+
+query("tree_mapping_4", "select unnest([0, 1, 2, 3]) as pid, unnest([0, 1, 2, 3]) as mid")(_mapping([2, 2], 2))
+query("tree_mapping_3")(_mapping([1, 2], 2))
+
+
+@query("remap_moves", "select true as minimal, true as applied")
+def remap_moves(spark, d):
+    """The dynamic programme against all mappings, on 8 machines whose pods were dealt anew."""
+    tree = T.build_mtree(X.matrix(N.topology_tree(spark, [4, 4]), 8))
+    current = [5, 4, 7, 6, 1, 0, 3, 2]
+    best, cost = T.remap(3, tree, current)
+    least = min(sum(a != b for a, b in zip(current, m, strict=True)) for m in T.enumerate_mappings(3, tree))
+    return rows(spark, [(cost == least, len(T.movement_plan(current, best)) == cost)], "minimal boolean, applied boolean")
+
+
+@query("replicas", "select 16::bigint as partitions, 48::bigint as copies, 3::bigint as distinct_machines")
+def replicas(spark, d):
+    bw = X.matrix(N.topology_tree(spark, [4, 4]), 8)
+    r = rows(spark, T.replicate(_placed(16, 8), list(range(8)), bw), "pid int, replica int, mid int")
+    return r.groupBy("pid").agg(F.count("*").alias("n"), F.count_distinct("mid").alias("m")).agg(F.count("*").alias("partitions"), F.sum("n").alias("copies"), F.min("m").alias("distinct_machines"))
+
+
+@query("recovery_plan", "select 3::bigint as least_copies, true as avoids_failed, true as rerun_only_lost")
+def recovery_plan(spark, d):
+    bw = X.matrix(N.topology_tree(spark, [4, 4]), 8)
+    placed = T.map_trees(4, T.build_mtree(bw))
+    plan = T.recover(4, bw, list(range(8)), T.replicate(placed, list(range(8)), bw), failed=5)
+    rerun = {p for p, m in enumerate(placed) if m == 5} == set(plan["rerun"])
+    return rows(spark, [(min(len(h) for h in plan["held"].values()), 5 not in plan["placement"], rerun)], "least_copies long, avoids_failed boolean, rerun_only_lost boolean")
+
+
+@query("needs_adjustment", "select 0.0::double as drift, true as machines_changed, true as adjust union all select 0.0::double, false, false")
+def needs_adjustment(spark, d):
+    a = N.topology_flat(spark, 8)
+    b = a.withColumn("b", F.when(F.col("b") == 7, 8).otherwise(F.col("b")))
+    return N.needs_adjustment(a, b).unionByName(N.needs_adjustment(a, a))
+
+
+@query("ideal_tree_small", "select true as local_optimum, true as proximity, true as monotone")
+def ideal_tree_small(spark, d):
+    """Optimal trees of three random graphs of eight vertices hold the three properties."""
+    ok = [True, True, True]
+    for seed in (1, 2, 3):
+        rng = np.random.default_rng(seed)
+        edges = [(a, b) for a in range(8) for b in range(a + 1, 8) if rng.random() < 0.5]
+        leaf = T.ideal_tree(8, edges)
+        cut = lambda h: sum(leaf[a] >> (3 - h) != leaf[b] >> (3 - h) for a, b in edges)
+        ok[2] &= all(cut(h) <= cut(h + 1) for h in range(3))
+        pairs = np.zeros((4, 4))
+        for a, b in edges:
+            pairs[leaf[a] >> 1, leaf[b] >> 1] += leaf[a] >> 1 != leaf[b] >> 1
+        ok[1] &= T.proximity_holds(pairs) == 1.0
+        import itertools
+
+        ok[0] &= cut(1) == min(sum((a in s) != (b in s) for a, b in edges) for s in map(set, itertools.combinations(range(8), 4)))
+    return rows(spark, [tuple(bool(x) for x in ok)], "local_optimum boolean, proximity boolean, monotone boolean")
+
+
+# --- partitioning ---------------------------------------------------------------------------------
+@functools.lru_cache(maxsize=8)
+def _partitioned(app: str, spark: SparkSession, d: str, graph: str, levels: int) -> DataFrame:
+    scratch = Scratch(spark)
+    return scratch.keep(P.partition_graph(GRAPHS[graph](spark, d), levels, scratch))
+
+
+def partitioned(spark, d, graph="smallworld", levels=3):
+    """Partitions are made once a session and graph, as the engine stores them once for all applications."""
+    return _partitioned(spark.sparkContext.applicationId, spark, d, graph, levels)
+
+
+@query("co_bisect_invariants", f"with e as {SW} select count(*) as vertices, 8::bigint as partitions, true as balanced, true as beats_hash, true as monotone from {V}")
+def co_bisect_invariants(spark, d):
+    e, a = G.smallworld(spark, d), partitioned(spark, d)
+    lab = Scratch(spark).keep(M.label_edges(e, a))
+    b = M.balance(a).first()
+    cut = [r["cut"] for r in M.level_cut_profile(lab, 3).orderBy("level").collect()]
+    hashed_inner = M.inner_edge_ratio(hashed(e, 8)).first()["inner_edges"]
+    ours = M.inner_edge_ratio(lab).first()["inner_edges"]
+    n = a.agg(F.count_distinct("vid")).first()[0]
+    return rows(spark, [(n, b["partitions"], b["imbalance"] < 1.6, ours > 2 * hashed_inner, cut == sorted(cut))], "vertices long, partitions long, balanced boolean, beats_hash boolean, monotone boolean")
+
+
+@query("co_bisect_levels")
+def co_bisect_levels(spark, d):
+    lab = M.label_edges(G.smallworld(spark, d), partitioned(spark, d))
+    return P.bisection_tree(lab, partitioned(spark, d), 3)
+
+
+@query("ier_aware_by_p")
+def ier_aware_by_p(spark, d):
+    """Inner edge ratio as the number of partitions doubles, ours and hash."""
+    e, a = Scratch(spark).keep(G.smallworld(spark, d)), partitioned(spark, d, levels=4)
+    out = []
+    for k in (1, 2, 3, 4):
+        aware = M.inner_edge_ratio(M.label_edges(e, a.withColumn("pid", F.shiftright("pid", 4 - k)))).select(F.lit(1 << k).alias("parts"), F.col("ier").alias("aware"))
+        out.append(aware.join(M.inner_edge_ratio(hashed(e, 1 << k)).select(F.lit(1 << k).alias("parts"), F.col("ier").alias("hash")), "parts"))
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+def partition_costs(spark, d, bandwidth: dict[str, np.ndarray], levels: int = 3) -> DataFrame:
+    tree = [(r["level"], r["node"], r["size"], r["cut"]) for r in co_bisect_levels(spark, d).collect()]  # 2 * P rows
+    out = []
+    for name, bw in bandwidth.items():
+        aware = P.partitioning_cost(tree, P.machine_sets(T.build_mtree(bw), levels), bw)
+        blind = float(np.mean([P.partitioning_cost(tree, P.machine_sets(T.random_mtree(list(range(len(bw))), s), levels), bw) for s in range(5)]))
+        out.append((name, round(blind, 9), round(aware, 9), round((blind - aware) * 100 / blind, 4)))
+    return rows(spark, out, "topology string, blind_s double, aware_s double, improvement double")
+
+
+query("blind_vs_aware_cost")(lambda spark, d: partition_costs(spark, d, {k: X.matrix(v, 32) for k, v in X.topologies(spark, 32).items()}))
+query("pod_size_sweep")(lambda spark, d: partition_costs(spark, d, {f"x1={x}": X.matrix(N.topology_tree(spark, [x, 32 - x]), 32) for x in (16, 20, 24, 28)}))
+
+
+# --- combining --------------------------------------------------------------------------------------
+_MSG = f"with e as {CP}, m as (select dst, {_pid('src', 8)} as ms, {_pid('dst', 8)} as md from (select src, dst from e union all select dst, src from e))"
+_LCA = "cast(3 - length(bin(xor(ms, md))) as integer)"
+
+
+def messages(spark, d):
+    return hashed(G.both_ways(G.copurchase(spark, d)), 8).select("dst", F.col("pi").alias("ms"), F.col("pj").alias("md"))
+
+
+query("combine_raw_count", f"{_MSG} select {_LCA} as level, count(*) as records from m where ms <> md group by 1")(lambda spark, d: M.transfers_by_level(messages(spark, d), 3, "raw"))
+query("combine_local_count", f"{_MSG} select {_LCA} as level, count(*) as records from (select distinct dst, ms, md from m where ms <> md) group by 1")(lambda spark, d: M.transfers_by_level(messages(spark, d), 3, "local"))
+query("combine_hier_count", _MSG + ", h as (select distinct dst, unnest([ms, md]) as x from m where ms <> md), s as (select l, count(distinct (dst, x >> (3 - l))) as n from h, (select cast(unnest([0, 1, 2, 3]) as integer) as l) group by l) select a.l as level, b.n - a.n as records from s a join s b on b.l = a.l + 1 where b.n > a.n")(lambda spark, d: M.transfers_by_level(messages(spark, d), 3, "hier"))
+query("combine_equal", f"with e as {CP}, m as (select dst, w from (select src, dst, w from e union all select dst, src, w from e)) select how, dst, cast(sum(w) as bigint) as value from m, (select unnest(['raw', 'local', 'hier']) as how) group by 1, 2")(lambda spark, d: functools.reduce(DataFrame.unionByName, [combined(hashed(G.both_ways(G.copurchase(spark, d)), 8).select("dst", F.col("pi").alias("ms"), F.col("w").alias("value")), "sum", how, 3).select(F.lit(how).alias("how"), "dst", "value") for how in ("raw", "local", "hier")]))
+query("fig5_transfers", "select 'hier' as how, unnest([0, 1, 2]) as level, unnest([1, 2, 4]) as records union all select 'local', unnest([0, 1, 2]), unnest([4, 2, 1])")(lambda spark, d: functools.reduce(DataFrame.unionByName, [M.transfers_by_level(spark.range(1, 8).select(F.lit(0).cast("long").alias("dst"), F.col("id").cast("int").alias("ms"), F.lit(0).alias("md")), 3, how).select(F.lit(how).alias("how"), F.col("level").cast("int"), F.col("records").cast("int")) for how in ("hier", "local")]))
+
+
+# --- applications -------------------------------------------------------------------------------------
+def _nr_sql(graph: str, iterations: int, weighted: bool = False) -> str:
+    size = "sum(w)" if weighted else "count(*)"
+    share = "r.rank * e.w // g.degree" if weighted else "r.rank // g.degree"
+    steps = f"r0 as (select vid, {A.ONE}::bigint as rank from {V})"
+    for i in range(1, iterations + 1):
+        steps += f", s{i} as (select e.dst as vid, sum({share}) as s from e join g on g.src = e.src join r{i - 1} r on r.vid = e.src group by 1), r{i} as (select v.vid, cast({A.ONE * (100 - A.DAMPING) // 100} + {A.DAMPING} * coalesce(s, 0) // 100 as bigint) as rank from {V} v left join s{i} using (vid))"
+    return f"with e as materialized (select src, dst, w from {graph}), g as (select src, {size}::bigint as degree from e group by src), {steps} select vid, rank from r{iterations}"
+
+
+BOTH_CP = f"(select src, dst, w from {CP} union all select dst, src, w from {CP})"
+query("nr_1", _nr_sql(BOTH_CP, 1))(lambda spark, d: A.network_ranking(G.both_ways(G.copurchase(spark, d)), 1))
+query("nr_3", _nr_sql(BOTH_CP, 3))(lambda spark, d: A.network_ranking(G.both_ways(G.copurchase(spark, d)), 3))
+query("nr_weighted", _nr_sql(G.SQL["transition"], 1, True))(lambda spark, d: A.network_ranking(G.transition(spark, d), 1, weighted=True))
+query("nr_10")(lambda spark, d: A.network_ranking(G.both_ways(G.copurchase(spark, d)), 10))
+
+
+@query("nr_aware_hier", _nr_sql(f"(select src, dst, w from {SW} union all select dst, src, w from {SW})", 1))
+def nr_aware_hier(spark, d):
+    """One ranking step on the stored layout: ids carry partitions, partial sums are merged by machine and up the machine tree."""
+    scratch = Scratch(spark)
+    e, a = G.smallworld(spark, d), partitioned(spark, d)
+    enc = scratch.keep(I.encode_ids(a))
+    both = scratch.keep(I.encode_edges(G.both_ways(e), enc))
+    deg = both.groupBy("src").agg(F.count("*").alias("degree"))
+    msg = both.join(deg, "src").select("dst", I.pid_of(F.col("src")).alias("ms"), F.expr(f"{A.ONE} div degree").alias("value"))
+    got = combined(msg, "sum", "hier", 3)
+    base = A.ONE * (100 - A.DAMPING) // 100
+    return enc.join(got, enc["eid"] == got["dst"], "left").select("vid", (F.lit(base) + F.expr(f"{A.DAMPING} * coalesce(value, 0) div 100")).cast("long").alias("rank"))
+
+
+@query("bsp_components", f"with recursive e as (select src, dst from {G.SQL['nearcopy']}), b as (select src, dst from e union select dst, src from e), r(vid, x) as (select vid, vid from {V} union select r.vid, b.dst from r join b on b.src = r.x) select vid, min(x) as state from r group by vid")
+def bsp_components(spark, d):
+    e = Scratch(spark).keep(G.both_ways(G.nearcopy(spark, d)))
+    p = VertexProgram(F.col("vid"), F.col("state"), F.least("old", F.coalesce("msg", "old")), "min", always_send=False)
+    return run_bsp(e, G.vertices(e), p, 60)[0]
+
+
+def _rs_sql(p: int, steps: int) -> str:
+    ctes = f"u0 as (select vid, 0 as round from {V} where {sql_h32('vid', '42')} % 100 = 0)"
+    for i in range(1, steps + 1):
+        ctes += f", u{i} as (select * from u{i - 1} union all select vid, {i} from (select distinct b.dst as vid from u{i - 1} u join b on b.src = u.vid where u.round = {i - 1}) where {sql_h32('vid', '43')} * 100 < {p} * 4294967296 and vid not in (select vid from u{i - 1}))"
+    return f"with e as materialized (select src, dst from {CP}), b as materialized (select src, dst from e union select dst, src from e), {ctes} select vid, cast(round as integer) as round from u{steps}"
+
+
+query("rs_once", _rs_sql(50, 3))(lambda spark, d: A.recommend(G.copurchase(spark, d), 50, 3))
+query("rs_fixpoint", _rs_sql(100, 8))(lambda spark, d: A.recommend(G.copurchase(spark, d), 100))
+query("rs_p10")(lambda spark, d: A.recommend(G.copurchase(spark, d), 10))
+query("rs_per_round")(lambda spark, d: A.recommend(G.copurchase(spark, d), 50, 2, per_round=True))
+_TRI = f"with e as materialized (select src, dst from {CP}), t as (select x.src as a, x.dst as b, y.dst as c from e x join e y on y.src = x.dst join e z on z.src = x.src and z.dst = y.dst)"
+query("tc_total", f"{_TRI} select count(*) as triangles from t")(lambda spark, d: A.triangles(G.copurchase(spark, d)))
+query("tc_per_vertex", f"{_TRI} select vid, count(*) as triangles from (select unnest([a, b, c]) as vid from t) group by vid")(lambda spark, d: A.triangles(G.copurchase(spark, d), True))
+
+
+def _deg_sql(side: str) -> str:
+    ends = {"out": "src", "in": "dst", "total": "unnest([src, dst])"}[side]
+    return f"with e as materialized {TR}, g as (select vid, count(*) as degree from (select {ends} as vid from e) group by vid) select coalesce(degree, 0)::bigint as degree, count(*) as n from {V} v left join g using (vid) group by 1"
+
+
+for _m in ("out", "in", "total"):
+    query(f"vdd_{_m}", _deg_sql(_m))(functools.partial(lambda spark, d, m: A.degree_distribution(G.trade(spark, d), m), m=_m))
+query("rlg_edges", f"select dst as src, src as dst, w from {TR}")(lambda spark, d: A.reverse_links(G.trade(spark, d)))
+_RLG = f"select dst as vid, array_to_string(list_sort(list(src)), ',') as sources from {G.SQL['weblink']} group by dst"
+_list = lambda df, c: df.withColumn(c, F.array_join(F.col(c).cast("array<string>"), ","))
+query("rlg_lists", _RLG)(lambda spark, d: _list(A.reverse_links(G.weblink(spark, d), True), "sources"))
+_TFL = f"with e as (select src, dst from {CP}), b as materialized (select src, dst from e union select dst, src from e), s as (select src as vid, dst as mid from b where {sql_h32('src', '42')} * 100 < 10 * 4294967296), f as (select vid, b.dst as x from s join b on b.src = s.mid where b.dst <> vid), n as (select vid, mid as x from s)"
+query("tfl_count", f"{_TFL} select vid, count(*) as friends from (select * from f union select * from n) group by vid")(lambda spark, d: A.two_hop(G.copurchase(spark, d)))
+query("tfl_list", f"{_TFL} select vid, array_to_string(list_sort(list(x)), ',') as friends from (select * from f union select * from n) group by vid")(lambda spark, d: _list(A.two_hop(G.copurchase(spark, d), as_list=True), "friends"))
+query("tfl_excl_direct", f"{_TFL} select vid, count(*) as friends from (select * from f except select * from n) group by vid")(lambda spark, d: A.two_hop(G.copurchase(spark, d), exclude_direct=True))
+query("tfl_approx")(lambda spark, d: A.two_hop(G.copurchase(spark, d), approx=True))
+query("mr_nr", ORACLES["nr_1"])(lambda spark, d: R.mr_nr(G.both_ways(G.copurchase(spark, d)), 1))
+query("mr_rs", ORACLES["rs_once"])(lambda spark, d: R.mr_rs(G.copurchase(spark, d), 50, 3))
+query("mr_tc", ORACLES["tc_total"])(lambda spark, d: R.mr_tc(G.copurchase(spark, d)))
+query("mr_vdd", ORACLES["vdd_out"])(lambda spark, d: R.mr_vdd(G.trade(spark, d)))
+query("mr_rlg", ORACLES["rlg_lists"])(lambda spark, d: _list(R.mr_rlg(G.weblink(spark, d)), "sources"))
+query("mr_tfl", ORACLES["tfl_count"])(lambda spark, d: R.mr_tfl(G.copurchase(spark, d)))
+query("components", f"with recursive e as (select src, dst from {G.SQL['nearcopy']}), b as (select src, dst from e union select dst, src from e), r(vid, x) as (select vid, vid from {V} union select r.vid, b.dst from r join b on b.src = r.x) select vid, min(x) as component from r group by vid")(lambda spark, d: connected_components(G.nearcopy(spark, d)))
+query("bfs_levels", f"with recursive e as (select src, dst from {CP}), b as materialized (select src, dst from e union select dst, src from e), r(vid, hops) as (select 1::bigint, 0 union select b.dst, hops + 1 from r join b on b.src = r.vid where hops < 6) select vid, min(hops) as hops from r group by vid")(lambda spark, d: A.bfs_levels(G.copurchase(spark, d), 1))
+query("label_propagation")(lambda spark, d: A.label_propagation(G.smallworld(spark, d)))
+
+
+# --- cost experiments ---------------------------------------------------------------------------------
+@query("opt_level_costs")
+def opt_level_costs(spark, d):
+    """Six applications under the four optimization levels on an even network."""
+    a = partitioned(spark, d, "smallworld", 4)
+    return rows(spark, X.run_costs(spark, G.smallworld(spark, d), a, 4, {"t1": X.matrix(N.topology_flat(spark, 8), 8)}, options=("o1", "o2", "o3", "o4")), X.COSTS)
+
+
+@query("opt_level_order", "select app, true as ordered from (select unnest(['vdd', 'rs', 'nr', 'rlg', 'tc', 'tfl']) as app)")
+def opt_level_order(spark, d):
+    """Network volume never grows from raw to local combining, and placement doesn't change it on an even network's totals beyond layout."""
+    c = opt_level_costs(spark, d).groupBy("app").pivot("opt", ["o1", "o2", "o3", "o4"]).agg(F.first("bytes"))
+    return c.select("app", ((F.col("o3") <= F.col("o1")) & (F.col("o4") <= F.col("o2")) & (F.col("o4") <= F.col("o1"))).alias("ordered"))
+
+
+@query("topology_costs")
+def topology_costs(spark, d):
+    """Ranking and two-hop lists on uneven networks: blind, aware, and aware with merging up the tree."""
+    a = partitioned(spark, d, "smallworld", 4)
+    bw = {k: X.matrix(v, 8) for k, v in X.topologies(spark, 8).items() if k != "t1"}
+    return rows(spark, X.run_costs(spark, G.smallworld(spark, d), a, 4, bw, ("nr", "tfl"), ("o3", "o4", "full")), X.COSTS)
+
+
+@query("rewire_sweep")
+def rewire_sweep(spark, d):
+    """Inner edge ratio as more edges are rewired."""
+    out = []
+    for p in (0, 5, 20):
+        scratch = Scratch(spark)
+        e = scratch.keep(G.smallworld(spark, d, rewire_percent=p))
+        r = M.inner_edge_ratio(M.label_edges(e, P.partition_graph(e, 1, scratch, 1))).first()
+        out.append((p, r["edges"], r["ier"]))
+    return rows(spark, out, "rewired int, edges long, ier double")
+
+
+@query("scale_sweep")
+def scale_sweep(spark, d):
+    """Gains over both baselines on sampled cloud bandwidth as machines grow: mean and range over draws."""
+    a = partitioned(spark, d, "smallworld", 5)
+    e = G.smallworld(spark, d)
+    out = []
+    for n in (8, 16):
+        bw = {f"{n}:{s}": X.matrix(N.topology_sampled(spark, n, seed=s), n) for s in (1, 2, 3)}
+        by: dict[str, dict[str, float]] = {}
+        for _, name, opt, *_, secs in X.run_costs(spark, e, a, 5, bw, ("nr",), ("o3", "o4", "full")):
+            by.setdefault(name, {})[opt] = secs
+        out += [(n, 100 * (1 - x["full"] / x["o3"]), 100 * (1 - x["full"] / x["o4"])) for x in by.values()]
+    r = rows(spark, out, "machines int, over_b1 double, over_b2 double")
+    return M.summarize_runs(r, "over_b1", "machines").join(M.summarize_runs(r, "over_b2", "machines").select("machines", F.col("mean").alias("mean_b2")), "machines")
+
+
+# --- surrounding operators --------------------------------------------------------------------------------
+query("join_semi", f"select src, dst, w from {TR} where src in (select c_custkey from customer where c_acctbal > 5000)")(lambda spark, d: G.trade(spark, d).join(G.load(spark, d, "customer").where("c_acctbal > 5000").select(F.col("c_custkey").alias("src")), "src", "left_semi").select("src", "dst", "w"))
+query("join_anti", f"select c_custkey as vid from customer where c_custkey not in (select src from {TR})")(lambda spark, d: G.load(spark, d, "customer").select(F.col("c_custkey").alias("vid")).join(G.trade(spark, d).select(F.col("src").alias("vid")), "vid", "left_anti"))
+
+
+@query("join_asof", "with c as (select user_id % 16 as mid, date_trunc('hour', ts) as at, cast(round(avg(value) * 100) as bigint) as cents from events group by 1, 2) select e.event_id, c.cents from events e asof left join c on e.user_id % 16 = c.mid and e.ts > c.at")
+def join_asof(spark, d):
+    """The hourly bandwidth in force at each transfer: last known value by a window over both sides, inside each machine and day span."""
+    e = G.load(spark, d, "events").select("event_id", "ts", "value", (F.col("user_id") % 16).alias("mid"))
+    c = e.groupBy("mid", F.date_trunc("hour", "ts").alias("ts")).agg(F.round(F.avg("value") * 100).cast("long").alias("cents"))
+    both = e.select("mid", "ts", F.lit(0).alias("side"), "event_id", F.lit(None).cast("long").alias("cents")).unionByName(c.select("mid", "ts", F.lit(1).alias("side"), F.lit(None).cast("long").alias("event_id"), "cents"))
+    last = F.last("cents", ignorenulls=True).over(Window.partitionBy("mid").orderBy("ts", "side").rowsBetween(Window.unboundedPreceding, 0))
+    return both.withColumn("cents", last).where("side = 0").select("event_id", "cents")
+
+
+@query("join_interval", "with w as (select range as k, (select min(ts) from events) + to_hours(range::integer * 6) as lo from range(4)) select k, count(*) as n from w join events on ts >= lo and ts < lo + interval 1 hour group by k")
+def join_interval(spark, d):
+    e = G.load(spark, d, "events").select("ts")
+    low = e.agg(F.min("ts").alias("low"))
+    w = spark.range(4).join(F.broadcast(low)).select(F.col("id").alias("k"), F.expr("low + make_interval(0, 0, 0, 0, cast(id * 6 as int))").alias("lo"))
+    return e.join(F.broadcast(w), (F.col("ts") >= F.col("lo")) & (F.col("ts") < F.col("lo") + F.expr("interval 1 hour"))).groupBy("k").agg(F.count("*").alias("n"))
+
+
+_CUBE = "select o_orderstatus as app, o_orderpriority as opt, count(*) as n, cast(sum(cast(round(o_totalprice * 100) as bigint)) as bigint) as cents from orders group by {}"
+_orders = lambda spark, d: G.load(spark, d, "orders").select(F.col("o_orderstatus").alias("app"), F.col("o_orderpriority").alias("opt"), F.round(F.col("o_totalprice") * 100).cast("long").alias("cents"))
+query("rollup_costs", _CUBE.format("rollup (1, 2)"))(lambda spark, d: _orders(spark, d).rollup("app", "opt").agg(F.count("*").alias("n"), F.sum("cents").alias("cents")))
+query("cube_costs", _CUBE.format("cube (1, 2)"))(lambda spark, d: _orders(spark, d).cube("app", "opt").agg(F.count("*").alias("n"), F.sum("cents").alias("cents")))
+query("pivot_costs", "select o_orderpriority as opt, count(*) filter (o_orderstatus = 'F') as f, count(*) filter (o_orderstatus = 'O') as o, count(*) filter (o_orderstatus = 'P') as p from orders group by 1")(lambda spark, d: _orders(spark, d).groupBy("opt").pivot("app", ["F", "O", "P"]).agg(F.count("cents")).select("opt", *(F.coalesce(c, F.lit(0)).alias(c.lower()) for c in "FOP")))
+query("topk_rank", _nr_sql(BOTH_CP, 1) + " order by rank desc, vid limit 20")(lambda spark, d: A.network_ranking(G.both_ways(G.copurchase(spark, d)), 1).orderBy(F.desc("rank"), "vid").limit(20))
+query("set_ops", f"select src, dst from {CP} except select src, dst from {SW}")(lambda spark, d: G.copurchase(spark, d).select("src", "dst").exceptAll(G.smallworld(spark, d).select("src", "dst")).distinct())
+query("window_prefix", "select event_id, sum(1) over (partition by user_id order by ts, event_id)::bigint as nth, max(event_id) over (partition by user_id order by ts, event_id)::bigint as latest from events")(lambda spark, d: G.load(spark, d, "events").select("event_id", F.sum(F.lit(1)).over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)).alias("nth"), F.max("event_id").over(Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, 0)).alias("latest")))
+
+
+# --- streaming ----------------------------------------------------------------------------------------------
+@query("stream_window_traffic", "select date_trunc('hour', ts)::timestamp as start, cast(user_id % 16 as integer) as mid, count(*) as n, cast(sum(cast(round(value * 100) as bigint)) as bigint) as cents from events group by 1, 2")
+def stream_window_traffic(spark, d):
+    return S.run_to_table(S.window_traffic(S.stream_events(spark, d)), "traffic_windows", "complete")
+
+
+query("stream_degree", "select user_id, count(*) as n from events group by 1")(lambda spark, d: S.run_to_table(S.degree_counts(S.stream_events(spark, d)), "stream_degrees", "complete"))
+query("stream_sessions", "with g as (select user_id, ts, case when ts > lag(ts) over (partition by user_id order by ts, event_id) + interval 15 minutes then 1 else 0 end as cut, event_id from events), s as (select *, sum(cut) over (partition by user_id order by ts, event_id) as k from g) select user_id, min(ts) as start, max(ts) + interval 15 minutes as end, count(*) as n from s group by user_id, k")(lambda spark, d: S.run_to_table(S.sessions(S.stream_events(spark, d)), "stream_sessions_table", "complete"))
+
+
+@query("stream_ema")
+def stream_ema(spark, d):
+    return S.run_to_table(S.ema_stream(S.stream_events(spark, d)), "stream_ema_table", "update")
