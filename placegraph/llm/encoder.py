@@ -23,9 +23,16 @@ SPLITS = {
     "word": re.compile(_SUFFIXES + r"|[^\W\d_]+|\d|(?:[^\s\w]|_)+"),
 }
 #: Characters on which the two regular expression engines, or case rules, may differ.
+CONTROLS = "\x00\x1c\x1d\x1e\x1f"
 UNSURE = re.compile("[\x00\x1c-\x1f\x85\xb2\xb3\xb9\xbc-\xbeİ]|[^\x00-ɏ]")
 
 
+def _unsure(text: str) -> bool:
+    if text.isascii():  # plain searches for the few controls are far quicker than a pattern
+        return any(c in text for c in CONTROLS)
+    return UNSURE.search(text) is not None
+
+
 def _lines(text: str) -> list[str]:
     """The lines of a text if none has white space at an end, else the text as one."""
     out = text.split("\n")
@@ -84,7 +91,7 @@ class Encoder:
 
     def _encode(self, texts: list[str]) -> list[bytes]:
         out: list[bytes | None] = [None] * len(texts)
-        slow = [i for i, t in enumerate(texts) if self.split is None or "<|" in t or UNSURE.search(t)]
+        slow = [i for i, t in enumerate(texts) if self.split is None or "<|" in t or _unsure(t)]
         for i, ids in zip(slow, self._library([texts[i] for i in slow]), strict=True):
             out[i] = ids
         # a line break between other characters than white space is a piece of its own: lines are encoded apart, repeated ones once

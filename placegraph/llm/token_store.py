@@ -1,7 +1,7 @@
 """Content-addressed store of token ids.
 
 Each document's ids (with the end id) are cut where a rolling hash of the last ``ROLL`` ids has its
-low bits at zero, so that equal passages give equal chunks wherever they stand; cuts come at least
+nine high bits at zero, so that equal passages give equal chunks wherever they stand; cuts come at least
 ``LEAST`` and at most ``MOST`` ids apart. A chunk is named by a digest of its ids and stored once.
 
 Layout under a folder:
@@ -35,7 +35,9 @@ from placegraph.llm.encoder import encoder
 from placegraph.llm.textkit import mixed, text_slices
 from placegraph.session import Scratch
 
-ROLL, LEAST, MASK, MOST = 16, 128, (1 << 9) - 1, 4096
+ROLL, LEAST, MOST = 16, 128, 4096
+#: Hashes of ids (of their low 16 bits) for the rolling sum.
+_ID_HASH = (mixed(np.arange(1, 1 + (1 << 16), dtype=np.uint64)) >> np.uint64(32)).astype(np.uint32)
 
 
 def digest(b: bytes) -> bytes:
@@ -57,11 +59,11 @@ def cut_points(ids: np.ndarray) -> list[int]:
     n = len(ids)
     if n <= LEAST:
         return [n]
-    h, span = mixed(ids.astype(np.uint64) + np.uint64(1)), 1
+    h, span = _ID_HASH[ids & 0xFFFF] if ids.itemsize > 2 else _ID_HASH[ids], 1
     while span < ROLL:  # after each step h[i] covers the last 2 * span ids
-        h[span:] += h[:-span] * np.uint64(pow(0x9E3779B97F4A7C15, span, 1 << 64))
+        h[span:] += h[:-span] * np.uint32(pow(0x9E3779B1, span, 1 << 32))
         span *= 2
-    marks = np.flatnonzero(((h >> np.uint64(32)) & np.uint64(MASK)) == 0) + 1
+    marks = np.flatnonzero(h >> np.uint32(23) == 0) + 1  # the high bits depend on all of them
     out, last = [], 0
     for m in [*marks.tolist(), n]:
         while m - last > MOST:
