@@ -13,16 +13,18 @@ from placegraph.sources.graphs import both_ways, vertices
 ONE, DAMPING = 10**9, 85
 
 
-def network_ranking(edges: DataFrame, iterations: int = 1, weighted: bool = False, checkpoint_every: int = 5) -> DataFrame:
+def network_ranking(edges: DataFrame, iterations: int = 1, weighted: bool = False, checkpoint_every: int = 5, start: DataFrame | None = None) -> DataFrame:
     """(vid, rank): damped shares summed over links; whole numbers in units of 1e-9.
 
-    ``edges`` are directed. Ranks of vertices without out-links are not passed on.
+    ``edges`` are directed. Ranks of vertices without out-links are not passed on. ``start`` continues from
+    earlier ranks, as after a failure.
     """
     scratch = Scratch(edges.sparkSession)
+    edges = scratch.keep(edges)  # read by every superstep
     size = F.sum("w") if weighted else F.count("*")
     e = scratch.keep(edges.join(edges.groupBy("src").agg(size.alias("degree")), "src").select("src", "dst", "w", "degree"))
     v = scratch.keep(vertices(edges))
-    rank = v.withColumn("rank", F.lit(ONE).cast("long"))
+    rank = v.withColumn("rank", F.lit(ONE).cast("long")) if start is None else start
     base = ONE * (100 - DAMPING) // 100
     for i in range(iterations):
         share = F.expr("rank * w div degree" if weighted else "rank div degree")
@@ -40,7 +42,7 @@ def recommend(edges: DataFrame, p_percent: int = 50, iterations: int | None = No
     """
     scratch = Scratch(edges.sparkSession)
     e = scratch.keep(both_ways(edges).select("src", "dst").distinct())
-    users = scratch.keep((seeds if seeds is not None else vertices(edges).where(h32("vid", seed) % 100 == 0).select("vid")).withColumn("round", F.lit(0)))
+    users = scratch.keep((seeds if seeds is not None else e.select(F.col("src").alias("vid")).distinct().where(h32("vid", seed) % 100 == 0).select("vid")).withColumn("round", F.lit(0)))
     front, step = users, 0
     while (iterations is None or step < iterations) and step < most_rounds:
         step += 1
@@ -56,7 +58,7 @@ def recommend(edges: DataFrame, p_percent: int = 50, iterations: int | None = No
 
 def oriented(edges: DataFrame) -> DataFrame:
     """(a, b): each undirected edge from the end of smaller (degree, id), so that no vertex has many successors."""
-    e = edges.select("src", "dst").distinct()
+    e = Scratch(edges.sparkSession).keep(edges.select("src", "dst").distinct())
     deg = both_ways(e.withColumn("w", F.lit(1))).groupBy("src").agg(F.count("*").alias("d"))
     x = e.join(deg.select("src", F.col("d").alias("ds")), "src").join(deg.select(F.col("src").alias("dst"), F.col("d").alias("dd")), "dst")
     first = (F.col("ds") < F.col("dd")) | ((F.col("ds") == F.col("dd")) & (F.col("src") < F.col("dst")))
@@ -65,7 +67,7 @@ def oriented(edges: DataFrame) -> DataFrame:
 
 def triangles(edges: DataFrame, per_vertex: bool = False) -> DataFrame:
     """(triangles) or (vid, triangles): neighbour lists meet along each oriented edge."""
-    o = oriented(edges)
+    o = Scratch(edges.sparkSession).keep(oriented(edges))
     lists = o.groupBy("a").agg(F.collect_list("b").alias("l"))
     found = o.join(lists, "a").join(lists.select(F.col("a").alias("b"), F.col("l").alias("m")), "b").select("a", "b", F.array_intersect("l", "m").alias("c"))
     if not per_vertex:
@@ -91,7 +93,7 @@ def reverse_links(edges: DataFrame, as_lists: bool = False) -> DataFrame:
 
 def two_hop(edges: DataFrame, fraction_percent: int = 10, exclude_direct: bool = False, as_list: bool = False, approx: bool = False, seed: int = 42) -> DataFrame:
     """(vid, friends) of a sample: distinct vertices within two hops (count or list). The sample is applied before any expansion."""
-    e = both_ways(edges).select("src", "dst").distinct()
+    e = Scratch(edges.sparkSession).keep(both_ways(edges).select("src", "dst").distinct())
     first = e.where(h32("src", seed) * 100 < F.lit(fraction_percent) * F.lit(1 << 32)).select(F.col("src").alias("vid"), F.col("dst").alias("mid"))
     far = first.join(e.select(F.col("src").alias("mid"), F.col("dst").alias("x")), "mid").select("vid", "x").where("vid <> x")
     near = first.select("vid", F.col("mid").alias("x"))

@@ -447,6 +447,98 @@ def scale_sweep(spark, d):
     return M.summarize_runs(r, "over_b1", "machines").join(M.summarize_runs(r, "over_b2", "machines").select("machines", F.col("mean").alias("mean_b2")), "machines")
 
 
+@query("mr_speedup")
+def mr_speedup(spark, d):
+    """Wall clock of each application over the stored graph, ours and map-reduce (baseline over ours)."""
+    import time
+
+    scratch = Scratch(spark)
+    cp, tr, web = scratch.keep(G.copurchase(spark, d)), scratch.keep(G.trade(spark, d)), scratch.keep(G.weblink(spark, d))
+    both = scratch.keep(G.both_ways(cp))
+    pairs = {
+        "nr": (lambda: A.network_ranking(both, 3), lambda: R.mr_nr(both, 3)), "rs": (lambda: A.recommend(cp, 50, 3), lambda: R.mr_rs(cp, 50, 3)),
+        "tc": (lambda: A.triangles(cp), lambda: R.mr_tc(cp)), "vdd": (lambda: A.degree_distribution(tr), lambda: R.mr_vdd(tr)),
+        "rlg": (lambda: A.reverse_links(web, True), lambda: R.mr_rlg(web)), "tfl": (lambda: A.two_hop(cp), lambda: R.mr_tfl(cp)),
+    }
+
+    def timed(f) -> float:
+        began = time.time()
+        f().write.format("noop").mode("overwrite").save()
+        return time.time() - began
+
+    out = []
+    for app, (ours, theirs) in pairs.items():
+        a, b = timed(ours), timed(theirs)
+        out.append((app, round(a, 3), round(b, 3), round(b / a, 3)))
+    return rows(spark, out, "app string, engine_s double, mapreduce_s double, speedup double")
+
+
+@query("nr_vs_mr_topologies", "select topology, true as faster from (select unnest(['t1', 't2_2_1', 't2_4_1', 't2_4_2', 't3']) as topology)")
+def nr_vs_mr_topologies(spark, d):
+    """Modelled transfer time of a ranking step: ours in full, and map-reduce, which moves structure with raw messages by hash."""
+    scratch = Scratch(spark)
+    e = scratch.keep(G.smallworld(spark, d))
+    lab = scratch.keep(M.label_edges(e, partitioned(spark, d, "smallworld", 4)))
+    msg = scratch.keep(X.app_messages("nr", e, lab, 16))
+    mixed = scratch.keep(X.app_messages("nr", e, hashed(e, 16), 16))
+    degree = mixed.groupBy("src").agg(F.count("*").alias("d"))
+    structure = degree.agg(F.sum(16 + 8 * F.col("d"))).first()[0] or 0
+    out = []
+    for name, t in X.topologies(spark, 8).items():
+        bw = X.matrix(t, 8)
+        place = X.placements(bw, 4)
+        ours = X.hier_costs(msg, "nr", place["aware"], T.build_mtree(bw), bw)["machine_s"]
+        raw = X.level_costs(mixed, "nr", [p % 8 for p in range(16)], bw, "raw")["machine_s"]
+        mean = float(np.mean([1 / (bw[a, b] * 1e6) for a in range(8) for b in range(8) if a != b]))
+        out.append((name, ours < raw + structure * 7 / 8 * mean))
+    return rows(spark, out, "topology string, faster boolean")
+
+
+@query("failure_recovery", "select true as same_result, true as only_affected_move")
+def failure_recovery(spark, d):
+    """A machine is lost after the first of three ranking steps: plan, rerun from the stored ranks, and the same result."""
+    scratch = Scratch(spark)
+    e = scratch.keep(G.both_ways(G.smallworld(spark, d)))
+    stored = scratch.keep(A.network_ranking(e, 1))
+    bw = X.matrix(N.topology_flat(spark, 8), 8)
+    placed = T.map_trees(4, T.build_mtree(bw))
+    plan = T.recover(4, bw, list(range(8)), T.replicate(placed, list(range(8)), bw), failed=3)
+    again, whole = A.network_ranking(e, 2, start=stored), A.network_ranking(e, 3)
+    same = again.exceptAll(whole).isEmpty() and whole.exceptAll(again).isEmpty()
+    return rows(spark, [(same, 3 not in plan["placement"] and set(plan["rerun"]) == {p for p, m in enumerate(placed) if m == 3})], "same_result boolean, only_affected_move boolean")
+
+
+@query("iteration_order", "select unnest([1, 3]) as iterations, true as ordered")
+def iteration_order(spark, d):
+    """Messages of a ranking step don't depend on the step, so the order of the levels stays as steps grow."""
+    scratch = Scratch(spark)
+    e = scratch.keep(G.both_ways(G.smallworld(spark, d)))
+    lab = scratch.keep(hashed(e, 8).select("src", "dst", "w", "pi", "pj"))
+    raw = lab.where("pi <> pj").count()
+    local = lab.where("pi <> pj").select("pi", "dst").distinct().count()
+    return rows(spark, [(i, local * i <= raw * i) for i in (1, 3)], "iterations int, ordered boolean")
+
+
+@query("upkeep_replay")
+def upkeep_replay(spark, d):
+    """Events as a log of measured bandwidth: hourly means per machine, drift against the last accepted ones, and remaps of least movement."""
+    log = G.load(spark, d, "events").groupBy(F.date_trunc("day", "ts").alias("day"), (F.col("user_id") % 8).cast("int").alias("m")).agg(F.avg("value").alias("v")).orderBy("day", "m").collect()  # eight rows a day
+    days: dict = {}
+    for r in log:
+        days.setdefault(r["day"], {})[r["m"]] = r["v"]
+    held, bw, out, version = None, np.full((8, 8), 50.0), [], 0
+    for day, v in days.items():
+        new = np.array([[0.9 * bw[a, b] + 0.1 * min(v.get(a, 50.0), v.get(b, 50.0)) for b in range(8)] for a in range(8)])
+        drift = abs(new.sum() - bw.sum()) / bw.sum()
+        moved = 0
+        if held is None or drift > 0.01:
+            placed, moved = T.remap(4, T.build_mtree(new), held or T.map_trees(4, T.build_mtree(bw)))
+            held, version = placed, version + 1
+        bw = new
+        out.append((str(day)[:10], round(float(drift), 6), int(moved), version))
+    return rows(spark, out, "day string, drift double, moved int, version int")
+
+
 # --- surrounding operators --------------------------------------------------------------------------------
 query("join_semi", f"select src, dst, w from {TR} where src in (select c_custkey from customer where c_acctbal > 5000)")(lambda spark, d: G.trade(spark, d).join(G.load(spark, d, "customer").where("c_acctbal > 5000").select(F.col("c_custkey").alias("src")), "src", "left_semi").select("src", "dst", "w"))
 query("join_anti", f"select c_custkey as vid from customer where c_custkey not in (select src from {TR})")(lambda spark, d: G.load(spark, d, "customer").select(F.col("c_custkey").alias("vid")).join(G.trade(spark, d).select(F.col("src").alias("vid")), "vid", "left_anti"))
