@@ -14,7 +14,6 @@ from placegraph.plans import trees as T
 from placegraph.session import Scratch
 from placegraph.sources import graphs as G
 
-#: Relative seconds a byte for each level of the machine tree, root first, of the default two-pod tree.
 APPS = ("vdd", "rs", "nr", "rlg", "tc", "tfl")
 
 
@@ -70,7 +69,6 @@ def app_messages(app: str, edges: DataFrame, labelled: DataFrame, parts: int) ->
 def level_costs(messages: DataFrame, app: str, placement: list[int], bw: np.ndarray, combining: str) -> dict:
     """Exact records and bytes of one superstep between machines, and modelled seconds (slowest machine, and sum)."""
     raw, merged = payload(app)
-    spark = messages.sparkSession
     at = F.lit(placement)
     m = messages.withColumn("ms", F.element_at(at, F.col("pi") + 1)).withColumn("md", F.element_at(at, F.col("pj") + 1))
     cross = m.where("ms <> md")
@@ -84,7 +82,6 @@ def level_costs(messages: DataFrame, app: str, placement: list[int], bw: np.ndar
     send = np.zeros(len(bw))
     for (a, b), (_, x) in sums.items():
         send[a] += x / (bw[a, b] * 1e6)
-    del spark
     return {"records": records, "bytes": volume, "slowest_s": float(send.max(initial=0)), "machine_s": float(send.sum())}
 
 
@@ -112,7 +109,7 @@ def hier_costs(messages: DataFrame, app: str, placement: list[int], tree: T.Node
     size = each.agg(F.coalesce(F.avg("x"), F.lit(0.0))).first()[0]
     volume = {h: n * size for h, n in counts.items()}
     secs = sum(cost[h] * b for h, b in volume.items())
-    return {"records": sum(counts.values()), "bytes": int(round(sum(volume.values()))), "slowest_s": secs / max(1, len(leaves)), "machine_s": secs}
+    return {"records": sum(counts.values()), "bytes": int(round(sum(volume.values()))), "slowest_s": None, "machine_s": secs}  # merged records aren't tied to one sender
 
 
 OPTIONS = {"o1": ("blind", "raw"), "o2": ("aware", "raw"), "o3": ("blind", "local"), "o4": ("aware", "local"), "full": ("aware", "hier")}
@@ -130,7 +127,7 @@ def run_costs(spark: SparkSession, edges: DataFrame, assign: DataFrame, levels:
             for opt in options:
                 where, how = OPTIONS[opt]
                 c = hier_costs(msg, app, place[where], tree, bw) if how == "hier" else level_costs(msg, app, place[where], bw, how)
-                out.append((app, name, opt, c["records"], c["bytes"], round(c["slowest_s"], 9), round(c["machine_s"], 9)))
+                out.append((app, name, opt, c["records"], c["bytes"], None if c["slowest_s"] is None else round(c["slowest_s"], 9), round(c["machine_s"], 9)))
     return out
 
 
