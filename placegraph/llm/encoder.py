@@ -42,7 +42,7 @@ def _lines(text: str) -> list[str]:
 class Encoder:
     """Ids of texts as little-endian bytes (two bytes an id if the vocabulary allows, else four)."""
 
-    def __init__(self, path: str, split: str | None = None, most: int = 500_000, longest: int = 48):
+    def __init__(self, path: str, split: str | None = None, most: int = 400_000, longest: int = 48):
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
@@ -53,7 +53,7 @@ class Encoder:
         self.split, self.lower = SPLITS.get(split), split == "word"
         self.known: dict[str, bytes] = {}
         self.lines: dict[str, bytes] = {}
-        self.line_bytes, self.most_line_bytes = 0, 40 << 20
+        self.line_bytes, self.most_line_bytes = 0, 24 << 20
         self.line_break = self._library(["\n"])[0]
         self.before: dict[str, bytes] = {}
         self.most, self.longest = most, longest
