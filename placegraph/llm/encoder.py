@@ -55,6 +55,8 @@ class Encoder:
         self.lines: dict[str, bytes] = {}
         self.line_bytes, self.most_line_bytes = 0, 24 << 20
         self.line_break = self._library(["\n"])[0]
+        self.mark, self.apart = (" 0 ", str.isdigit) if self.lower else ("\n", str.isspace)
+        self.mark_id = int.from_bytes(self._library([self.mark])[0], "little")
         self.before: dict[str, bytes] = {}
         self.most, self.longest = most, longest
 
@@ -62,6 +64,20 @@ class Encoder:
         found = self.library.encode_batch_fast(texts, add_special_tokens=False)
         return [np.array(x.ids, self.dtype).tobytes() for x in found]
 
+    def _pieces(self, pieces: list[str]) -> list[bytes]:
+        """Ids of pieces. Many stand in one text between marks, as a mark's id comes from the mark alone."""
+        out: list[bytes] = []
+        for i in range(0, len(pieces), 500):
+            part = pieces[i : i + 500]
+            if any(map(self.apart, part)):
+                out += self._library(part)
+                continue
+            ids = self._library([self.mark.join(part)])[0]
+            ends = (np.flatnonzero(np.frombuffer(ids, self.dtype) == self.mark_id) * self.dtype.itemsize).tolist()
+            starts = [0, *(x + self.dtype.itemsize for x in ends)]
+            out += [ids[x:y] for x, y in zip(starts, [*ends, len(ids)], strict=True)]
+        return out
+
     def _split_ids(self, texts: list[str]) -> list[bytes]:
         """Ids of texts that are cut into pieces here; the library encodes the pieces that aren't known yet."""
         if len(self.known) > self.most:  # the last generation stays at hand, so frequent pieces survive
@@ -72,9 +88,7 @@ class Encoder:
         old = new & before.keys()
         known.update((w, before[w]) for w in old)
         new = list(new - old)
-        for i in range(0, len(new), 2000):
-            part = new[i : i + 2000]
-            known.update(zip(part, self._library(part), strict=True))
+        known.update(zip(new, self._pieces(new), strict=True))
         get = known.__getitem__
         out = [b"".join(map(get, p)) for p in pieces]
         for w in new:
