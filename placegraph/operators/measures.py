@@ -143,3 +143,37 @@ def transfers_by_level(messages: DataFrame, levels: int, combining: str) -> Data
         out = step if out is None else out.unionByName(step)
         holders = up.select("dst", F.col("p").alias("m"))
     return out.where("records > 0")
+
+
+def partition_sizes(edges: DataFrame, vertices: DataFrame) -> DataFrame:
+    """(pid, vertices, edges, bytes) of the adjacency form: an id and a degree for each vertex, an id for each edge.
+
+    ``edges`` have pi, the partition of their source; ``vertices`` have pid.
+    """
+    n = vertices.groupBy("pid").agg(F.count("*").alias("vertices"))
+    m = edges.groupBy(F.col("pi").alias("pid")).agg(F.count("*").alias("edges"))
+    both = n.join(m, "pid", "left").select("pid", "vertices", F.coalesce("edges", F.lit(0)).cast("long").alias("edges"))
+    return both.withColumn("bytes", 2 * ELEMENT * F.col("vertices") + ELEMENT * F.col("edges"))
+
+
+def disk_io(sizes: DataFrame, memory_bytes: int, message_bytes: int = MESSAGE) -> DataFrame:
+    """(pid, read, spilled, fits): a superstep reads each partition once; what doesn't fit beside its messages is written and read again."""
+    need = F.col("bytes") + F.col("edges") * message_bytes
+    over = F.greatest(need - F.lit(memory_bytes), F.lit(0)).cast("long")
+    return sizes.select("pid", F.col("bytes").alias("read"), (2 * over).alias("spilled"), (over == 0).alias("fits"))
+
+
+def colocated_partitions(placement: DataFrame) -> DataFrame:
+    """(mid, partitions, contiguous): whether a machine's partitions are one range of leaves, so their ancestor is theirs alone."""
+    s = placement.groupBy("mid").agg(F.count("*").alias("partitions"), F.min("pid").alias("lo"), F.max("pid").alias("hi"))
+    return s.select("mid", "partitions", (F.col("hi") - F.col("lo") + 1 == F.col("partitions")).alias("contiguous"))
+
+
+def clustering_coefficient(triangles: DataFrame, degrees: DataFrame) -> DataFrame:
+    """(vid, degree, coefficient): closed share of each vertex's neighbour pairs; 0 below two neighbours.
+
+    ``triangles``: vid, triangles; ``degrees``: vid, degree (undirected, without repeats).
+    """
+    j = degrees.join(triangles, "vid", "left")
+    pairs = F.col("degree") * (F.col("degree") - 1)
+    return j.select("vid", "degree", F.when(pairs > 0, F.round(2 * F.coalesce("triangles", F.lit(0)) / pairs, 6)).otherwise(0.0).alias("coefficient"))

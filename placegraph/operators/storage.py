@@ -39,3 +39,20 @@ def read_edges(spark: SparkSession, path: str, fmt: str = "csv", sep: str = "\t"
     reader = spark.read.schema(schema)
     e = reader.option("sep", sep).csv(path) if fmt == "csv" else reader.format(fmt).load(path)
     return e.withColumn("w", F.coalesce("w", F.lit(1)))
+
+
+def write_edges(edges: DataFrame, path: str, fmt: str = "csv", sep: str = "\t") -> None:
+    """Edge lists in the formats that ``read_edges`` reads; adjacency text leaves weights out."""
+    if fmt == "adjacency":
+        lists = edges.groupBy("src").agg(F.sort_array(F.collect_list("dst")).alias("n"))
+        lists.select(F.concat_ws(" ", F.col("src").cast("string"), F.size("n").cast("string"), F.col("n").cast("array<string>")).alias("value")).write.text(path)
+    elif fmt == "csv":
+        edges.select("src", "dst", "w").write.option("sep", sep).csv(path)
+    else:
+        edges.select("src", "dst", "w").write.format(fmt).save(path)
+
+
+def save_bucketed(edges: DataFrame, table: str, path: str, buckets: int) -> DataFrame:
+    """Edges as a catalog table bucketed and sorted by source: joins and aggregates on the source need no exchange."""
+    edges.write.bucketBy(buckets, "src").sortBy("src").option("path", path).saveAsTable(table)
+    return edges.sparkSession.table(table)

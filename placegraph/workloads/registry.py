@@ -585,3 +585,6 @@ query("stream_sessions", "with g as (select user_id, ts, case when ts > lag(ts)
 @query("stream_ema")
 def stream_ema(spark, d):
     return S.run_to_table(S.ema_stream(S.stream_events(spark, d)), "stream_ema_table", "update")
+
+# further queries add themselves
+from placegraph.workloads import upkeep  # noqa: E402, F401
