@@ -177,3 +177,14 @@ def clustering_coefficient(triangles: DataFrame, degrees: DataFrame) -> DataFram
     j = degrees.join(triangles, "vid", "left")
     pairs = F.col("degree") * (F.col("degree") - 1)
     return j.select("vid", "degree", F.when(pairs > 0, F.round(2 * F.coalesce("triangles", F.lit(0)) / pairs, 6)).otherwise(0.0).alias("coefficient"))
+
+
+def live_edges(labelled: DataFrame, levels: int) -> DataFrame:
+    """(level, live, settled): edges inside one node of a level, which deeper levels still work on, and those cut before.
+
+    Settled edges join nodes that no longer exchange anything: live never grows with the level.
+    """
+    shared = F.when(F.col("pi") == F.col("pj"), levels).otherwise(lca_level(F.col("pi"), F.col("pj"), levels))
+    sums = [F.coalesce(F.sum((shared >= h).cast("long")), F.lit(0)).alias(f"l{h}") for h in range(levels + 1)]
+    pairs = ", ".join(f"{h}, l{h}, n - l{h}" for h in range(levels + 1))
+    return labelled.agg(F.count("*").alias("n"), *sums).select(F.expr(f"stack({levels + 1}, {pairs}) as (level, live, settled)"))

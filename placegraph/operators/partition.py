@@ -103,15 +103,18 @@ def refine(edges: DataFrame, labels: DataFrame, rounds: int, scratch: Scratch, s
     return labels
 
 
-def bisect_level(edges: DataFrame, labels: DataFrame, scratch: Scratch, coarse: int = COARSE, rounds: int = ROUNDS, refine_rounds: int = REFINE, share: dict[int, float] | None = None) -> DataFrame:
-    """Split every node of (vid, node) in two: (vid, node) with node numbers 2 * node and 2 * node + 1 (heap numbering)."""
+def bisect_level(edges: DataFrame, labels: DataFrame, scratch: Scratch, coarse: int = COARSE, rounds: int = ROUNDS, refine_rounds: int = REFINE, share: dict[int, float] | None = None, weights: DataFrame | None = None) -> DataFrame:
+    """Split every node of (vid, node) in two: (vid, node) with node numbers 2 * node and 2 * node + 1 (heap numbering).
+
+    ``share``: the first half's share of a node's weight (half if not given); ``weights``: (vid, vw), 1 each if not given.
+    """
     a = labels.select(F.col("vid").alias("src"), F.col("node").alias("na"))
     b = labels.select(F.col("vid").alias("dst"), F.col("node").alias("nb"))
     live = scratch.keep(edges.join(a, "src").join(b, "dst").where("na = nb").select("src", "dst", "w"))
     nodes = labels.select("node").distinct().count()
     size = labels.count()
-    cap = max(2.0, size / nodes / 12)
-    weights = labels.select("vid", F.lit(1.0).alias("vw"))
+    weights = labels.select("vid", F.lit(1.0).alias("vw")) if weights is None else weights
+    cap = max(2.0, (weights.agg(F.sum("vw")).first()[0] or 0.0) / nodes / 12)
     chain, e, n = [], live, size
     for r in range(rounds):
         if n <= coarse * nodes:
@@ -158,13 +161,51 @@ def _split_tops(tops: DataFrame, edges: DataFrame, share: dict[int, float]) -> D
     return rows.groupBy("node").applyInArrow(of, "vid long, side int")
 
 
-def partition_graph(edges: DataFrame, levels: int, scratch: Scratch | None = None, refine_rounds: int = REFINE) -> DataFrame:
-    """(vid, pid) of 2**levels partitions by recursive bisection; pid is the leaf number of the bisection tree."""
+def partition_graph(edges: DataFrame, levels: int, scratch: Scratch | None = None, refine_rounds: int = REFINE, share: dict[int, float] | None = None) -> DataFrame:
+    """(vid, pid) of 2**levels partitions by recursive bisection; pid is the leaf number of the bisection tree.
+
+    With ``share`` (node: part of its weight for the first half) data may follow uneven machine halves.
+    """
     scratch = scratch or Scratch(edges.sparkSession)
     edges = scratch.keep(edges.groupBy(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.sum("w").alias("w")).where("src <> dst"))
     labels = scratch.keep(vertices(edges).withColumn("node", F.lit(1).cast("long")))
     for _ in range(levels):
-        labels = bisect_level(edges, labels, scratch, refine_rounds=refine_rounds)
+        labels = bisect_level(edges, labels, scratch, refine_rounds=0 if share else refine_rounds, share=share)
+    return labels.select("vid", (F.col("node") - (1 << levels)).cast("int").alias("pid"))
+
+
+def partition_graph_once(edges: DataFrame, levels: int, scratch: Scratch | None = None, coarse: int = COARSE, refine_rounds: int = REFINE) -> DataFrame:
+    """(vid, pid) like ``partition_graph``, but the graph is coarsened one time for all levels.
+
+    The coarse graph is bisected recursively, labels go back to the vertices at once, and the last
+    level's halves are refined: rounds over the whole graph don't multiply with the levels.
+    """
+    scratch = scratch or Scratch(edges.sparkSession)
+    edges = scratch.keep(edges.groupBy(F.least("src", "dst").alias("src"), F.greatest("src", "dst").alias("dst")).agg(F.sum("w").alias("w")).where("src <> dst"))
+    weights = scratch.keep(vertices(edges).withColumn("vw", F.lit(1.0)))
+    size = n = weights.count()
+    chain, e = [], edges
+    for r in range(ROUNDS):
+        if n <= coarse << levels:
+            break
+        cids = scratch.keep(coarsen_round(e, weights, max(2.0, size / (12 << levels)), r))
+        left = cids.select("cid").distinct().count()
+        if left > 0.97 * n:
+            break
+        chain.append(cids)
+        weights = scratch.keep(weights.join(cids, "vid").groupBy(F.col("cid").alias("vid")).agg(F.sum("vw").alias("vw")))
+        e, n = scratch.keep(contract(e, cids)), left
+    labels = scratch.keep(weights.select("vid", F.lit(1).cast("long").alias("node")))
+    for _ in range(levels):
+        labels = bisect_level(e, labels, scratch, refine_rounds=0, weights=weights)
+    for cids in reversed(chain):
+        labels = cids.join(labels.withColumnRenamed("vid", "cid"), "cid").select("vid", "node")
+    labels = scratch.keep(labels)
+    if refine_rounds and levels:
+        sides = labels.select("vid", F.shiftright("node", 1).alias("node"), (F.col("node") % 2).cast("int").alias("side"))
+        a, b = (sides.select(F.col("vid").alias(v), F.col("node").alias(x)) for v, x in (("src", "na"), ("dst", "nb")))
+        live = scratch.keep(edges.join(a, "src").join(b, "dst").where("na = nb").select("src", "dst", "w"))
+        labels = refine(live, scratch.keep(sides), refine_rounds, scratch).select("vid", (F.col("node") * 2 + F.col("side")).alias("node"))
     return labels.select("vid", (F.col("node") - (1 << levels)).cast("int").alias("pid"))
 
 

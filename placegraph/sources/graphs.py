@@ -135,3 +135,33 @@ SQL = {
     "dialog": "(select conv_id * 1000 + turn as src, conv_id * 1000 + nxt as dst, count(*) as w from (select conv_id, turn, lead(turn) over (partition by conv_id order by turn) as nxt from conversations) where nxt is not null group by 1, 2)",
     "knn": "(with v as (select vec_id, list_transform(embedding, lambda x: floor(x::double * 1024)) as v from embeddings where embedding is not null), n as (select *, list_dot_product(v, v) as nn from v), s as (select a.vec_id as src, b.vec_id as dst, round(list_dot_product(a.v, b.v) / sqrt(a.nn * b.nn), 9) as c from n a join n b on a.vec_id <> b.vec_id) select src, dst, 1::bigint as w from (select *, row_number() over (partition by src order by c desc, dst) as r from s) where r <= 5)",
 }
+
+
+def generate_smallworld(spark: SparkSession, rings: int, size: int, k: int = 6, rewire_percent: int = 5, seed: int = 42) -> DataFrame:
+    """(src, dst, w): rings of ``size`` vertices, k ring neighbours each, a part of the edges rewired to anywhere.
+
+    Arithmetic on ``range`` alone: any size without input, shuffle or driver work. Pairs may repeat and point either way.
+    """
+    n = rings * size
+    hops = spark.range(n).select(F.col("id").alias("src"), F.explode(F.sequence(F.lit(1), F.lit(k // 2))).alias("step"))
+    near = F.expr(f"src - src % {size} + (src + step) % {size}")
+    moved = h32("src", "step", seed + 1) * 100 < F.lit(rewire_percent) * F.lit(1 << 32)
+    ends = hops.select("src", F.when(moved, h32("src", "step", seed) % n).otherwise(near).cast("long").alias("dst"))
+    return ends.where("src <> dst").withColumn("w", F.lit(1).cast("long"))
+
+
+def generated_sql(rings: int, size: int, k: int = 6, rewire_percent: int = 5, seed: int = 42) -> str:
+    n, one, two = rings * size, sql_h32("src", "step", str(seed)), sql_h32("src", "step", str(seed + 1))
+    far = f"case when {two} * 100 < {rewire_percent}::bigint * 4294967296 then {one} % {n} else src - src % {size} + (src + step) % {size} end"
+    return f"(select src, dst, 1::bigint as w from (select src, {far} as dst from range({n}) a(src), range(1, {k // 2 + 1}) b(step)) where src <> dst)"
+
+
+def register_views(edges: DataFrame, assign: DataFrame, placement: DataFrame | None = None, bandwidth: DataFrame | None = None) -> None:
+    """Temporary views g_edges (with pi and pj), g_vertices, g_placement and g_bandwidth, for measures in plain SQL."""
+    from placegraph.operators.measures import label_edges
+
+    label_edges(edges, assign).createOrReplaceTempView("g_edges")
+    assign.createOrReplaceTempView("g_vertices")
+    for name, df in (("g_placement", placement), ("g_bandwidth", bandwidth)):
+        if df is not None:
+            df.createOrReplaceTempView(name)

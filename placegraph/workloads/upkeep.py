@@ -13,6 +13,7 @@ from placegraph.functions.hashing import sql_h32
 from placegraph.operators import apps as A
 from placegraph.operators import measures as M
 from placegraph.operators import network as N
+from placegraph.operators import partition as P
 from placegraph.operators import storage as W
 from placegraph.plans import trees as T
 from placegraph.session import Scratch
@@ -190,3 +191,49 @@ def bucketed_degrees(spark, d):
     e = G.copurchase(spark, d)
     t = W.save_bucketed(e, f"placegraph_edges_{uuid.uuid4().hex}", Scratch(spark).path(), 16)
     return t.groupBy("src").agg(F.count("*").alias("degree"), F.sum("w").alias("w"))
+
+
+# --- generator, SQL surface, variants of the partitioner, pod sizes --------------------------------------
+query("generated_smallworld", f"select src, dst, w from {G.generated_sql(20, 50)}")(lambda spark, d: G.generate_smallworld(spark, 20, 50))
+
+
+@query("sql_measures", f"with e as materialized {SW} select {_pid('src', 16)} as pi, count(*) as edges, count(*) filter ({_pid('src', 16)} = {_pid('dst', 16)}) as inner_edges from e group by 1")
+def sql_measures(spark, d):
+    """Inner edges of each partition in plain SQL over the registered views."""
+    e = Scratch(spark).keep(G.smallworld(spark, d))
+    G.register_views(e, M.partition_hash(G.vertices(e), 16))
+    return spark.sql("select pi, count(*) as edges, count_if(pi = pj) as inner_edges from g_edges group by pi")
+
+
+@query("level_live_edges", f"with l as materialized (select {_pid('src', 16)} as a, {_pid('dst', 16)} as b from {SW}) select h::integer as level, count(*) filter ((a >> (4 - h)::integer) = (b >> (4 - h)::integer)) as live, count(*) filter ((a >> (4 - h)::integer) <> (b >> (4 - h)::integer)) as settled from l, range(5) t(h) group by 1")
+def level_live_edges(spark, d):
+    return M.live_edges(hashed(G.smallworld(spark, d), 16), 4)
+
+
+@query("coarsen_once")
+def coarsen_once(spark, d):
+    """Inner edge ratio and balance of both ways of coarsening, for eight partitions."""
+    scratch, out = Scratch(spark), []
+    e = scratch.keep(G.smallworld(spark, d))
+    for name, a in (("per_level", partitioned(spark, d)), ("once", scratch.keep(P.partition_graph_once(e, 3, scratch)))):
+        b, r = M.balance(a).first(), M.inner_edge_ratio(M.label_edges(e, a)).first()
+        out.append((name, r["edges"], r["ier"], b["imbalance"]))
+    return rows(spark, out, "coarsening string, edges long, ier double, imbalance double")
+
+
+@query("proportional_split")
+def proportional_split(spark, d):
+    """Data split like three machines, two of them in the first half: that half's share of the vertices."""
+    scratch = Scratch(spark)
+    e = scratch.keep(G.smallworld(spark, d))
+    a = P.partition_graph(e, 1, scratch, share={1: 2 / 3})
+    return a.groupBy("pid").agg(F.count("*").alias("vertices"))
+
+
+@query("pod_size_processing")
+def pod_size_processing(spark, d):
+    """Ranking on uneven pods of sixteen machines: modelled machine seconds of both baselines and in full, with the savings."""
+    bw = {f"x1={x}": X.matrix(N.topology_tree(spark, [x, 16 - x]), 16) for x in (8, 10, 12, 14)}
+    c = rows(spark, X.run_costs(spark, G.smallworld(spark, d), partitioned(spark, d, "smallworld", 4), 4, bw, ("nr",), ("o3", "o4", "full")), X.COSTS)
+    wide = c.groupBy("topology").pivot("opt", ["o3", "o4", "full"]).agg(F.first("machine_s"))
+    return wide.select("topology", "o3", "o4", "full", M.improvement(F.col("o3"), F.col("full")).alias("over_b1"), M.improvement(F.col("o4"), F.col("full")).alias("over_b2"))
