@@ -71,3 +71,41 @@ def test_two_hop_variants(spark):
     every = {r["vid"]: r["friends"] for r in A.two_hop(e, 100, as_list=True).collect()}
     assert every == {1: [2, 3], 2: [1, 3, 4], 3: [1, 2, 4], 4: [2, 3]}
     assert {r["vid"]: r["friends"] for r in A.two_hop(e, 100, exclude_direct=True).collect()} == {1: 1, 2: 1, 3: 1, 4: 1}
+
+
+def test_coarsening_once_keeps_cut_quality(spark):
+    scratch = Scratch(spark)
+    e = scratch.keep(G.smallworld(spark, SF))
+    a = P.partition_graph_once(e, 2, scratch)
+    assert a.count() == G.vertices(e).count() == a.select("vid").distinct().count()
+    assert {r["pid"] for r in a.select("pid").distinct().collect()} == {0, 1, 2, 3}
+    assert M.inner_edge_ratio(M.label_edges(e, a)).first()["ier"] > 0.85 and M.balance(a).first()["imbalance"] < 1.5
+
+
+def test_data_split_like_uneven_machine_halves(spark):
+    scratch = Scratch(spark)
+    e = scratch.keep(G.smallworld(spark, SF))
+    n = {r["pid"]: r["count"] for r in P.partition_graph(e, 1, scratch, share={1: 2 / 3}).groupBy("pid").count().collect()}
+    assert 0.6 < n[0] / (n[0] + n[1]) < 0.73
+
+
+def test_bucketed_table_needs_no_exchange(spark, tmp_path):
+    from placegraph.operators.storage import save_bucketed
+
+    t = save_bucketed(G.trade(spark, "/root/testdata/sf0.001"), "bucketed_test_edges", str(tmp_path / "b"), 4)
+    plan = t.groupBy("src").count()._jdf.queryExecution().executedPlan().toString()
+    assert "Exchange" not in plan
+    spark.sql("drop table bucketed_test_edges")
+
+
+def test_disk_io_counts_what_does_not_fit(spark):
+    sizes = spark.createDataFrame([(0, 10, 0, 160), (1, 10, 100, 960)], "pid int, vertices long, edges long, bytes long")
+    got = {r["pid"]: (r["read"], r["spilled"], r["fits"]) for r in M.disk_io(sizes, 1000).collect()}
+    assert got == {0: (160, 0, True), 1: (960, 2 * (960 + 1600 - 1000), False)}
+
+
+def test_clustering_of_a_triangle_with_a_tail(spark):
+    e = spark.createDataFrame([(1, 2, 1), (1, 3, 1), (2, 3, 1), (3, 4, 1)], "src long, dst long, w long")
+    degrees = G.both_ways(e).groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("degree"))
+    got = {r["vid"]: r["coefficient"] for r in M.clustering_coefficient(A.triangles(e, True), degrees).collect()}
+    assert got == {1: 1.0, 2: 1.0, 3: 0.333333, 4: 0.0}
