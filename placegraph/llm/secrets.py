@@ -34,7 +34,7 @@ LEAST_ASSIGN = 12
 KINDS = ("assign", "access", "hex", "novel")
 #: Words that make what follows them sensitive.
 SENSITIVE = re.compile(r"(?:passw(?:or)?d|passphrase|pwd|secret|token|api[_-]?key|access[_-]?key|private[_-]?key|credential|bearer|authorization|auth|signature|salt|session)[^\n]{0,48}?[\s:='\"(]$", re.I)
-CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=.-])[A-Za-z0-9+/_=.-]{16,256}(?![A-Za-z0-9+/_=.-])")
+CANDIDATE = re.compile(r"(?<![A-Za-z0-9+/_=.-])[A-Za-z0-9+/_=.-]{16,}(?![A-Za-z0-9+/_=.-])")
 #: Identifiers that prime the compressor (fixed values).
 IDENTIFIERS = (
     "public static final private protected class interface import return function const string number boolean default value index length result response request client server config settings "

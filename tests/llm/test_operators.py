@@ -326,6 +326,16 @@ def test_novelty_finds_random_strings_only():
     assert secrets.redacted('a token = "abcdefghijklmnop" b', n) == 'a [SECRET]" b'
 
 
+def test_novelty_of_long_strings(spark):
+    n, rng = secrets.Novelty(), random.Random(5)
+    for size in (16, 256, 257, 300, 5_000, 300_000):
+        key = "".join(rng.choice("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/") for _ in range(size))
+        text = f"GET /x\nAuthorization: Bearer {key}\nend"
+        assert (text.index(key), 3, text.index(key) + size) in secrets.all_spans(text, n)[1], size
+        assert secrets.redacted(text, n) == "GET /x\nAuthorization: Bearer [SECRET]\nend"
+    assert not secrets.all_spans("session " + "=-" * 400, n)[1]
+
+
 def test_secret_edges(odd, empty):
     got = {r["doc_id"]: r for r in secrets.secret_spans(odd).collect()}
     assert (got[12]["n_assign"], got[12]["n_access"], got[12]["n_hex"]) == (1, 1, 1) and got[3]["spans"] == "" and len(got) == len({i for i, _ in TEXTS})
