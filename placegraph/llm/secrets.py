@@ -1,8 +1,8 @@
 """Secret scans: base patterns, and strings whose novelty under a primed compressor gives them away.
 
 Base spans come from three fixed patterns. The method adds spans of kind ``novel``: a candidate is an
-unbroken token-like string that no base span touches, with a sensitive word close before it on its
-line. Its novelty is what it adds to the size of a zstandard frame: the compressor is primed with a
+unbroken token-like string that no base span covers whole, with a sensitive word close before it on
+its line. Its novelty is what it adds to the size of a zstandard frame: the compressor is primed with a
 dictionary of identifiers common in code, compresses the surrounding text with and without the
 candidate, and the difference in bytes is set against the candidate's length. Random strings add
 close to their entropy, identifiers and paths next to nothing; ratios of ``ratio`` or more are
@@ -71,16 +71,16 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
 def all_spans(text: str, novelty: Novelty, ratio: float = RATIO) -> tuple[list[tuple[int, int, int]], list[tuple[int, int, int]]]:
     """Base spans, and all spans with the novel ones."""
     base = base_spans(text)
-    more = []
+    more, i, reach = [], 0, 0  # reach: furthest end of the base spans that begin at the candidate or before it
     for m in CANDIDATE.finditer(text):
         a, b = m.span()
-        s = m[0]
-        if sum(map(str.isdigit, s)) < 2 or not any(map(str.isalpha, s)):
+        while i < len(base) and base[i][0] <= a:
+            reach = max(reach, base[i][2])
+            i += 1
+        if b <= reach:
             continue
-        if any(a < end and start < b for start, _, end in base):
-            continue
-        line = text.rfind("\n", 0, a) + 1
-        if SENSITIVE.search(text[max(line, a - 64) : a]) and novelty.ratio(text, a, b) >= ratio:
+        line = text.rfind("\n", max(0, a - 64), a) + 1
+        if SENSITIVE.search(text[max(line, a - 64, 0) : a]) and novelty.ratio(text, a, b) >= ratio:
             more.append((a, 3, b))
     return base, sorted(base + more)
 

@@ -336,6 +336,24 @@ def test_novelty_of_long_strings(spark):
     assert not secrets.all_spans("session " + "=-" * 400, n)[1]
 
 
+def test_novelty_decides_alone():
+    n, rng = secrets.Novelty(), random.Random(6)
+    letters = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz"
+    for alphabet in (letters, "0123456789ABCDEFGHIJKLMNOPQRSTUVWXYZ", letters + "0123456789", "+/_.-" + letters):
+        for size in (16, 20, 32, 300):
+            for _ in range(20):
+                key = "".join(rng.choice(alphabet) for _ in range(size))
+                text = f"auth bearer {key} end"
+                start, end = 12, 12 + size
+                want = n.ratio(text, start, end) >= secrets.RATIO
+                assert ((start, 3, end) in secrets.all_spans(text, n)[1]) == want, key
+                assert want or alphabet != letters
+    part = "Zk3v9Qx7Lm2Rt8Wp4Yb6GhTnKs/0123456789abcdef/QpXwLmVbNzRtYuJd"  # the hex run covers only its middle
+    text = f"auth bearer {part} end"
+    assert [k for _, k, _ in secrets.all_spans(text, n)[1]] == [3, 2] and secrets.redacted(text, n) == "auth bearer [SECRET] end"
+    assert [k for _, k, _ in secrets.all_spans("auth bearer 0123456789abcdef0 end", n)[1]] == [2]
+
+
 def test_secret_edges(odd, empty):
     got = {r["doc_id"]: r for r in secrets.secret_spans(odd).collect()}
     assert (got[12]["n_assign"], got[12]["n_access"], got[12]["n_hex"]) == (1, 1, 1) and got[3]["spans"] == "" and len(got) == len({i for i, _ in TEXTS})
