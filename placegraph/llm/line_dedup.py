@@ -1,13 +1,15 @@
 """Removal of repeated and nearly repeated lines: segment-partition edit join over distinct lines.
 
 A line is a ``\\n``-separated piece of a text; what is compared is the piece without white space at
-its ends. Lines of fewer than ``min_chars`` code points stay as they are and take no part. A line
-goes if an equal line, or one within ``threshold`` edits (insertions, deletions, substitutions of
-code points), occurs earlier: in a document with a smaller id, or above it in the same one.
+its ends. A line goes if an equal line, or one within ``threshold`` edits (insertions, deletions,
+substitutions of code points), occurs earlier: in a document with a smaller id, or above it in the
+same one. Lines of fewer than ``min_chars`` code points stay as they are and take no part, unless
+``scaled``: then every line that isn't blank takes part, and a pair whose longer line has n <
+``min_chars`` code points may differ by n * threshold // min_chars edits (none: equal lines only).
 
 1. Distinct lines with their first places, by hash (64 bits).
-2. *Segment-partition join.* A line of length l is cut into threshold + 1 even segments; a line
-   within the threshold must contain one of them, at a place that the multi-match-aware windows give
+2. *Segment-partition join.* A line is cut into t + 1 even segments, t being the edits allowed; a line
+   within t edits must contain one of them, at a place that the multi-match-aware windows give
    for each pair of lengths. Segments and the windows' substrings are dealt by hash in packed rows,
    and lists with a segment are chained; components of the chains hold every pair that can match.
 3. In each component (cells of bounded size) lines are probed in order of first place against an index
@@ -65,6 +67,29 @@ def probes(length: int, other: int, threshold: int) -> list[tuple[int, int, int]
     return out
 
 
+def allowed(length: int, threshold: int, full: int = 1) -> int:
+    """Edits allowed to a pair whose longer line has ``length`` code points: all from ``full`` on, in proportion below."""
+    return min(threshold, length * threshold // full)
+
+
+def own_cuts(length: int, threshold: int, full: int) -> set[int]:
+    """The edits t for which a line is cut into t + 1 segments, by the lengths of the longer lines it can be paired with."""
+    every = ((j, allowed(length + j, threshold, full)) for j in range(threshold + 1))
+    return {t for j, t in every if j <= t < length and (t or not threshold)}
+
+
+def lookups(length: int, threshold: int, full: int) -> list[tuple[int, int, int, int, int, bool]]:
+    """(start, size, indexed length, segment, edits, whether it is the line's own segment) of a line's postings."""
+    out: dict[tuple[int, int, int, int, int], bool] = {}
+    t = allowed(length, threshold, full)
+    for other in range(length, length - t - 1, -1):
+        if other > t and (t or not threshold):
+            out |= dict.fromkeys(((p, z, other, i, t) for i, p, z in probes(length, other, t)), False)
+    for t in own_cuts(length, threshold, full):
+        out |= dict.fromkeys(((p, z, length, i, t) for i, (p, z) in enumerate(segments(length, t + 1))), True)
+    return [(*k, own) for k, own in out.items()]
+
+
 def edit_distance_within(a: str, b: str, threshold: int) -> bool:
     """Whether a and b are within ``threshold`` edits: one bit-vector of 2 * threshold + 1 diagonals for each number of edits."""
     if abs(len(a) - len(b)) > threshold:
@@ -133,7 +158,7 @@ def _places(min_chars: int) -> Callable:
     return of
 
 
-def _postings(min_chars: int, threshold: int, n_buckets: int) -> Callable:
+def _postings(min_chars: int, threshold: int, n_buckets: int, full: int) -> Callable:
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         out, seen = Packer(n_buckets), set()
         plans: dict[int, np.ndarray] = {}
@@ -147,11 +172,12 @@ def _postings(min_chars: int, threshold: int, n_buckets: int) -> Callable:
                     seen.add(node)
                     n = len(line)
                     plan = plans.get(n)
-                    if plan is None:  # columns: start, size, indexed length, segment, whether it is the line's own segment
-                        own = {(i, p) for i, (p, _) in enumerate(segments(n, threshold + 1))}
-                        plan = np.array([(p, z, n - k, i, k == 0 and (i, p) in own) for k in range(threshold + 1) if n - k > threshold for i, p, z in probes(n, n - k, threshold)], np.int64)
+                    if plan is None:
+                        plan = np.array(lookups(n, threshold, full), np.int64).reshape(-1, 6)
                         if len(plans) < 20_000:
                             plans[n] = plan
+                    if not len(plan):
+                        continue
                     shifted = plan.copy()
                     shifted[:, 0] += at
                     spans.append(shifted)
@@ -166,8 +192,8 @@ def _postings(min_chars: int, threshold: int, n_buckets: int) -> Callable:
                     order = np.argsort(s[:, 0], kind="stable")
                     s, node = s[order], node[order]
                     h = span_hashes(folded, s[:, 0], s[:, 0] + s[:, 1])
-                    h = mixed(h ^ (s[:, 2] * 64 + s[:, 3]).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-                    yield from out.add(h, node, s[:, 4])
+                    h = mixed(h ^ ((s[:, 2] * 64 + s[:, 3]) * 64 + s[:, 4]).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
+                    yield from out.add(h, node, s[:, 5])
             if len(seen) > 1_000_000:
                 seen.clear()
         yield from out.flush()
@@ -175,25 +201,26 @@ def _postings(min_chars: int, threshold: int, n_buckets: int) -> Callable:
     return of
 
 
-def later_copies(lines: list[str], nodes: list[int], threshold: int) -> list[int]:
-    """Nodes of lines (in order of first place) that are within the threshold of an earlier one."""
-    index: dict[tuple[int, int, str], list[int]] = {}
+def later_copies(lines: list[str], nodes: list[int], threshold: int, full: int = 1) -> list[int]:
+    """Nodes of lines (in order of first place) that are within the allowed edits of an earlier one."""
+    index: dict[tuple[int, int, int, str], list[int]] = {}
     out = []
     plans: dict[tuple[int, int], list[tuple[int, int, int]]] = {}
     have: set[int] = set()
     for k, line in enumerate(lines):
         n, tried, hit = len(line), set(), False
         for other in range(n - threshold, n + threshold + 1):
-            if other not in have:
+            t = allowed(max(n, other), threshold, full)
+            if other not in have or abs(n - other) > t or (threshold and not t):
                 continue
             plan = plans.get((n, other))
             if plan is None:
-                plan = plans[n, other] = probes(n, other, threshold)
+                plan = plans[n, other] = probes(n, other, t)
             for i, p, z in plan:
-                for r in index.get((other, i, line[p : p + z]), ()):
+                for r in index.get((other, t, i, line[p : p + z]), ()):
                     if r not in tried:
                         tried.add(r)
-                        if edit_distance_within(lines[r], line, threshold):
+                        if edit_distance_within(lines[r], line, t):
                             hit = True
                             break
                 if hit:
@@ -203,12 +230,13 @@ def later_copies(lines: list[str], nodes: list[int], threshold: int) -> list[int
         if hit:
             out.append(nodes[k])
         have.add(n)
-        for i, (p, z) in enumerate(segments(n, threshold + 1)):
-            index.setdefault((n, i, line[p : p + z]), []).append(k)
+        for t in own_cuts(n, threshold, full):
+            for i, (p, z) in enumerate(segments(n, t + 1)):
+                index.setdefault((n, t, i, line[p : p + z]), []).append(k)
     return out
 
 
-def _verify(threshold: int) -> Callable:
+def _verify(threshold: int, full: int) -> Callable:
     schema = pa.schema([("node", pa.int64())])
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -216,39 +244,40 @@ def _verify(threshold: int) -> Callable:
             cell = table.column("cell").to_numpy()
             nodes, texts = table.column("node").to_pylist(), table.column("text").to_pylist()
             bounds = [0, *(np.flatnonzero(cell[1:] != cell[:-1]) + 1).tolist(), len(cell)]
-            found = [x for lo, hi in zip(bounds, bounds[1:], strict=False) for x in later_copies(texts[lo:hi], nodes[lo:hi], threshold)]
+            found = [x for lo, hi in zip(bounds, bounds[1:], strict=False) for x in later_copies(texts[lo:hi], nodes[lo:hi], threshold, full)]
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], schema=schema)
 
     return of
 
 
-def dropped_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, scratch: Scratch | None = None) -> DataFrame:
+def dropped_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, scratch: Scratch | None = None, scaled: bool = False) -> DataFrame:
     """(doc_id, drops): numbers (from 0) of the lines of each document that go; documents that keep all are absent."""
     if min_chars <= threshold:
         raise ValueError("min_chars must exceed the threshold")
+    least, full = (1, min_chars) if scaled else (min_chars, 1)
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    places = scratch.keep(docs.mapInArrow(_places(min_chars), "node long, doc_id long, line int, size int"))
+    places = scratch.keep(docs.mapInArrow(_places(least), "node long, doc_id long, line int, size int"))
     nodes = scratch.keep(places.groupBy("node").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count("*").alias("times")))
     n_buckets = buckets_for(nodes.count() * 4 * (threshold + 1), 2 * spark.sparkContext.defaultParallelism)
-    packed = docs.mapInArrow(_postings(min_chars, threshold, n_buckets), PACKED)
+    packed = docs.mapInArrow(_postings(least, threshold, n_buckets, full), PACKED)
     groups = connected_components(candidate_edges(packed, 0, index_bit=True), scratch=scratch)
     groups = groups.select(F.col("vid").alias("node"), F.col("component").alias("grp"))
     held = scratch.keep(groups.join(nodes, "node").select("node", "grp", F.col("first.doc_id").alias("doc_id"), F.col("first.line").alias("line")))
     dealt, _ = small(cells(held, CELL_BLOCK).select("cell", "node", "doc_id", "line"), MOST_BROADCAST)
     texts = docs.join(dealt, "doc_id").select("cell", "node", "doc_id", "line", F.btrim(F.expr("split(text, '\n', -1)[line]"), F.lit(BLANK)).alias("text"))
     texts = texts.repartition("cell").dropDuplicates(["cell", "node"]).sortWithinPartitions("cell", "doc_id", "line")
-    near = texts.select("cell", "node", "text").mapInArrow(_verify(threshold), "node long").distinct().withColumn("near", F.lit(True))
+    near = texts.select("cell", "node", "text").mapInArrow(_verify(threshold, full), "node long").distinct().withColumn("near", F.lit(True))
     marked = nodes.join(near, "node", "left").where("times > 1 or near")
     drops = places.join(marked, "node").where(F.coalesce("near", F.lit(False)) | (F.struct("doc_id", "line") != F.col("first")))
     return drops.groupBy("doc_id").agg(F.collect_set("line").alias("drops"))
 
 
-def without_repeated_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, drop_emptied: bool = True, scratch: Scratch | None = None) -> DataFrame:
+def without_repeated_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, drop_emptied: bool = True, scratch: Scratch | None = None, scaled: bool = False) -> DataFrame:
     """``docs`` with the dropped lines cut out of ``text``; ``n_chars``, if there, follows the new text."""
     scratch = scratch or Scratch(docs.sparkSession)
-    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, scratch).withColumnRenamed("doc_id", "_of"))
+    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, scratch, scaled).withColumnRenamed("doc_id", "_of"))
     drops, _ = small(drops, MOST_BROADCAST // 4)
     out = docs.join(drops, F.col("doc_id") == F.col("_of"), "left")
     kept = F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("drops", i))

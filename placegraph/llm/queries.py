@@ -44,7 +44,7 @@ def op5_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op6_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    out = line_dedup.without_repeated_lines(docs, threshold=2, min_chars=20, drop_emptied=False)
+    out = line_dedup.without_repeated_lines(docs, threshold=2, min_chars=20, drop_emptied=False, scaled=True)
     return out.select("doc_id", F.length("text").cast("long").alias("n_chars"), F.md5("text").alias("text_md5"))
 
 

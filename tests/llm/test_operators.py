@@ -256,6 +256,41 @@ def test_line_dedup_brute_force(spark, monkeypatch):
     assert got == want
 
 
+def test_line_dedup_short_lines(spark, monkeypatch):
+    """Every line that isn't blank takes part; pairs of short lines may differ in proportion to the longer one."""
+    monkeypatch.setattr(line_dedup, "CELL_BLOCK", 8)
+    rng = random.Random(8)
+    lines = ["".join(rng.choice("abcdefgh") for _ in range(rng.randint(1, 24))) for _ in range(50)] + ["x" * 19, "x" * 20, "x" * 18, "x" * 9, "x" * 10, "y" * 8, "y" * 9]
+    rows = []
+    for d in range(80):
+        out = []
+        for _ in range(rng.randint(0, 6)):
+            x = list(rng.choice(lines))
+            for _ in range(rng.choice([0, 0, 1, 2, 3])):
+                at = rng.randrange(len(x) + 1)
+                x[at : at + rng.choice([0, 1])] = rng.choice(["", "X", "Y"])
+            out.append("".join(x))
+        rows.append((d, "\n".join([*out, " Menu", ""])))
+    want, seen = {}, []
+    for d, t in rows:
+        kept = []
+        for raw in t.split("\n"):
+            x = raw.strip(line_dedup.BLANK)
+            if not x or not any(distance(x, y) <= min(2, max(len(x), len(y)) // 10) for y in seen):
+                kept.append(raw)
+            if x:
+                seen.append(x)
+        want[d] = "\n".join(kept)
+    df = spark.createDataFrame(rows, "doc_id long, text string").repartition(4)
+    got = {r["doc_id"]: r["text"] for r in line_dedup.without_repeated_lines(df, drop_emptied=False, scaled=True).collect()}
+    assert got == want and sum("Menu" in t for t in got.values()) == 1
+
+
+def test_op6_takes_short_lines(spark, tmp_path):
+    spark.createDataFrame([(1, "All rights reserved\nHome\na"), (2, "Home\nAll rights reserved.\nb")], "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    assert {r["doc_id"]: r["n_chars"] for r in QUERIES["op6_line_dedup"](spark, str(tmp_path)).collect()} == {1: 26, 2: 1}
+
+
 def test_line_dedup_edges(odd, empty):
     out = line_dedup.without_repeated_lines(odd)
     rows = out.collect()
