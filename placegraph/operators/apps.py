@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+from itertools import count
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -39,12 +41,14 @@ def recommend(edges: DataFrame, p_percent: int = 50, iterations: int | None = No
     """(vid, round) of users of a product: seeds at round 0; friends of new users adopt by a coin. Only the frontier sends.
 
     ``per_round``: a refused friend is asked again with a new coin while friends keep recommending.
+    Without ``iterations`` it ends when nobody new adopts; with ``per_round`` after ``most_rounds``.
     """
     scratch = Scratch(edges.sparkSession)
     e = scratch.keep(both_ways(edges).select("src", "dst").distinct())
     users = scratch.keep((seeds if seeds is not None else e.select(F.col("src").alias("vid")).distinct().where(h32("vid", seed) % 100 == 0).select("vid")).withColumn("round", F.lit(0)))
     front, step = users, 0
-    while (iterations is None or step < iterations) and step < most_rounds:
+    last = most_rounds if iterations is None and per_round else iterations
+    while last is None or step < last:
         step += 1
         asking = users if per_round else front
         heard = asking.select(F.col("vid").alias("src")).join(e, "src").select(F.col("dst").alias("vid")).distinct()
@@ -103,13 +107,13 @@ def two_hop(edges: DataFrame, fraction_percent: int = 10, exclude_direct: bool =
     return every.groupBy("vid").agg((F.sort_array(F.collect_list("x")) if as_list else F.count("*")).alias("friends"))
 
 
-def bfs_levels(edges: DataFrame, source: int, most: int = 50) -> DataFrame:
-    """(vid, hops) from a source over undirected edges; the frontier alone is expanded."""
+def bfs_levels(edges: DataFrame, source: int, most: int | None = None) -> DataFrame:
+    """(vid, hops) from a source over undirected edges, to all it reaches or ``most`` hops far; the frontier alone is expanded."""
     scratch = Scratch(edges.sparkSession)
     e = scratch.keep(both_ways(edges).select("src", "dst").distinct())
     seen = scratch.keep(edges.sparkSession.range(source, source + 1).select(F.col("id").alias("vid"), F.lit(0).alias("hops")))
     front = seen
-    for step in range(1, most + 1):
+    for step in count(1) if most is None else range(1, most + 1):
         new = front.select(F.col("vid").alias("src")).join(e, "src").select(F.col("dst").alias("vid")).distinct()
         new = scratch.keep(new.join(seen.select("vid"), "vid", "left_anti").withColumn("hops", F.lit(step)))
         if new.isEmpty():

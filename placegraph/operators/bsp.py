@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 from dataclasses import dataclass
+from itertools import count
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -30,12 +31,15 @@ class VertexProgram:
     always_send: bool = True
 
 
-def run_bsp(edges: DataFrame, vertices: DataFrame, program: VertexProgram, most_steps: int = 10, halt_when_stable: bool = True, checkpoint_every: int = 1) -> tuple[DataFrame, list[dict]]:
-    """(vid, state) at the end, and for each superstep the messages sent and states changed (two counts on the driver)."""
+def run_bsp(edges: DataFrame, vertices: DataFrame, program: VertexProgram, most_steps: int | None = 10, halt_when_stable: bool = True, checkpoint_every: int = 1) -> tuple[DataFrame, list[dict]]:
+    """(vid, state) at the end, and for each superstep the messages sent and states changed (two counts on the driver).
+
+    Without ``most_steps`` (None) it runs until no state changes.
+    """
     scratch = Scratch(edges.sparkSession)
     state = scratch.keep(vertices.select("vid").withColumn("state", program.init).withColumn("changed", F.lit(True)))
     log = []
-    for step in range(most_steps):
+    for step in count() if most_steps is None else range(most_steps):
         source = state if program.always_send else state.where("changed")
         sent = edges.join(source.select(F.col("vid").alias("src"), "state"), "src").select("dst", program.send.alias("value")).where("value is not null")
         merge = COMBINERS[program.combine]("value") if program.combine else F.sort_array(F.collect_list("value"))

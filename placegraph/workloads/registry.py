@@ -350,7 +350,7 @@ def nr_aware_hier(spark, d):
 def bsp_components(spark, d):
     e = Scratch(spark).keep(G.both_ways(G.nearcopy(spark, d)))
     p = VertexProgram(F.col("vid"), F.col("state"), F.least("old", F.coalesce("msg", "old")), "min", always_send=False)
-    return run_bsp(e, G.vertices(e), p, 60)[0]
+    return run_bsp(e, G.vertices(e), p, None)[0]
 
 
 def _rs_sql(p: int, steps: int) -> str:

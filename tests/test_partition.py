@@ -60,6 +60,15 @@ def test_superstep_log_and_halt(spark):
     assert {r["state"] for r in state.collect()} == {0} and log[-1]["changed"] == 0
 
 
+def test_runs_to_the_fixed_point(spark):
+    e = spark.createDataFrame([(i, i + 1, 1) for i in range(5)], "src long, dst long, w long").coalesce(1)
+    one = spark.createDataFrame([(0,)], "vid long").coalesce(1)
+    assert A.recommend(e, 100, seeds=one, most_rounds=2).count() == 6
+    assert A.bfs_levels(e, 0, None).agg(F.max("hops")).first()[0] == 5
+    p = VertexProgram(F.col("vid"), F.col("state"), F.least("old", F.coalesce("msg", "old")), "min", always_send=False)
+    assert {r["state"] for r in run_bsp(e, G.vertices(e), p, None)[0].collect()} == {0}
+
+
 def test_checkpointed_ranking_restarts_equal(spark):
     e = G.both_ways(G.dialog(spark, "/root/testdata/sf0.001"))
     a = {r["vid"]: r["rank"] for r in A.network_ranking(e, 4, checkpoint_every=2).collect()}
