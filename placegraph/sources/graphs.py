@@ -58,6 +58,17 @@ def nearcopy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return pairs.groupBy("src", "dst").agg(F.count("*").alias("w"))
 
 
+def nearcopy_links(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Every shared line that isn't blank, with any number of owners: each owner is linked to the least one (m - 1 edges a line).
+
+    Has the components of the graph of all pairs; w counts the lines that gave the link, not those shared.
+    """
+    d = load(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
+    lines = d.select("doc_id", F.trim("line").alias("line")).where("doc_id is not null and line <> ''").select("doc_id", F.xxhash64("line").alias("h"))
+    least = lines.groupBy("h").agg(F.min("doc_id").alias("src"), F.max("doc_id").alias("last")).where("src < last").select("h", "src")
+    return lines.distinct().join(least, "h").where("doc_id <> src").groupBy("src", F.col("doc_id").alias("dst")).agg(F.count("*").alias("w"))
+
+
 def smallworld(spark: SparkSession, sf_dir: str, k: int = 6, rewire_percent: int = 5, seed: int = 42) -> DataFrame:
     """Parts on rings by brand, k ring neighbours each, a part of the edges rewired to anywhere by a hash."""
     p = load(spark, sf_dir, "part").select("p_partkey", "p_brand")

@@ -392,6 +392,7 @@ query("mr_vdd", ORACLES["vdd_out"])(lambda spark, d: R.mr_vdd(G.trade(spark, d))
 query("mr_rlg", ORACLES["rlg_lists"])(lambda spark, d: _list(R.mr_rlg(G.weblink(spark, d)), "sources"))
 query("mr_tfl", ORACLES["tfl_count"])(lambda spark, d: R.mr_tfl(G.copurchase(spark, d)))
 query("components", f"with recursive e as (select src, dst from {G.SQL['nearcopy']}), b as (select src, dst from e union select dst, src from e), r(vid, x) as (select vid, vid from {V} union select r.vid, b.dst from r join b on b.src = r.x) select vid, min(x) as component from r group by vid")(lambda spark, d: connected_components(G.nearcopy(spark, d)))
+query("components_all_lines")(lambda spark, d: connected_components(G.nearcopy_links(spark, d)))
 query("bfs_levels", f"with recursive e as (select src, dst from {CP}), b as materialized (select src, dst from e union select dst, src from e), r(vid, hops) as (select 1::bigint, 0 union select b.dst, hops + 1 from r join b on b.src = r.vid where hops < 6) select vid, min(hops) as hops from r group by vid")(lambda spark, d: A.bfs_levels(G.copurchase(spark, d), 1))
 query("label_propagation")(lambda spark, d: A.label_propagation(G.smallworld(spark, d)))
 

@@ -53,6 +53,13 @@ def test_components_edge_cases(spark):
     assert connected_components(spark.createDataFrame([], "src long, dst long")).count() == 0
 
 
+def test_lines_of_many_owners_link(spark, tmp_path):
+    rows = [(i, f"the same line in every one of them\nonly {i}") for i in range(30)] + [(30, "alone"), (31, "short"), (32, " short "), (33, None)]
+    spark.createDataFrame(rows, "doc_id long, text string").coalesce(1).write.parquet(str(tmp_path / "documents.parquet"))
+    got = {(r["src"], r["dst"]) for r in G.nearcopy_links(spark, str(tmp_path)).collect()}
+    assert got == {(0, i) for i in range(1, 30)} | {(31, 32)}
+
+
 def test_superstep_log_and_halt(spark):
     e = spark.createDataFrame([(i, i + 1, 1) for i in range(6)], "src long, dst long, w long")
     p = VertexProgram(F.col("vid"), F.col("state"), F.least("old", F.coalesce("msg", "old")), "min", always_send=False)
