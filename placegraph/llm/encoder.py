@@ -1,126 +1,143 @@
 """Exact fast encoding with a tokenizer file of the tokenizers library.
 
 The library splits a text into pieces and encodes each piece on its own, so equal pieces have equal
-ids. Texts of the Latin range are split into lines and then with an equivalent pattern here; distinct
-lines and pieces are remembered (a bounded memory), so the library encodes each once, and ids are
-joined as bytes. Any
-other text, or one that might hold a special token, goes to the library whole. Results are the
-library's, which the tests check.
+ids. Texts of the Latin range are split here, all texts of a call at once, by character classes in numpy;
+pieces meet the ids of known ones in a hash table (64-bit keys; a bounded memory of flat arrays), and the
+library encodes only those that aren't there. Any other text, or one that might hold a special token,
+goes to the library whole. Results are the library's, which the tests check.
 """
 
 from __future__ import annotations
 
-import gc
-import re
-from itertools import chain
+import os
 
 import numpy as np
 
-# The splitting rules of the two vocabularies, in the syntax of ``re``.
-_SUFFIXES = "'s|'t|'re|'ve|'m|'ll|'d"
-SPLITS = {
-    "byte": re.compile(_SUFFIXES + r"| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+"),
-    "word": re.compile(_SUFFIXES + r"|[^\W\d_]+|\d|(?:[^\s\w]|_)+"),
-}
-#: Characters on which the two regular expression engines, or case rules, may differ.
-CONTROLS = "\x00\x1c\x1d\x1e\x1f"
-UNSURE = re.compile("[\x00\x1c-\x1f\x85\xb2\xb3\xb9\xbc-\xbeİ]|[^\x00-ɏ]")
-
-
-def _unsure(text: str) -> bool:
-    if text.isascii():  # plain searches for the few controls are far quicker than a pattern
-        return any(c in text for c in CONTROLS)
-    return UNSURE.search(text) is not None
-
-
-def _lines(text: str) -> list[str]:
-    """The lines of a text if none has white space at an end, else the text as one."""
-    out = text.split("\n")
-    return out if len(out) == 1 or all(x and not x[0].isspace() and not x[-1].isspace() for x in out) else [text]
+from placegraph.llm.textkit import SpanTable, short_keys
+
+LETTER, DIGIT, OTHER, SPACE, END = range(5)
+_CLASS = np.full(256, OTHER, np.uint8)
+_CLASS[[*range(65, 91), *range(97, 123), *range(128, 256)]] = LETTER  # two-byte letters only: see UNSURE
+_CLASS[48:58] = DIGIT
+_CLASS[[9, 10, 11, 12, 13, 32]] = SPACE
+_CLASS[0] = END
+#: Second letters of the fixed contractions (after an apostrophe), and both letters of the longer ones.
+_SHORT, _LONG = b"stmd", (b"re", b"ve", b"ll")
+#: Bytes of texts that go to the library: some controls, U+0080 to U+00BF, U+0240 and above. Other characters up to U+023F are letters but for three.
+_UNSURE = np.zeros(256, bool)
+_UNSURE[[0, 28, 29, 30, 31, 0xC2, *range(0xC9, 256)]] = True
+_NO_LETTERS = ("×".encode(), "÷".encode(), "İ".encode(), b"<|")
+
+
+def _sure(raw: bytes) -> bool:
+    """Whether the rules here and the library's agree on all characters of a text (UTF-8), or of several."""
+    return not any(x in raw for x in _NO_LETTERS) and not _UNSURE[np.frombuffer(raw, np.uint8)].any()
+
+
+def piece_starts(a: np.ndarray, words: bool) -> np.ndarray:
+    """Which bytes begin a piece. Texts end with a zero byte each, a piece of its own.
+
+    Pieces are runs of letters, of digits or of other characters, and contractions after an apostrophe that
+    begins a piece. ``words``: every digit is a piece, and white space is dropped by the caller. Else a run
+    takes a single blank before it along, and other white space before a run leaves its last character
+    as a piece of its own.
+    """
+    kind = _CLASS[a]
+    start = np.empty(len(a), bool)
+    start[0] = True
+    np.not_equal(kind[1:], kind[:-1], out=start[1:])
+    start |= kind == END
+    if words:
+        start |= kind == DIGIT
+    else:
+        after = np.flatnonzero(start[1:] & (kind[:-1] == SPACE) & (kind[1:] != END)) + 1
+        start[after - 1] = True
+        start[after[a[after - 1] == 32]] = False
+    at = np.flatnonzero((a == 39) & start)
+    at = at[kind[at + 1] == LETTER]  # a zero byte ends the array, so there is a next one, and one after a letter
+    one, two = a[at + 1], a[at + 2]
+    short, long = np.isin(one, np.frombuffer(_SHORT, np.uint8)), np.zeros(len(at), bool)
+    for x, y in _LONG:
+        long |= (one == x) & (two == y)
+    start[at[short | long] + 1] = False
+    start[at[short] + 2] = True
+    start[at[long] + 3] = True
+    return start
 
 
 class Encoder:
-    """Ids of texts as little-endian bytes (two bytes an id if the vocabulary allows, else four)."""
-
-    def __init__(self, path: str, split: str | None = None, most: int = 400_000, longest: int = 48):
-        import os
+    """Ids of texts as little-endian integers (two bytes an id if the vocabulary allows, else four)."""
 
+    def __init__(self, path: str, split: str | None = None, most: int = 1 << 20, longest: int = 64):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.library = Tokenizer.from_file(path)
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
-        self.split, self.lower = SPLITS.get(split), split == "word"
-        self.known: dict[str, bytes] = {}
-        self.lines: dict[str, bytes] = {}
-        self.line_bytes, self.most_line_bytes = 0, 24 << 20
-        self.line_break = self._library(["\n"])[0]
-        self.mark, self.apart = (" 0 ", str.isdigit) if self.lower else ("\n", str.isspace)
-        self.mark_id = int.from_bytes(self._library([self.mark])[0], "little")
-        self.before: dict[str, bytes] = {}
+        self.split, self.words = split, split == "word"
+        self.mark, self.apart = (b" 0 ", DIGIT) if self.words else (b"\n", SPACE)
+        self.mark_id = int(self._library([self.mark.decode()])[0][0])
         self.most, self.longest = most, longest
+        self.known = SpanTable(most, self.dtype)
 
-    def _library(self, texts: list[str]) -> list[bytes]:
-        found = self.library.encode_batch_fast(texts, add_special_tokens=False)
-        return [np.array(x.ids, self.dtype).tobytes() for x in found]
+    def _library(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(x.ids, self.dtype) for x in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
-    def _pieces(self, pieces: list[str]) -> list[bytes]:
-        """Ids of pieces. Many stand in one text between marks, as a mark's id comes from the mark alone."""
-        out: list[bytes] = []
+    def _pieces(self, pieces: list[bytes], apart: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of pieces, and how many each has. Many stand in one text between marks, as a mark's id comes from the mark alone."""
+        ids, sizes = [np.zeros(0, self.dtype)], [np.zeros(0, np.int64)]
         for i in range(0, len(pieces), 500):
             part = pieces[i : i + 500]
-            if any(map(self.apart, part)):
-                out += self._library(part)
+            if apart[i : i + 500].any():
+                each = self._library([p.decode() for p in part])
+                ids += each
+                sizes.append(np.fromiter(map(len, each), np.int64, len(each)))
                 continue
-            ids = self._library([self.mark.join(part)])[0]
-            ends = (np.flatnonzero(np.frombuffer(ids, self.dtype) == self.mark_id) * self.dtype.itemsize).tolist()
-            starts = [0, *(x + self.dtype.itemsize for x in ends)]
-            out += [ids[x:y] for x, y in zip(starts, [*ends, len(ids)], strict=True)]
-        return out
-
-    def _split_ids(self, texts: list[str]) -> list[bytes]:
-        """Ids of texts that are cut into pieces here; the library encodes the pieces that aren't known yet."""
-        if len(self.known) > self.most:  # the last generation stays at hand, so frequent pieces survive
-            self.before, self.known = self.known, {}
-        known, before = self.known, self.before
-        pieces = list(map(self.split.findall, texts))
-        new = set(chain.from_iterable(pieces)).difference(known)
-        old = new & before.keys()
-        known.update((w, before[w]) for w in old)
-        new = list(new - old)
-        known.update(zip(new, self._pieces(new), strict=True))
-        get = known.__getitem__
-        out = [b"".join(map(get, p)) for p in pieces]
-        for w in new:
-            if len(w) > self.longest:
-                del known[w]
-        return out
+            own = self._library([self.mark.join(part).decode()])[0]
+            marks = own == self.mark_id
+            sizes.append(np.diff(np.concatenate(([-1], np.flatnonzero(marks), [len(own)]))) - 1)
+            ids.append(own[~marks])
+        return np.concatenate(ids), np.concatenate(sizes)
+
+    def _fast(self, raw: list[bytes], end: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of texts that are cut here, ``end`` after each, and where each text's begin (with the total)."""
+        joined = b"\0".join(raw) + b"\0"
+        if self.words:
+            joined = joined.decode().lower().encode()
+        a = np.frombuffer(joined, np.uint8)
+        start = np.flatnonzero(piece_starts(a, self.words))
+        stop = np.append(start[1:], len(a))
+        if self.words:
+            real = _CLASS[a[start]] != SPACE
+            start, stop = start[real], stop[real]
+        ends = a[start] == 0
+
+        def find(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            x, y = start[rows], stop[rows]
+            return self._pieces([joined[i:j] for i, j in zip(x.tolist(), y.tolist(), strict=True)], _CLASS[a[y - 1]] == self.apart)
+
+        ids, sizes = self.known.resolve(short_keys(joined, start, stop), stop - start <= self.longest, ends, end, find)
+        bounds = np.concatenate(([0], np.cumsum(sizes)))
+        return ids, bounds[np.concatenate(([0], np.flatnonzero(ends) + 1))]
+
+    def flat(self, texts: list[bytes], end_id: int | None = None) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts (UTF-8) one after another, ``end_id`` (if given) after each, and where each text's begin (with the total)."""
+        end = np.array([] if end_id is None else [end_id], self.dtype)
+        if not texts:
+            return end[:0], np.zeros(1, np.int64)
+        if self.split and _sure(b" ".join(texts)):
+            return self._fast(texts, end)
+        sure = [self.split is not None and _sure(t) for t in texts]
+        ids, at = self._fast([t for t, s in zip(texts, sure, strict=True) if s], end) if any(sure) else (end[:0], np.zeros(1, np.int64))
+        slow = iter(self._library([t.decode() for t, s in zip(texts, sure, strict=True) if not s]))
+        fast = (ids[x:y] for x, y in zip(at.tolist(), at[1:].tolist(), strict=False))
+        parts = [next(fast) if s else np.concatenate((next(slow), end)) for s in sure]
+        return np.concatenate(parts), np.concatenate(([0], np.cumsum(list(map(len, parts)))))
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        gc.disable()  # millions of short-lived strings, no cycles
-        try:
-            return self._encode(texts)
-        finally:
-            gc.enable()
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        out: list[bytes | None] = [None] * len(texts)
-        slow = [i for i, t in enumerate(texts) if self.split is None or "<|" in t or _unsure(t)]
-        for i, ids in zip(slow, self._library([texts[i] for i in slow]), strict=True):
-            out[i] = ids
-        # a line break between other characters than white space is a piece of its own: lines are encoded apart, repeated ones once
-        fast = [i for i in range(len(texts)) if out[i] is None]
-        cut = [_lines(texts[i].lower() if self.lower else texts[i]) for i in fast]
-        if self.line_bytes > self.most_line_bytes:
-            self.lines, self.line_bytes = {}, 0
-        new = list(set(chain.from_iterable(cut)).difference(self.lines))
-        ids = self._split_ids(new)
-        self.line_bytes += sum(map(len, new)) + sum(map(len, ids)) + 200 * len(new)
-        self.lines.update(zip(new, ids, strict=True))
-        get = self.lines.__getitem__
-        for i, lines in zip(fast, cut, strict=True):
-            out[i] = self.line_break.join(map(get, lines))
-        return out
+        """The ids of each text as bytes."""
+        ids, at = self.flat([t.encode() for t in texts])
+        return [ids[x:y].tobytes() for x, y in zip(at.tolist(), at[1:].tolist(), strict=False)]
 
 
 _made: dict[tuple, Encoder] = {}

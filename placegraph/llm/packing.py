@@ -19,14 +19,13 @@ from __future__ import annotations
 import zlib
 from collections.abc import Iterator
 
-import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.llm.encoder import encoder
-from placegraph.llm.textkit import text_slices
+from placegraph.llm.textkit import as_bytes, text_slices, tidy
 from placegraph.session import Scratch
 
 WINDOW, OPEN_WINDOWS, MERGE = 2048, 32, 256
@@ -113,17 +112,15 @@ def _batch(rows: list[tuple], kind: str, with_ids: bool, task: int) -> pa.Record
 def packed(docs: DataFrame, tokenizer: str, split: str | None = "word", end_id: int = 1, window: int = WINDOW, open_windows: int = OPEN_WINDOWS, with_ids: bool = False, scratch: Scratch | None = None) -> DataFrame:
     """One row for each piece of each sequence: doc_id, start, length, ids_crc32, doc_tokens, sequence_id, offset (and ids)."""
     scratch = scratch or Scratch(docs.sparkSession)
-    end = np.array([end_id], "<u4").tobytes()
-
     def pack(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         task = TaskContext.get().partitionId()
         enc, w, n = encoder(tokenizer, split), Windows(window, open_windows), 0
         for batch in batches:
             for part in text_slices(batch):
-                coded = enc.encode([t or "" for t in part.column("text").to_pylist()])
-                for doc, ids in zip(part.column("doc_id").to_pylist(), coded, strict=True):
-                    ids = np.frombuffer(ids, enc.dtype).astype("<u4").tobytes() + end
-                    w.add((doc, 0, ids, len(ids) // 4))
+                ids, at = enc.flat(as_bytes(part.column("text")), end_id)
+                ids, at = ids.astype("<u4").tobytes(), at.tolist()
+                for doc, x, y in zip(part.column("doc_id").to_pylist(), at, at[1:], strict=False):
+                    w.add((doc, 0, ids[4 * x : 4 * y], y - x))
                 yield _batch(_rows(w.done, (task << 32) + n), "full", with_ids, task)
                 n += len(w.done)
                 w.done = []
@@ -141,7 +138,7 @@ def packed(docs: DataFrame, tokenizer: str, split: str | None = "word", end_id:
 
     schema = f"{PIECE}, ids binary, kind string, task long"
     narrow = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    made = scratch.keep(narrow.mapInArrow(pack, schema))
+    made = scratch.keep(narrow.mapInArrow(tidy(pack), schema))
     left = made.where("kind = 'left'").withColumn("grp", F.expr(f"task div {MERGE}"))
     merged = left.groupBy("grp").applyInArrow(merge, schema)
     out = made.where("kind = 'full'").unionByName(merged)

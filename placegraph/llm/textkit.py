@@ -2,7 +2,9 @@
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+import ctypes
+import functools
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
@@ -13,6 +15,53 @@ U = np.uint64
 BLOCK = 1 << 20
 
 
+@functools.cache
+def _libc() -> ctypes.CDLL | None:
+    """The C library, told once a process to map large blocks apart, so that they go back when they are freed."""
+    try:
+        libc = ctypes.CDLL(None)
+        libc.mallopt(-3, 1 << 22)  # M_MMAP_THRESHOLD
+        libc.malloc_trim
+    except (OSError, AttributeError):  # another C library: nothing to tune
+        return None
+    pa.set_memory_pool(pa.system_memory_pool())
+    return libc
+
+
+def hand_back() -> None:
+    """Return free heap to the system: workers live on between tasks and stages."""
+    if libc := _libc():
+        libc.malloc_trim(0)
+
+
+def tidy(of: Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """A task's function that leaves no free heap behind."""
+
+    @functools.wraps(of)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        _libc()
+        try:
+            yield from of(batches)
+        finally:
+            hand_back()
+
+    return run
+
+
+def tidy_group(of: Callable[[pa.Table], pa.Table]) -> Callable[[pa.Table], pa.Table]:
+    """The same for a function of a whole group."""
+
+    @functools.wraps(of)
+    def run(table: pa.Table) -> pa.Table:
+        _libc()
+        try:
+            return of(table)
+        finally:
+            hand_back()
+
+    return run
+
+
 def mixed(x: np.ndarray) -> np.ndarray:
     """A 64-bit finalizer: every input bit reaches every output bit."""
     x = x.astype(U, copy=True)
@@ -156,3 +205,107 @@ def runs(batches: Iterator[pa.RecordBatch], key: str, most: int = 0) -> Iterator
             rows += batch.num_rows
     if held:
         yield pa.Table.from_batches(held)
+
+
+def short_keys(raw: bytes, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+    """64-bit keys of the byte spans [start, end): of their bytes if they have 64 or fewer, else of place and first bytes."""
+    words = np.ndarray((len(raw) + 1,), "<u8", raw + bytes(16), strides=(1,))  # the eight bytes from each place on
+    sizes = ends - starts
+    out = sizes.astype(U) * U(0x9E3779B97F4A7C15)
+    rows = None
+    for at in range(0, 64, 8):
+        if at:
+            rows = np.flatnonzero(sizes > at) if rows is None else rows[sizes[rows] > at]
+            if not len(rows):
+                break
+        n = sizes if rows is None else sizes[rows]
+        w = words[(starts if rows is None else starts[rows]) + at] & _LOW[np.minimum(n - at, 8)]
+        h = out if rows is None else out[rows]
+        h = (h ^ w) * U(0xBF58476D1CE4E5B9)
+        h ^= h >> U(29)
+        if rows is None:
+            out = h
+        else:
+            out[rows] = h
+    out *= U(0x94D049BB133111EB)
+    out ^= out >> U(32)
+    return out
+
+
+_LOW = np.array([(1 << 8 * n) - 1 for n in range(9)], U)
+
+
+class SpanTable:
+    """A bounded map of 64-bit keys to short arrays, in flat arrays (open addressing, all keys of a call at once)."""
+
+    def __init__(self, most: int, dtype: np.dtype):
+        self.most, self.dtype = most, np.dtype(dtype)
+        self.mask = (1 << (2 * most - 1).bit_length()) - 1
+        self.clear()
+
+    def clear(self) -> None:
+        self.slots = np.full(self.mask + 1, -1, np.int32)
+        self.n = self.used = 0
+        self.keys, self.first, self.size = np.zeros(1024, U), np.zeros(1024, np.int32), np.zeros(1024, np.int32)
+        self.bank = np.zeros(4096, self.dtype)
+
+    def find(self, keys: np.ndarray) -> np.ndarray:
+        """Number of the entry of each key, -1 where there is none."""
+        at = (keys & U(self.mask)).astype(np.int64)
+        out = self.slots[at]
+        wrong = np.flatnonzero((out >= 0) & (self.keys[out] != keys))
+        while len(wrong):
+            at[wrong] = (at[wrong] + 1) & self.mask
+            out[wrong] = here = self.slots[at[wrong]]
+            wrong = wrong[(here >= 0) & (self.keys[here] != keys[wrong])]
+        return out
+
+    def add(self, keys: np.ndarray, values: np.ndarray, sizes: np.ndarray) -> None:
+        """Enter distinct new keys with their arrays (one after another in ``values``)."""
+        if self.n + len(keys) > self.most:
+            self.clear()
+            if len(keys) > self.most:  # nothing of so large a batch is kept
+                return
+        n, used = self.n + len(keys), self.used + len(values)
+        grown = lambda x, size: x if len(x) >= size else np.concatenate((x, np.zeros(max(size, 2 * len(x)) - len(x), x.dtype)))
+        self.keys, self.first, self.size, self.bank = grown(self.keys, n), grown(self.first, n), grown(self.size, n), grown(self.bank, used)
+        self.keys[self.n : n], self.size[self.n : n] = keys, sizes
+        self.first[self.n : n] = self.used + np.cumsum(sizes) - sizes
+        self.bank[self.used : used] = values
+        at, entry = (keys & U(self.mask)).astype(np.int64), np.arange(self.n, n, dtype=np.int32)
+        self.n, self.used = n, used
+        while len(at):
+            free = self.slots[at] < 0
+            self.slots[at[free]] = entry[free]
+            left = self.slots[at] != entry  # taken before, or by another of these
+            at, entry = (at[left] + 1) & self.mask, entry[left]
+
+    def resolve(self, keys: np.ndarray, cached: np.ndarray, fixed: np.ndarray, value: np.ndarray, make) -> tuple[np.ndarray, np.ndarray]:
+        """The arrays of all keys one after another, and their sizes.
+
+        ``fixed`` keys have ``value``; others that aren't known are made, equal ``cached`` ones once:
+        ``make`` gets rows and returns their arrays, one after another, and the sizes.
+        """
+        at = np.where(cached & ~fixed, self.find(keys), -1)
+        missing = np.flatnonzero((at < 0) & ~fixed)
+        extra, extra_size = np.zeros(0, self.dtype), np.zeros(0, np.int64)
+        where = np.full(len(keys), -1, np.int64)  # of keys made now: their place among these
+        if len(missing):
+            again = missing[cached[missing]]
+            new, row, back = np.unique(keys[again], return_index=True, return_inverse=True)
+            alone = missing[~cached[missing]]
+            extra, extra_size = make(np.concatenate((again[row], alone)))
+            where[again], where[alone] = back, len(new) + np.arange(len(alone))
+        known = at >= 0
+        sizes = np.where(known, self.size[at], len(value)).astype(np.int64)
+        first = np.where(known, self.first[at], self.used + len(extra)).astype(np.int64)
+        made = where >= 0
+        extra_first = np.cumsum(extra_size) - extra_size
+        sizes[made], first[made] = extra_size[where[made]], self.used + extra_first[where[made]]
+        bank = np.concatenate((self.bank[: self.used], extra.astype(self.dtype), value.astype(self.dtype)))
+        ends = np.cumsum(sizes)
+        out = bank[np.repeat(first - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)]
+        if len(missing):
+            kept = int(extra_size[: len(new)].sum())
+            self.add(new, extra[:kept], extra_size[: len(new)])
+        return out, sizes
