@@ -15,9 +15,13 @@ same one. Lines of fewer than ``min_chars`` code points stay as they are and tak
 3. In each component (cells of bounded size) lines are probed in order of first place against an index
    of segments by length, and verified with a banded bit-parallel edit distance; the first hit ends it.
 4. Dropped places are gathered by document and cut out of the texts, everything else stays byte for byte.
+   Lines that stand in very many places (``hot``) are a bounded list and never dealt by line.
 
-Null text stays null; rows with a null ``doc_id`` stay untouched; repeated rows of one ``doc_id`` are
-treated alike; extra columns are kept. A document that loses all its lines goes if ``drop_emptied``.
+Null text stays null, and an empty text or one of blank lines stays as it is; rows with a null ``doc_id`` stay
+untouched. A document is a row's id and text: rows of one ``doc_id`` with different texts are documents of
+their own (ordered by a hash of the text), rows that are equal in both are treated alike. Very long texts are
+split once a pass. Extra columns are kept, whatever their names; an empty table stays empty. A document
+that loses all its lines goes if ``drop_emptied``.
 """
 
 from __future__ import annotations
@@ -31,13 +35,17 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.llm.postings import PACKED, Packer, buckets_for, candidate_edges, cells
-from placegraph.llm.tables import small
-from placegraph.llm.textkit import as_bytes, mixed, runs, span_hashes, text_slices
+from placegraph.llm.tables import fresh, row_key, small
+from placegraph.llm.textkit import mixed, runs, span_hashes, text_slices, tidy
 from placegraph.operators.components import connected_components
 from placegraph.session import Scratch
 
 CELL_BLOCK = 1024
 MOST_BROADCAST = 1 << 20
+#: Lines a task remembers as sent.
+SEEN = 300_000
+#: A line of more places than these, and than this part of all, is hot: at most so many lines are.
+HOT_PLACES, HOT_PART = 1024, 1 << 16
 #: What is stripped from the ends of a line before comparing.
 BLANK = " \t\r\x0b\x0c"
 
@@ -135,27 +143,40 @@ def edit_distance_within(a: str, b: str, threshold: int) -> bool:
 
 
 def _lines(batch: pa.RecordBatch, min_chars: int) -> Iterator[tuple[int, int, str]]:
-    """(doc_id, line number, stripped line) of each line that takes part."""
-    ids = batch.column("doc_id").to_pylist()
-    for doc, text in zip(ids, batch.column("text").to_pylist(), strict=True):
-        if doc is not None and text:
+    """(row number, line number, stripped line) of each line that takes part."""
+    for r, text in enumerate(batch.column("text").to_pylist()):
+        if text:
             for k, line in enumerate(text.split("\n")):
                 line = line.strip(BLANK)
                 if len(line) >= min_chars:
-                    yield doc, k, line
+                    yield r, k, line
 
 
 def _places(min_chars: int) -> Callable:
-    schema = pa.schema([("node", pa.int64()), ("doc_id", pa.int64()), ("line", pa.int32()), ("size", pa.int32())])
+    names = ["node", "doc_id", "row", "line"]
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             for part in text_slices(batch):
-                rows = [(line_key(x), d, k, len(x)) for d, k, x in _lines(part, min_chars)]
+                rows = [(line_key(x), r, k) for r, k, x in _lines(part, min_chars)]
                 if rows:
-                    yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), schema.types, strict=True)], schema=schema)
+                    node, r, k = zip(*rows, strict=True)
+                    r = pa.array(r, pa.int32())
+                    yield pa.RecordBatch.from_arrays([pa.array(node, pa.int64()), part.column("doc_id").take(r), part.column("row").take(r), pa.array(k, pa.int32())], names=names)
 
-    return of
+    return tidy(of)
+
+
+def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """node and stripped text of the lines that are asked for (``asked``: line and node)."""
+    for batch in batches:
+        for part in text_slices(batch):
+            nodes, texts = [], []
+            for text, asked in zip(part.column("text").to_pylist(), part.column("asked").to_pylist(), strict=True):
+                lines = text.split("\n")
+                nodes += [x["node"] for x in asked]
+                texts += [lines[x["line"]].strip(BLANK) for x in asked]
+            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(texts, pa.string())], names=["node", "text"])
 
 
 def _postings(min_chars: int, threshold: int, n_buckets: int, full: int) -> Callable:
@@ -194,11 +215,11 @@ def _postings(min_chars: int, threshold: int, n_buckets: int, full: int) -> Call
                     h = span_hashes(folded, s[:, 0], s[:, 0] + s[:, 1])
                     h = mixed(h ^ ((s[:, 2] * 64 + s[:, 3]) * 64 + s[:, 4]).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
                     yield from out.add(h, node, s[:, 5])
-            if len(seen) > 1_000_000:
+            if len(seen) > SEEN:
                 seen.clear()
         yield from out.flush()
 
-    return of
+    return tidy(of)
 
 
 def later_copies(lines: list[str], nodes: list[int], threshold: int, full: int = 1) -> list[int]:
@@ -247,44 +268,75 @@ def _verify(threshold: int, full: int) -> Callable:
             found = [x for lo, hi in zip(bounds, bounds[1:], strict=False) for x in later_copies(texts[lo:hi], nodes[lo:hi], threshold, full)]
             yield pa.RecordBatch.from_arrays([pa.array(found, pa.int64())], schema=schema)
 
-    return of
+    return tidy(of)
 
 
 def dropped_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, scratch: Scratch | None = None, scaled: bool = False) -> DataFrame:
-    """(doc_id, drops): numbers (from 0) of the lines of each document that go; documents that keep all are absent."""
+    """(row, drops): numbers (from 0) of the lines of each document that go; documents that keep all are absent.
+
+    ``row`` is the document's key, ``row_key("doc_id", "text")``.
+    """
     if min_chars <= threshold:
         raise ValueError("min_chars must exceed the threshold")
     least, full = (1, min_chars) if scaled else (min_chars, 1)
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    places = scratch.keep(docs.mapInArrow(_places(least), "node long, doc_id long, line int, size int"))
-    nodes = scratch.keep(places.groupBy("node").agg(F.min(F.struct("doc_id", "line")).alias("first"), F.count("*").alias("times")))
-    n_buckets = buckets_for(nodes.count() * 4 * (threshold + 1), 2 * spark.sparkContext.defaultParallelism)
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_key("doc_id", "text").alias("row"), F.col("text").cast("string").alias("text"))
+    docs = docs.where("doc_id is not null and text is not null")
+    places = scratch.keep(docs.mapInArrow(_places(least), "node long, doc_id long, row long, line int"))
+    nodes = scratch.keep(places.groupBy("node").agg(F.min(F.struct("doc_id", "row", "line")).alias("first"), F.count("*").alias("times")))
+    n_nodes, n_places = nodes.agg(F.count("*"), F.coalesce(F.sum("times"), F.lit(0))).first()
+    n_buckets = buckets_for(n_nodes * 4 * (threshold + 1), 2 * spark.sparkContext.defaultParallelism)
     packed = docs.mapInArrow(_postings(least, threshold, n_buckets, full), PACKED)
     groups = connected_components(candidate_edges(packed, 0, index_bit=True), scratch=scratch)
     groups = groups.select(F.col("vid").alias("node"), F.col("component").alias("grp"))
-    held = scratch.keep(groups.join(nodes, "node").select("node", "grp", F.col("first.doc_id").alias("doc_id"), F.col("first.line").alias("line")))
-    dealt, _ = small(cells(held, CELL_BLOCK).select("cell", "node", "doc_id", "line"), MOST_BROADCAST)
-    texts = docs.join(dealt, "doc_id").select("cell", "node", "doc_id", "line", F.btrim(F.expr("split(text, '\n', -1)[line]"), F.lit(BLANK)).alias("text"))
-    texts = texts.repartition("cell").dropDuplicates(["cell", "node"]).sortWithinPartitions("cell", "doc_id", "line")
-    near = texts.select("cell", "node", "text").mapInArrow(_verify(threshold, full), "node long").distinct().withColumn("near", F.lit(True))
-    marked = nodes.join(near, "node", "left").where("times > 1 or near")
-    drops = places.join(marked, "node").where(F.coalesce("near", F.lit(False)) | (F.struct("doc_id", "line") != F.col("first")))
-    return drops.groupBy("doc_id").agg(F.collect_set("line").alias("drops"))
+    held = scratch.keep(groups.join(nodes, "node").select("node", "grp", "first"))
+    asked = held.groupBy(F.col("first.row").alias("row")).agg(F.collect_list(F.struct(F.col("first.line").alias("line"), "node")).alias("asked"))
+    asked, _ = small(scratch.keep(asked), MOST_BROADCAST, F.size("asked"))
+    texts = scratch.keep(docs.join(asked, "row").select("text", "asked").mapInArrow(tidy(_texts), "node long, text string").dropDuplicates(["node"]))
+    dealt = cells(held, CELL_BLOCK).join(texts, "node").select("cell", "node", "first", "text")
+    dealt = dealt.repartition("cell").sortWithinPartitions("cell", "first", "node")
+    near = dealt.select("cell", "node", "text").mapInArrow(_verify(threshold, full), "node long").distinct().withColumn("near", F.lit(True))
+    marked = scratch.keep(nodes.join(near, "node", "left").where("times > 1 or near").select("node", "first", F.coalesce("near", F.lit(False)).alias("near"), "times"))
+    hot = F.col("times") > max(HOT_PLACES, n_places // HOT_PART)
+    few = F.broadcast(marked.where(hot).drop("times"))  # at most HOT_PART rows
+    goes = F.col("near") | (F.struct("doc_id", "row", "line") != F.col("first"))
+    drops = places.join(few, "node").where(goes).unionByName(places.join(few, "node", "left_anti").join(marked.where(~hot).drop("times"), "node").where(goes), allowMissingColumns=True)
+    return drops.groupBy("row").agg(F.collect_set("line").alias("drops"))
+
+
+def _cut(drop_emptied: bool, drops: str) -> Callable:
+    """Rows (with their numbers of dropped lines in the column ``drops``) without these lines, and without that column."""
+
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            gone, at = batch.column(drops), batch.schema.get_field_index("text")
+            batch = batch.drop_columns([drops])
+            some = gone.is_valid().to_numpy(zero_copy_only=False).nonzero()[0].tolist()
+            if some:
+                texts, keep = batch.column(at).to_pylist(), np.ones(batch.num_rows, bool)
+                for i in some:
+                    numbers = set(gone[i].as_py())
+                    texts[i] = "\n".join([x for k, x in enumerate(texts[i].split("\n")) if k not in numbers])
+                    # what is left must hold something: blank lines alone don't make a document
+                    keep[i] = not drop_emptied or bool(texts[i].strip(BLANK + "\n"))
+                batch = batch.set_column(at, batch.schema.field(at), pa.array(texts, batch.schema.field(at).type))
+                if (n := batch.schema.get_field_index("n_chars")) >= 0:
+                    sizes = batch.column(n).to_pylist()
+                    for i in some:
+                        sizes[i] = len(texts[i])
+                    batch = batch.set_column(n, batch.schema.field(n), pa.array(sizes, batch.schema.field(n).type))
+                batch = batch.filter(pa.array(keep))
+            yield batch
+
+    return tidy(of)
 
 
 def without_repeated_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, drop_emptied: bool = True, scratch: Scratch | None = None, scaled: bool = False) -> DataFrame:
     """``docs`` with the dropped lines cut out of ``text``; ``n_chars``, if there, follows the new text."""
     scratch = scratch or Scratch(docs.sparkSession)
-    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, scratch, scaled).withColumnRenamed("doc_id", "_of"))
-    drops, _ = small(drops, MOST_BROADCAST // 4)
-    out = docs.join(drops, F.col("doc_id") == F.col("_of"), "left")
-    kept = F.filter(F.split("text", "\n", -1), lambda x, i: ~F.array_contains("drops", i))
-    if drop_emptied:
-        # what is left must hold something: blank lines alone don't make a document
-        out = out.where(F.col("drops").isNull() | (F.length(F.btrim(F.array_join(kept, "\n"), F.lit(BLANK + "\n"))) > 0))
-    new = {"text": F.when(F.col("drops").isNull(), F.col("text")).otherwise(F.array_join(kept, "\n"))}
-    if "n_chars" in docs.columns:
-        new["n_chars"] = F.when(F.col("drops").isNull(), F.col("n_chars")).otherwise(F.length(F.array_join(kept, "\n")).cast(docs.schema["n_chars"].dataType))
-    return out.withColumns(new).select(docs.columns)
+    key, name = fresh(docs, "row"), fresh(docs, "drops")
+    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, scratch, scaled).select(F.col("row").alias(key), F.col("drops").alias(name)))
+    drops, _ = small(drops, MOST_BROADCAST, F.size(name))
+    out = docs.withColumn(key, F.when(F.col("doc_id").isNotNull(), row_key("doc_id", "text"))).join(drops, key, "left")
+    return out.select(*docs.columns, name).mapInArrow(_cut(drop_emptied, name), docs.schema)

@@ -18,8 +18,10 @@ one node (the hash of the set), so groups of exact copies cost one search. Two n
    near copies takes about as many searches of its small rest, not all its pairs.
 4. Components of the verified links give the classes.
 
-Null or empty text, or text without words: empty set, linked with nothing. Ties, repeated rows and
-extra columns don't matter; rows with a null ``doc_id`` take part in no group and are returned with
+Null or empty text, or text without words: empty set, linked with nothing. Very long texts are hashed in
+blocks. Every row is a document of its own: rows of one ``doc_id`` and different texts are linked by their
+texts alone, repeated rows are in one class. Ties and extra columns, whatever their names, don't matter;
+an empty table has no classes; rows with a null ``doc_id`` take part in no group and are returned with
 ``component_id`` null. A 64-bit collision of two sets or shingles is possible and ignored (about
 n * n / 2**65 for n of them).
 """
@@ -37,9 +39,9 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.postings import EDGES, PACKED, Packer, buckets_for, candidate_edges, cells
-from placegraph.llm.tables import small
-from placegraph.llm.textkit import as_bytes, runs, shingle_sets, text_slices
+from placegraph.llm.postings import EDGES, FLUSH, PACKED, Packer, buckets_for, candidate_edges, cells
+from placegraph.llm.tables import fresh, row_key, small
+from placegraph.llm.textkit import as_bytes, runs, shingle_sets, text_slices, tidy, tidy_group
 from placegraph.operators.components import connected_components
 from placegraph.session import Scratch
 
@@ -47,8 +49,12 @@ from placegraph.session import Scratch
 MOST_COMMON, COMMON_FROM = 1 << 20, 3
 #: Nodes in a block of a candidate group; a cell holds two blocks.
 CELL_BLOCK = 2048
+#: Documents of one node beyond which it counts as hot.
+HOT_NODE = 4096
 #: Node ids broadcast to pick texts; beyond that an ordinary join.
 MOST_BROADCAST = 1 << 20
+#: Nodes a task remembers as done.
+SEEN = 200_000
 #: DivideSkip: long lists number T / (MU * log2(longest) + 1).
 MU = 0.0085
 
@@ -72,9 +78,9 @@ def _first_pass(size: int) -> Callable:
             for part in text_slices(batch):
                 sets = _sets(part, size)
                 nodes = [node_of(s) if len(s) else None for s in sets]
-                yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(list(map(len, sets)), pa.int64()), pa.array(nodes, pa.int64())], names=["doc_id", "n", "node"])
+                yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("row"), pa.array(list(map(len, sets)), pa.int64()), pa.array(nodes, pa.int64())], names=["doc_id", "row", "n", "node"])
 
-    return of
+    return tidy(of)
 
 
 def _leading(size: int, percent: int, n_buckets: int) -> Callable:
@@ -95,15 +101,15 @@ def _leading(size: int, percent: int, n_buckets: int) -> Callable:
                         seen.add(node)
                         held.append(s[: len(s) - share_needed(len(s), percent) + 1])
                         rows += len(held[-1])
-            if rows > 2_000_000:
+            if rows > FLUSH:
                 yield from counted()
                 held, rows = [], 0
-            if len(seen) > 1_000_000:
+            if len(seen) > SEEN:
                 seen.clear()
         yield from counted()
         yield from out.flush()
 
-    return of
+    return tidy(of)
 
 
 def _common(table: pa.Table) -> pa.Table:
@@ -133,11 +139,11 @@ def _second_pass(size: int, percent: int, n_buckets: int, common: np.ndarray) ->
                         last = common[np.minimum(np.searchsorted(common, s), len(common) - 1)] == s
                         s = np.concatenate((s[~last], s[last]))
                     yield from out.add(s[:keep], np.full(keep, node), np.full(keep, n))
-            if len(seen) > 1_000_000:
+            if len(seen) > SEEN:
                 seen.clear()
         yield from out.flush()
 
-    return of
+    return tidy(of)
 
 
 class Lists:
@@ -243,45 +249,60 @@ def _search(size: int, percent: int) -> Callable:
             a, b = np.array(pairs, np.int64).reshape(-1, 2).T
             yield pa.RecordBatch.from_arrays([pa.array(nodes[a], pa.int64()), pa.array(nodes[b], pa.int64())], schema=schema)
 
-    return of
+    return tidy(of)
 
 
-def ngram_jaccard_classes(docs: DataFrame, size: int = 5, percent: int = 75, scratch: Scratch | None = None) -> DataFrame:
-    """(doc_id, n_shingles, component_id): the class of each document under links of ``percent`` Jaccard or more.
-
-    ``docs`` needs ``doc_id`` and ``text``. See the module's text for the method and the edge cases.
-    """
+def _classes(docs: DataFrame, size: int, percent: int, scratch: Scratch) -> DataFrame:
+    """doc_id, row (its key), n and root (of the class; null without words) of each row, and the root's least doc_id."""
     spark = docs.sparkSession
-    scratch = scratch or Scratch(spark)
-    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    own = scratch.keep(docs.mapInArrow(_first_pass(size), "doc_id long, n long, node long"))
+    docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), row_key("doc_id", "text").alias("row"), F.col("text").cast("string").alias("text"))
+    own = scratch.keep(docs.mapInArrow(_first_pass(size), "doc_id long, row long, n long, node long"))
     total = own.agg(F.sum("n")).first()[0] or 0
     n_buckets = buckets_for(total * (100 - percent) // 100, 2 * spark.sparkContext.defaultParallelism)
-    heavy = docs.mapInArrow(_leading(size, percent, n_buckets), PACKED).groupBy("bucket").applyInArrow(_common, "key long, times long")
+    heavy = docs.mapInArrow(_leading(size, percent, n_buckets), PACKED).groupBy("bucket").applyInArrow(tidy_group(_common), "key long, times long")
     heavy = heavy.orderBy(F.desc("times"), "key").limit(MOST_COMMON).select("key").toArrow().column(0).to_numpy()
     common = np.sort(heavy.astype(np.int64).view(np.uint64))
     packed = docs.mapInArrow(_second_pass(size, percent, n_buckets, common), PACKED)
     groups = connected_components(candidate_edges(packed, percent), scratch=scratch)
     groups = scratch.keep(groups.select(F.col("vid").alias("node"), F.col("component").alias("grp")))
-    reps = own.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("doc_id")).join(groups, "node")
-    reps = scratch.keep(reps.where("doc_id is not null"))
-    dealt = cells(reps, CELL_BLOCK).select("doc_id", "node", "cell")
-    dealt, _ = small(dealt, MOST_BROADCAST)
-    texts = docs.join(dealt, "doc_id").select("cell", "text")
+    reps = own.where("node is not null and doc_id is not null").groupBy("node").agg(F.min("row").alias("row")).join(groups, "node")
+    reps = scratch.keep(reps)
+    dealt, _ = small(cells(reps, CELL_BLOCK).select("row", "cell"), MOST_BROADCAST)
+    texts = docs.join(dealt, "row").select("cell", "text")
     links = texts.repartition("cell").sortWithinPartitions("cell").mapInArrow(_search(size, percent), EDGES)
     classes = connected_components(links, scratch=scratch)
-    nodes = own.groupBy("node").agg(F.min("doc_id").alias("least"))
-    named = nodes.join(classes.withColumnRenamed("vid", "node"), "node")
-    roots = named.groupBy("component").agg(F.min("least").alias("component_id"))
-    merged = named.join(roots, "component").select("node", "component_id")
-    of = nodes.join(merged, "node", "left").where("node is not null").select("node", F.coalesce("component_id", "least").alias("component_id"))
-    out = own.join(of, "node", "left")
-    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
+    nodes = own.where("node is not null").groupBy("node").agg(F.min("doc_id").alias("least"))
+    named = nodes.join(classes.withColumnRenamed("vid", "node"), "node", "left").withColumn("root", F.coalesce("component", "node"))
+    least = named.where("component is not null").groupBy("root").agg(F.min("least").alias("of_all"))  # the rest are alone
+    merged = named.join(least, "root", "left").select("node", "root", F.coalesce("of_all", "least").alias("least"))
+    # copies of one text may be a large part of all rows; such nodes are few and their rows aren't dealt by node
+    hot, _ = small(scratch.keep(own.where("node is not null").groupBy("node").agg(F.count("*").alias("times")).where(F.col("times") > HOT_NODE).select("node")), MOST_BROADCAST)
+    merged = scratch.keep(merged)
+    few, _ = small(scratch.keep(merged.join(hot, "node", "left_semi")), MOST_BROADCAST)
+    back = [own.join(few, "node"), own.join(hot, "node", "left_anti").join(merged, "node", "left")]
+    return back[0].select("doc_id", "row", "n", "root", "least").unionByName(back[1].select("doc_id", "row", "n", "root", "least"))
+
+
+def ngram_jaccard_classes(docs: DataFrame, size: int = 5, percent: int = 75, scratch: Scratch | None = None) -> DataFrame:
+    """(doc_id, n_shingles, component_id): the class of each document under links of ``percent`` Jaccard or more.
+
+    ``docs`` needs ``doc_id`` and ``text``. See the module's text for the method and the edge cases.
+    """
+    out = _classes(docs, size, percent, scratch or Scratch(docs.sparkSession))
+    return out.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("least", "doc_id")).alias("component_id"))
 
 
 def keep_one_of_each(docs: DataFrame, size: int = 5, percent: int = 75) -> DataFrame:
-    """``docs`` without the documents that are near copies of one with a smaller id (one of each class stays)."""
-    scratch = Scratch(docs.sparkSession)
-    gone = ngram_jaccard_classes(docs, size, percent, scratch).where("component_id <> doc_id").select("doc_id").distinct()
-    gone, _ = small(scratch.keep(gone), MOST_BROADCAST)
-    return docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    """``docs`` with one row of each class, the first by doc_id (and contents).
+
+    Rows without words or without an id stay. Of rows that repeat (id and text) one stays.
+    """
+    scratch, key = Scratch(docs.sparkSession), fresh(docs, "row")
+    own = scratch.keep(_classes(docs, size, percent, scratch).where("doc_id is not null and root is not null"))
+    first = own.groupBy("root").agg(F.min(F.struct("doc_id", "row")).alias("first")).select(F.col("first.row").alias("row"))
+    gone, _ = small(scratch.keep(own.select("row").distinct().join(first, "row", "left_anti").withColumnRenamed("row", key)), MOST_BROADCAST)
+    out = docs.withColumn(key, row_key("doc_id", "text")).join(gone, key, "left_anti")
+    again, n = small(scratch.keep(own.groupBy("row").agg(F.count("*").alias("times")).where("times > 1").select(F.col("row").alias(key))), MOST_BROADCAST)
+    if n:  # rows that are there more than once
+        out = out.join(again, key, "left_anti").unionByName(out.join(again, key, "left_semi").dropDuplicates([key]))
+    return out.select(docs.columns)

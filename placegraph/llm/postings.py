@@ -14,10 +14,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from placegraph.llm.tables import small
+from placegraph.llm.textkit import tidy_group
+
 #: A task hands its postings on whenever it holds so many.
-FLUSH = 1_500_000
+FLUSH = 1_000_000
 #: Postings that a bucket should hold on average.
-PER_BUCKET = 1_500_000
+PER_BUCKET = 1_000_000
+#: Groups of several blocks whose sizes are broadcast; beyond that an ordinary join.
+MOST_GROUPS = 1 << 18
 PACKED = "bucket int, keys binary, nodes binary, sizes binary"
 _ARROW = pa.schema([("bucket", pa.int32()), ("keys", pa.binary()), ("nodes", pa.binary()), ("sizes", pa.binary())])
 EDGES = "src long, dst long"
@@ -107,7 +112,7 @@ def forest(pairs: np.ndarray) -> np.ndarray:
 
 def candidate_edges(packed: DataFrame, least_percent: int, index_bit: bool = False) -> DataFrame:
     """(src, dst) chain edges of all lists; see :func:`chains`."""
-    return packed.groupBy("bucket").applyInArrow(chains(least_percent, index_bit), EDGES)
+    return packed.groupBy("bucket").applyInArrow(tidy_group(chains(least_percent, index_bit)), EDGES)
 
 
 def cells(groups: DataFrame, block: int) -> DataFrame:
@@ -115,9 +120,12 @@ def cells(groups: DataFrame, block: int) -> DataFrame:
 
     A group of m nodes is cut by a hash into ceil(m / block) blocks; each pair of blocks is a cell,
     so that every pair of nodes of a group meets in a cell and no task holds a whole large group.
-    Adds cell (long) and n_blocks.
+    Adds cell (long). Only groups of several blocks (at most one for ``block`` nodes) are joined, so no
+    large group meets in the join's task unless there are more than ``MOST_GROUPS`` of them.
     """
-    sizes = groups.groupBy("grp").agg(F.ceil(F.count("*") / F.lit(block)).cast("int").alias("n_blocks"))
-    g = groups.join(sizes, "grp").withColumn("own", F.expr("cast(pmod(xxhash64(node), n_blocks) as int)"))
-    g = g.withColumn("other", F.explode(F.expr("sequence(0, n_blocks - 1)")))
-    return g.withColumn("cell", F.xxhash64("grp", F.least("own", "other"), F.greatest("own", "other"))).drop("own", "other")
+    sizes = groups.groupBy("grp").agg(F.count("*").alias("m")).where(F.col("m") > block)
+    sizes, _ = small(sizes.select("grp", F.ceil(F.col("m") / F.lit(block)).cast("int").alias("blocks")), MOST_GROUPS)
+    g = groups.join(sizes, "grp", "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+    g = g.withColumn("own", F.expr("cast(pmod(xxhash64(node), blocks) as int)"))
+    g = g.withColumn("other", F.explode(F.expr("sequence(0, blocks - 1)")))
+    return g.withColumn("cell", F.xxhash64("grp", F.least("own", "other"), F.greatest("own", "other"))).drop("own", "other", "blocks")

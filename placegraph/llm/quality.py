@@ -8,8 +8,9 @@ everything. Fences lie ``spread`` quartile ranges, and a fixed slack, outside th
 replace fixed cutoffs. The fences (one row for each language and source) are joined back, and a
 document outside any of them is rejected.
 
-Null text counts as empty; null language and source form groups of their own; a null ``doc_id``,
-repeated rows and extra columns don't matter to the rules. An empty table gives an empty result.
+Null text counts as empty; null language and source form groups of their own; very long texts are counted
+in blocks. Every row is judged by itself: a null or repeated ``doc_id``, ties, repeated rows and extra
+columns, whatever their names, don't matter. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -21,8 +22,8 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from placegraph.llm.tables import small
-from placegraph.llm.textkit import Words, as_bytes, mixed, text_slices, windows
+from placegraph.llm.tables import fresh, row_key, small
+from placegraph.llm.textkit import Words, as_bytes, mixed, text_slices, tidy, windows
 from placegraph.session import Scratch
 
 #: Fixed values of the base rules.
@@ -32,6 +33,9 @@ MEASURES = (("mean_chars", True, 150), ("symbol_rate", False, 60), ("dup_line_ra
 SPREAD, MIN_GROUP = 4, 100
 #: Ids broadcast to filter rows; beyond that an ordinary join.
 MOST_BROADCAST = 1 << 20
+#: What a row's verdict depends on, and its id.
+ROW = ("doc_id", "text", "lang", "source")
+KEEP = ("doc_id", "lang", "source", "row")
 COUNTS = ("n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "n_lines")
 
 _SYMBOL = np.zeros(256, bool)
@@ -76,13 +80,13 @@ def _count_batches(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch
     for batch in batches:
         for part in text_slices(batch):
             c = counts_of(as_bytes(part.column("text")))
-            yield pa.RecordBatch.from_arrays([part.column("doc_id"), part.column("lang"), part.column("source"), *(pa.array(c[k], pa.int64()) for k in COUNTS)], names=["doc_id", "lang", "source", *COUNTS])
+            yield pa.RecordBatch.from_arrays([*(part.column(k) for k in KEEP), *(pa.array(c[k], pa.int64()) for k in COUNTS)], names=[*KEEP, *COUNTS])
 
 
 def document_counts(docs: DataFrame) -> DataFrame:
-    """doc_id, lang, source and the six counts of each row."""
-    narrow = docs.select(F.col("doc_id").cast("long"), F.col("lang").cast("string"), F.col("source").cast("string"), F.col("text").cast("string"))
-    return narrow.mapInArrow(_count_batches, "doc_id long, lang string, source string, " + ", ".join(f"{k} long" for k in COUNTS))
+    """doc_id, lang, source, a key of the row's contents and the six counts of each row."""
+    narrow = docs.select(F.col("doc_id").cast("long"), F.col("lang").cast("string"), F.col("source").cast("string"), row_key(*ROW).alias("row"), F.col("text").cast("string"))
+    return narrow.mapInArrow(tidy(_count_batches), "doc_id long, lang string, source string, row long, " + ", ".join(f"{k} long" for k in COUNTS))
 
 
 def base_failed() -> Column:
@@ -148,7 +152,7 @@ def thresholds(sketch: DataFrame, groups: DataFrame) -> DataFrame:
 
 
 def judged(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
-    """doc_id, the counts, base_failed and kept of each row of ``docs`` (doc_id, text, lang, source)."""
+    """doc_id, the row's key, the counts, base_failed and kept of each row of ``docs`` (doc_id, text, lang, source)."""
     scratch = scratch or Scratch(docs.sparkSession)
     counts = scratch.keep(document_counts(docs))
     groups = counts.select("lang", "source").distinct()
@@ -159,11 +163,12 @@ def judged(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
         outside = outside | (F.col(name) > F.col(f"hi_{name}"))
         if below:
             outside = outside | (F.col(name) < F.col(f"lo_{name}"))
-    return m.select("doc_id", *COUNTS[:5], base_failed().alias("base_failed"), (~base_failed() & ~F.coalesce(outside, F.lit(False))).alias("kept"))
+    return m.select("doc_id", "row", *COUNTS[:5], base_failed().alias("base_failed"), (~base_failed() & ~F.coalesce(outside, F.lit(False))).alias("kept"))
 
 
 def keep_good(docs: DataFrame, scratch: Scratch | None = None) -> DataFrame:
-    """The rows of ``docs`` that the rules keep, unchanged (rows with a null doc_id can't be told apart, and stay)."""
+    """The rows of ``docs`` that the rules keep, unchanged."""
     scratch = scratch or Scratch(docs.sparkSession)
-    bad, _ = small(scratch.keep(judged(docs, scratch).where("not kept and doc_id is not null").select("doc_id").distinct()), MOST_BROADCAST)
-    return docs.join(bad, "doc_id", "left_anti").select(docs.columns)
+    key = fresh(docs, "row")
+    bad, _ = small(scratch.keep(judged(docs, scratch).where("not kept").select(F.col("row").alias(key)).distinct()), MOST_BROADCAST)
+    return docs.withColumn(key, row_key(*ROW)).join(bad, key, "left_anti").select(docs.columns)

@@ -57,7 +57,7 @@ def op8_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return quality.judged(table(spark, sf_dir, "documents"), Scratch(spark))
+    return quality.judged(table(spark, sf_dir, "documents"), Scratch(spark)).drop("row")
 
 
 def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
