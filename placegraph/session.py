@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import atexit
+import re
 import tempfile
 import uuid
 
@@ -23,12 +24,14 @@ def local_session(cores: int = 8, memory: str = "8g", shuffle_partitions: int |
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder of ``spark.checkpoint.dir``; a temporary one is set only where none is named (tests)."""
+    """The folder of ``spark.checkpoint.dir``; a temporary one is set only where none is named, and only in one JVM (tests)."""
     jsc = spark.sparkContext._jsc.sc()
     named = spark.sparkContext.getConf().get("spark.checkpoint.dir") or (
         jsc.getCheckpointDir().get() if jsc.getCheckpointDir().isDefined() else None
     )
     if not named:
+        if not re.match(r"local(\[|$)", spark.sparkContext.master):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
         named = tempfile.mkdtemp(prefix="placegraph-")
         spark.sparkContext.setCheckpointDir(named)
     return named
@@ -78,11 +81,21 @@ class Scratch:
             pass
 
 
+#: Bytes of an Arrow batch sent to Python: bounds what a task holds outside the heap, and in the worker.
+BATCH_BYTES = 8 << 20
+
+
 def ship(spark: SparkSession) -> SparkSession:
-    """Send this package to the Python workers (once a context), so that tasks can import it anywhere."""
+    """Send this package to the Python workers (once a context), so that tasks can import it anywhere.
+
+    Also lowers this session's limit of bytes in an Arrow batch from Spark's own to ``BATCH_BYTES`` (a runtime setting).
+    """
     import os
     import zipfile
 
+    limit = "spark.sql.execution.arrow.maxBytesPerBatch"
+    if spark.conf.get(limit) == "67108864b":  # nobody chose it
+        spark.conf.set(limit, str(BATCH_BYTES))
     sc = spark.sparkContext
     if getattr(sc, "_placegraph_shipped", None) != sc.applicationId:
         here = os.path.dirname(os.path.abspath(__file__))
