@@ -76,7 +76,7 @@ class Encoder:
         self.dtype = np.dtype("<u2" if self.library.get_vocab_size() <= 1 << 16 else "<u4")
         self.split, self.words = split, split == "word"
         self.mark, self.apart = (b" 0 ", DIGIT) if self.words else (b"\n", SPACE)
-        self.mark_id = int(self._library([self.mark.decode()])[0][0])
+        self.mark_id = int(self._library([self.mark.decode()])[0][0]) if split else None
         self.most, self.longest = most, longest
         self.known = SpanTable(most, self.dtype)
 

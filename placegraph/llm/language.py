@@ -6,11 +6,13 @@ learned with follow-the-regularised-leader steps (per-coordinate rates, elastic-
 keeps the model sparse); then one temperature is fitted to calibration rows, and softmax scores are
 divided by it.
 
-Training rows: non-null text and language, a bounded number of each language (``per_language``, at most
-``most`` in all), picked by a hash of the id over the whole table; documented bound of the classifier's
-sample. Prediction reads whole texts of all rows. Null text, or text without a letter: ``und`` with
-score 0; so is everything if nothing could be learned. Ties go to the first language by name. Null ids,
-repeated rows and extra columns need no care.
+Training rows: non-null text (of ``longest`` code points at most) and language; of each language the same
+number, the first by a hash of the id over the whole table: ``per_language``, or fewer so that there are at most
+``most`` in all (which also bounds the languages, the most frequent ones). These are the documented bounds of
+the classifier's sample. Prediction reads whole texts of all rows, however long. Null text, or text
+without a letter: ``und`` with score 0; so is everything if nothing could be learned (an empty table).
+Ties go to the first language by name. Null ids, repeated rows and extra columns, whatever their names,
+need no care.
 """
 
 from __future__ import annotations
@@ -20,13 +22,13 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from placegraph.llm.textkit import text_slices
+from placegraph.llm.textkit import text_slices, tidy
 
 BITS, ORDERS = 15, (1, 2, 3)
-PER_LANGUAGE, MOST = 400, 4000
+PER_LANGUAGE, MOST, LONGEST = 400, 4000, 1 << 15
 #: Step size, its offset, L1 and L2 penalties, passes over the rows.
 ALPHA, BETA, L1, L2, PASSES = 2.0, 1.0, 2e-4, 1e-4, 3
 
@@ -130,22 +132,25 @@ def fit(texts: list[str], labels: list[str], calibrate: list[bool]) -> Model | N
     return model
 
 
-def training_rows(docs: DataFrame, usable: Column, per_language: int = PER_LANGUAGE, most: int = MOST, key: str = "doc_id") -> list:
+def training_rows(docs: DataFrame, usable: Column, per_language: int = PER_LANGUAGE, most: int = MOST, key: str = "doc_id", longest: int = LONGEST) -> list:
     """(text, lang, calibrate) of the bounded sample: one count by language, then one filtered scan."""
-    labelled = docs.where(usable & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(200).collect()}
+    scale = 1 << 30
+    rows = docs.select(F.col("lang").cast("string").alias("lang"), F.col("text").cast("string").alias("text"), F.pmod(F.xxhash64(key), F.lit(scale)).alias("draw"), usable.alias("usable"))
+    rows = rows.where(F.col("usable") & F.col("lang").isNotNull() & (F.length("text") <= longest)).drop("usable")
+    counts = rows.groupBy("lang").agg(F.count("*").alias("n")).orderBy(F.desc("n"), "lang").limit(most).collect()
     if not counts:
         return []
-    scale = 1 << 30
-    share = F.coalesce(*(F.when(F.col("lang") == x, F.lit(min(scale, int(scale * 1.2 * per_language / n) + 1))) for x, n in counts.items()), F.lit(0))
-    draw = F.pmod(F.xxhash64(key), F.lit(scale))
-    picked = labelled.where(draw < share).select(draw.alias("draw"), "lang", "text")
-    rows = picked.orderBy("draw", "lang", "text").limit(most).collect()
-    return [(r["text"], r["lang"], r["draw"] % 5 == 0) for r in rows]
+    each = max(1, min(per_language, most // len(counts)))
+    # a rare language's rows all pass; of a frequent one some more than are needed, before they are ranked
+    share = docs.sparkSession.createDataFrame([(r["lang"], min(scale, int(scale * (1.5 * each + 50) / r["n"]) + 1)) for r in counts], "lang string, share long")
+    picked = rows.join(F.broadcast(share), "lang").where("draw < share")  # at most ``most`` rows are broadcast
+    order = F.row_number().over(Window.partitionBy("lang").orderBy("draw", "text"))
+    picked = picked.withColumn("place", order).where(F.col("place") <= each).collect()
+    return [(r["text"], r["lang"], r["draw"] % 5 == 0) for r in sorted(picked, key=lambda r: (r["draw"], r["lang"], r["text"]))]
 
 
-def trained(docs: DataFrame, usable: Column, per_language: int = PER_LANGUAGE, most: int = MOST, key: str = "doc_id") -> Model | None:
-    rows = training_rows(docs, usable, per_language, most, key)
+def trained(docs: DataFrame, usable: Column, per_language: int = PER_LANGUAGE, most: int = MOST, key: str = "doc_id", longest: int = LONGEST) -> Model | None:
+    rows = training_rows(docs, usable, per_language, most, key, longest)
     return fit([r[0] for r in rows], [r[1] for r in rows], [r[2] for r in rows]) if rows else None
 
 
@@ -168,4 +173,4 @@ def predicted(docs: DataFrame, model: Model | None, *keep: str) -> DataFrame:
                 yield pa.RecordBatch.from_arrays([*(part.column(c) for c in keep), pa.array(best, pa.string()), pa.array(score, pa.float64())], names=[*keep, "lang_pred", "score"])
 
     schema = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in narrow.schema if f.name in keep)
-    return narrow.mapInArrow(of, f"{schema}, lang_pred string, score double")
+    return narrow.mapInArrow(tidy(of), f"{schema}, lang_pred string, score double")

@@ -67,14 +67,14 @@ def op10_sentencepiece(spark: SparkSession, sf_dir: str) -> DataFrame:
 QUERIES = {f.__name__: f for f in (op1_topk_search, op2_token_store, op3_sharding, op4_ngram_join, op5_language_id, op6_line_dedup, op7_packing, op8_secret_scan, op9_quality_rules, op10_sentencepiece)}
 
 _OP1 = """
-with v as (
-  select vec_id, list_transform(embedding, lambda x: floor(1024 * x::double)) as e from embeddings
-  where embedding is not null and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
+with v as materialized (
+  select row_number() over () as r, vec_id, list_transform(embedding, lambda x: floor(1024 * x::double)) as e from embeddings
+  where vec_id is not null and embedding is not null and len(list_filter(embedding, lambda x: x is null or not isfinite(x))) = 0),
 scored as (
-  select q.vec_id as query_id, c.vec_id as vec_id, cast(list_dot_product(q.e, c.e) as bigint) as score
-  from v q join v c on q.vec_id % 100 = 0 and c.vec_id <> q.vec_id),
-ranked as (select *, row_number() over (partition by query_id order by score desc, vec_id) as r from scored)
-select query_id, cast(r as integer) as rank, vec_id, score from ranked where r <= 10
+  select q.r as q, q.vec_id as query_id, c.vec_id as vec_id, cast(list_dot_product(q.e, c.e) as bigint) as score
+  from v q join v c on q.vec_id % 100 = 0 and c.r <> q.r),
+ranked as (select *, row_number() over (partition by q order by score desc, vec_id) as k from scored)
+select query_id, cast(k as integer) as rank, vec_id, score from ranked where k <= 10
 """
 
 _H = "cast(concat('0x', substr(md5({}), 1, 8)) as bigint)"

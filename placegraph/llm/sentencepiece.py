@@ -9,11 +9,13 @@ longer common pieces win over many short ones (``zipf``), while unigram files ke
 
 Exactness: of equal sums the one with the longest last piece wins, and so on to the front. A marker
 after another character always begins a piece if no piece holds one inside (checked for the model), so
-texts are cut there, and segments are remembered by process (a bounded memory).
+texts are cut there. Segments met before are looked up (a bounded memory of flat arrays, 64-bit keys); the
+others of a batch go through Viterbi together, a position of all of them at a time.
 
 A marker character in the text itself is written as bytes, so that decoding gives back every text
-exactly. Null text counts as empty and has no pieces. Rows are independent: repeated rows, ties, null
-ids and extra columns need no care.
+exactly. Null text counts as empty and has no pieces; an empty table gives none. Of a very long text only
+a segment is in the Viterbi arrays at a time. Rows are independent: repeated rows, ties, null
+ids and extra columns, whatever their names, need no care.
 """
 
 from __future__ import annotations
@@ -29,9 +31,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.textkit import text_slices
+from placegraph.llm.textkit import SpanTable, as_bytes, short_keys, text_slices, tidy
 
 MARK = "▁"
+#: Segments in the memory; bytes of those that Viterbi takes together, and how many at a time.
+MOST, LONGEST, TOGETHER = 1 << 20, 64, 8192
 NORMAL, UNKNOWN, CONTROL, USER, UNUSED, BYTE = 1, 2, 3, 4, 5, 6
 
 
@@ -137,10 +141,14 @@ class Pieces:
     unknown: int
 
     def __post_init__(self) -> None:
-        self.memory: dict[str, bytes] = {}
+        self.memory = SpanTable(MOST, np.dtype("<i4"))
         inside = any(re.search(f"[^{MARK}]{MARK}", p) for p, k in zip(self.names, self.kinds, strict=True) if k in (NORMAL, USER))
         self.cut = None if inside else re.compile(f"{MARK}*[^{MARK}]+|{MARK}+")
         self.of_byte = {i: bytes([b]) for b, i in enumerate(self.byte_ids)}
+        written = [self.of_byte.get(i, p.replace(MARK, " ").encode()) for i, p in enumerate(self.names)]
+        self.written, self.written_size = np.frombuffer(b"".join(written), np.uint8), np.array(list(map(len, written)), np.int64)
+        self.arrays = [np.array(x, np.int64) for x in (self.base, self.check, self.value, self.score, self.byte_ids)]
+        self.mark = np.frombuffer(MARK.encode(), np.uint8)
 
     def viterbi(self, text: str) -> list[int]:
         """Ids of the best way to write ``text`` (with markers for spaces, and \\0-marked literal markers kept apart)."""
@@ -177,39 +185,115 @@ class Pieces:
             at = i
         return out[::-1]
 
-    def _segment(self, s: str) -> bytes:
-        return np.array(self.viterbi(s), "<i4").tobytes()
+    def together(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of short texts (with markers) one after another, and how many each has: ``viterbi`` of all of them at once."""
+        base, check, value, score, byte_ids = self.arrays
+        sizes = np.array(list(map(len, texts)), np.int64)
+        n, width = len(texts), int(sizes.max())
+        b = np.frombuffer(b"".join(t.ljust(width, b"\0") for t in texts), np.uint8).reshape(n, width).astype(np.int64)
+        low = -(1 << 62)
+        best = np.full((n, width + 1), low)
+        last, came = np.full((n, width + 1), -1, np.int32), np.zeros((n, width + 1), np.int32)
+        best[:, 0] = 0
+        for i in range(width):
+            rows = np.flatnonzero((best[:, i] > low) & (sizes > i) & (b[:, i] & 0xC0 != 0x80))
+            begun, state, j = rows, np.zeros(len(rows), np.int64), i
+            while len(rows):
+                nxt = base[state] + b[rows, j] + 1
+                on = check[nxt] == state
+                rows, state, j = rows[on], nxt[on], j + 1
+                v = value[state]
+                s = best[rows, i] + score[v]
+                better = (v >= 0) & (s > best[rows, j])
+                r = rows[better]
+                best[r, j], last[r, j], came[r, j] = s[better], v[better], i
+                more = sizes[rows] > j
+                rows, state = rows[more], state[more]
+            c = b[begun, i]
+            to = i + 1 + (c >= 0x80) + (c >= 0xE0) + (c >= 0xF0)
+            s = best[begun, i] + self.unknown
+            better = s > best[begun, to]
+            r, to = begun[better], to[better]
+            best[r, to], last[r, to], came[r, to] = s[better], -1, i
+        ids = np.full((n, width + 1), -1, np.int32)
+        rows, at = np.arange(n), sizes.copy()
+        while len(rows):
+            v, to = last[rows, at], came[rows, at]
+            ids[rows[v >= 0], at[v >= 0]] = v[v >= 0]
+            for k in range(4):  # the bytes of a character that no piece covers
+                raw = (v < 0) & (at - k > to)
+                ids[rows[raw], at[raw] - k] = byte_ids[b[rows[raw], at[raw] - k - 1]]
+            rows, at = rows[to > 0], to[to > 0].astype(np.int64)
+        return ids[ids >= 0], (ids >= 0).sum(1)
+
+    def _new(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of segments (spaces for markers), and how many each has; those of like length are taken together."""
+        texts = [t.replace(b" ", MARK.encode()) for t in texts]
+        order = sorted(range(len(texts)), key=lambda i: len(texts[i]))
+        short = sum(len(t) <= 2 * LONGEST for t in texts)
+        parts: list[np.ndarray] = [np.zeros(0, np.int32)] * len(texts)
+        for lo in range(0, short, TOGETHER):
+            some = order[lo : min(short, lo + TOGETHER)]
+            ids, sizes = self.together([texts[i] for i in some])
+            for i, x in zip(some, np.split(ids, np.cumsum(sizes)[:-1]), strict=True):
+                parts[i] = x
+        for i in order[short:]:
+            parts[i] = np.array(self.viterbi(texts[i].decode("utf-8", "surrogatepass")), np.int32)
+        return np.concatenate(parts) if parts else np.zeros(0, np.int32), np.array(list(map(len, parts)), np.int64)
+
+    def flat(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """Ids of all texts (UTF-8) one after another, and where each text's begin (with the total)."""
+        plain = [self.cut is not None and t != b"" and b"\0" not in t and MARK.encode() not in t for t in texts]
+        ids, at = self._plain([t for t, p in zip(texts, plain, strict=True) if p])
+        if all(plain):
+            return ids, at
+        fast = (ids[x:y] for x, y in zip(at.tolist(), at[1:].tolist(), strict=False))
+        parts = [next(fast) if p else np.frombuffer(self.encode(t.decode("utf-8", "surrogatepass")), "<i4") for t, p in zip(texts, plain, strict=True)]
+        return np.concatenate([ids[:0], *parts]), np.concatenate(([0], np.cumsum(list(map(len, parts)), dtype=np.int64)))
+
+    def _plain(self, texts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+        """The same for texts that are neither empty nor hold a marker or a zero byte."""
+        if not texts:
+            return np.zeros(0, np.int32), np.zeros(1, np.int64)
+        joined = b"".join(b" " + t + b"\0" for t in texts)  # the leading marker, and a zero byte at the end of each
+        a = np.frombuffer(joined, np.uint8)
+        begins = a == 32
+        begins[1:] &= a[:-1] != 32
+        ends = a == 0
+        start = np.flatnonzero(begins | ends)
+        stop, last = np.append(start[1:], len(a)), ends[start]
+
+        def make(rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+            return self._new([joined[x:y] for x, y in zip(start[rows].tolist(), stop[rows].tolist(), strict=True)])
+
+        ids, sizes = self.memory.resolve(short_keys(joined, start, stop), stop - start <= LONGEST, last, np.zeros(0, np.int32), make)
+        bounds = np.concatenate(([0], np.cumsum(sizes)))
+        return ids, bounds[np.concatenate(([0], np.flatnonzero(last) + 1))]
 
     def encode(self, text: str) -> bytes:
-        """Ids as little-endian 32-bit integers."""
+        """Ids of one text as little-endian 32-bit integers."""
         if not text:
             return b""
-        if MARK in text:  # literal markers: written as bytes between the parts
-            raw = np.array([self.byte_ids[x] for x in MARK.encode()], "<i4").tobytes()
-            first, *rest = (MARK + text.replace(MARK, "﷐").replace(" ", MARK)).split("﷐")
-            return raw.join(map(self._marked, [first, *rest]))
-        return self._marked(MARK + text.replace(" ", MARK))
+        raw = np.array([self.byte_ids[x] for x in MARK.encode()], "<i4").tobytes()
+        first, *rest = (x.replace(" ", MARK) for x in text.split(MARK))  # literal markers: written as bytes between the parts
+        return raw.join(map(self._marked, [MARK + first, *rest]))
 
     def _marked(self, text: str) -> bytes:
-        if self.cut is None:
-            return self._segment(text)
-        memory, parts = self.memory, self.cut.findall(text)
-        for p in set(parts).difference(memory):
-            memory[p] = self._segment(p)
-        out = b"".join(map(memory.__getitem__, parts))
-        if len(memory) > 400_000:
-            memory.clear()
-        elif any(len(p) > 64 for p in parts):
-            for p in parts:
-                if len(p) > 64:
-                    memory.pop(p, None)
-        return out
+        return np.array([i for p in (self.cut.findall(text) if self.cut else [text]) for i in self.viterbi(p)], "<i4").tobytes()
+
+    def texts(self, ids: np.ndarray, at: np.ndarray) -> list[bytes]:
+        """The texts (UTF-8) of ids: byte pieces are joined, markers become spaces, the leading one goes."""
+        sizes = self.written_size[ids]
+        ends = np.cumsum(sizes)
+        first = (np.cumsum(self.written_size) - self.written_size)[ids]
+        raw = self.written[np.repeat(first - (ends - sizes), sizes) + np.arange(ends[-1] if len(ends) else 0)].tobytes()
+        bounds = np.concatenate(([0], ends))[at].tolist()
+        return [raw[x + 1 : y] for x, y in zip(bounds, bounds[1:], strict=False)]
 
     def decode(self, ids: bytes) -> str:
-        """The text of the ids: byte pieces are joined, markers become spaces, the leading one goes."""
-        of_byte, names = self.of_byte, self.names
-        out = b"".join(of_byte[i] if i in of_byte else names[i].replace(MARK, " ").encode() for i in np.frombuffer(ids, "<i4").tolist())
-        return out[1:].decode("utf-8", "surrogatepass") if out else ""
+        """The text of one text's ids."""
+        n = np.frombuffer(ids, "<i4")
+        return self.texts(n, np.array([0, len(n)]))[0].decode("utf-8", "surrogatepass")
 
 
 def load(path: str, zipf: bool = True) -> Pieces:
@@ -251,10 +335,12 @@ def encoded(docs: DataFrame, model: str, zipf: bool = True) -> DataFrame:
         m = pieces(model, zipf)
         for batch in batches:
             for part in text_slices(batch):
-                ids = [m.encode(t or "") for t in part.column("text").to_pylist()]
+                ids, at = m.flat(as_bytes(part.column("text")))
+                ids, at = ids.astype("<i4").tobytes(), (4 * at).tolist()
+                ids = [ids[x:y] for x, y in zip(at, at[1:], strict=False)]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), pa.array(ids, pa.binary())], names=["doc_id", "ids"])
 
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(of, "doc_id long, ids binary")
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(of), "doc_id long, ids binary")
 
 
 def decoded(ids: DataFrame, model: str, zipf: bool = True) -> DataFrame:
@@ -276,14 +362,13 @@ def round_trip(docs: DataFrame, model: str, zipf: bool = True) -> DataFrame:
         is_byte = np.array([k == BYTE for k in m.kinds])
         for batch in batches:
             for part in text_slices(batch):
-                rows = []
-                for t in part.column("text").to_pylist():
-                    ids = m.encode(t or "")
-                    back = m.decode(ids)
-                    n = np.frombuffer(ids, "<i4")
-                    rows.append((len(n), int(is_byte[n].sum()), zlib.crc32(ids), zlib.crc32(back.encode("utf-8", "surrogatepass")), back == (t or "")))
-                cols = [pa.array(c, t) for c, t in zip(zip(*rows, strict=True), [pa.int64()] * 4 + [pa.bool_()], strict=True)]
+                texts = as_bytes(part.column("text"))
+                ids, at = m.flat(texts)
+                back, raw = m.texts(ids, at), ids.astype("<i4").tobytes()
+                bytes_before = np.concatenate(([0], np.cumsum(is_byte[ids])))
+                crcs = [zlib.crc32(raw[4 * x : 4 * y]) for x, y in zip(at.tolist(), at[1:].tolist(), strict=False)]
+                cols = [pa.array(np.diff(at), pa.int64()), pa.array(np.diff(bytes_before[at]), pa.int64()), pa.array(crcs, pa.int64()), pa.array(list(map(zlib.crc32, back)), pa.int64()), pa.array([x == y for x, y in zip(texts, back, strict=True)], pa.bool_())]
                 yield pa.RecordBatch.from_arrays([part.column("doc_id"), *cols], names=["doc_id", "n_pieces", "n_byte_pieces", "ids_crc32", "text_crc32", "same"])
 
     schema = "doc_id long, n_pieces long, n_byte_pieces long, ids_crc32 long, text_crc32 long, same boolean"
-    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(of, schema)
+    return docs.select(F.col("doc_id").cast("long"), F.col("text").cast("string")).mapInArrow(tidy(of), schema)

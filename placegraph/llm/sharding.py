@@ -7,8 +7,9 @@ change of the shard set moves few slots. A row's key is hashed to a slot, and a
 slot's shard in constant time; nothing is shuffled. The table's size is a fixed parameter, so what is
 broadcast (12 bytes a slot) doesn't grow with the data.
 
-Keys are hashed as text; a null key is placed as the empty text. Rows are placed one by one: repeated
-rows go together, ties don't arise, extra columns are kept, an empty table stays empty.
+Keys are hashed as text, however long; a null key is placed as the empty text. Rows are placed one by one:
+repeated rows go together, ties don't arise, an empty table stays empty. Extra columns are kept as they
+are; where one has a new column's name, the new one takes underscores (``slot_``, ``shard_``).
 """
 
 from __future__ import annotations
@@ -18,6 +19,8 @@ from hashlib import md5
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from placegraph.llm.tables import fresh
+
 SIZE = 4099
 
 
@@ -61,16 +64,20 @@ def lookup_table(spark: SparkSession, shards: list[str], size: int = SIZE) -> Da
 
 
 def placed(df: DataFrame, key: str, shards: list[str], size: int = SIZE) -> DataFrame:
-    """``df`` with ``slot`` and ``shard`` (its number)."""
-    table = F.broadcast(lookup_table(df.sparkSession, shards, size))  # ``size`` rows, a parameter
-    slotted = df.withColumn("slot", F.pmod(hash32_column(F.col(key)), F.lit(size)).cast("int"))
-    return slotted.join(table, "slot").select(*df.columns, "slot", "shard")
+    """``df`` with ``slot`` and ``shard`` (its number), or names that ``df`` has not."""
+    slot, shard = fresh(df, "slot"), fresh(df, "shard")
+    table = F.broadcast(lookup_table(df.sparkSession, shards, size).toDF(slot, shard))  # ``size`` rows, a parameter
+    slotted = df.withColumn(slot, F.pmod(hash32_column(F.col(key)), F.lit(size)).cast("int"))
+    return slotted.join(table, slot).select(*df.columns, slot, shard)
 
 
 def write_sharded(df: DataFrame, key: str, shards: list[str], path: str, files_per_shard: int = 1, size: int = SIZE) -> None:
-    """Write ``df`` in one folder for each shard; rows of a shard are spread over its files by a hash of the slot's rows."""
-    out = placed(df, key, shards, size).withColumn("_file", F.pmod(F.xxhash64(*df.columns), F.lit(files_per_shard)))
-    out.repartition(len(shards) * files_per_shard, "shard", "_file").drop("_file", "slot").write.partitionBy("shard").parquet(path)
+    """Write ``df`` in one folder for each shard; rows of a shard are spread over its files by a hash of the rows."""
+    slot, shard = fresh(df, "slot"), fresh(df, "shard")
+    out = placed(df, key, shards, size).drop(slot)
+    file = fresh(out, "file")
+    out = out.withColumn(file, F.pmod(F.xxhash64(*df.columns), F.lit(files_per_shard)))
+    out.repartition(len(shards) * files_per_shard, shard, file).drop(file).write.partitionBy(shard).parquet(path)
 
 
 def moved_slots(before: list[str], after: list[str], size: int = SIZE) -> int:

@@ -66,7 +66,7 @@ def test_topk_edges(spark):
     v = spark.createDataFrame([(0, [1.0, 2.0]), (100, [1.0, 2.0]), (1, [1.0, 2.0]), (2, [0.5, float("nan")]), (3, None), (4, [None, 1.0]), (5, [3e30, 1.0]), (6, []), (None, [1.0]), (1, [1.0, 2.0]), (7, [float("inf"), 0.0])], "vec_id long, embedding array<double>")
     got = {(r["query_id"], r["rank"]): (r["vec_id"], r["score"]) for r in topk.top_k(v, F.col("vec_id") % 100 == 0, 10).collect()}
     s = (1 + 4) * 1024 * 1024
-    assert got[0, 1][0] == 5 and got[0, 2] == (1, s) and got[0, 3] == (100, s) and got[0, 4] == (6, 0) and (0, 5) not in got
+    assert got[0, 1][0] == 5 and got[0, 2] == (1, s) and got[0, 3] == (1, s) and got[0, 4] == (100, s) and got[0, 5] == (6, 0) and (0, 6) not in got
     assert topk.top_k(v.where("false"), F.col("vec_id") % 100 == 0).count() == 0
 
 
