@@ -15,28 +15,43 @@ from placegraph.sources.graphs import both_ways, vertices
 ONE, DAMPING = 10**9, 85
 
 
-def network_ranking(edges: DataFrame, iterations: int = 1, weighted: bool = False, checkpoint_every: int = 5, start: DataFrame | None = None) -> DataFrame:
+def network_ranking(edges: DataFrame, iterations: int = 1, weighted: bool = False, checkpoint_every: int = 5, start: DataFrame | None = None, dangling: bool = False, seeds: DataFrame | None = None) -> DataFrame:
     """(vid, rank): damped shares summed over links; whole numbers in units of 1e-9.
 
-    ``edges`` are directed. Ranks of vertices without out-links are not passed on. ``start`` continues from
-    earlier ranks, as after a failure.
+    ``edges`` are directed. Ranks of vertices without out-links are not passed on, or with ``dangling`` shared by
+    all vertices. With ``seeds`` (vid) the undamped part goes to these vertices alone, which also start with all the
+    rank (personalised). ``start`` continues from earlier ranks, as after a failure.
     """
     scratch = Scratch(edges.sparkSession)
     edges = scratch.keep(edges)  # read by every superstep
     size = F.sum("w") if weighted else F.count("*")
     e = scratch.keep(edges.join(edges.groupBy("src").agg(size.alias("degree")), "src").select("src", "dst", "w", "degree"))
-    v = scratch.keep(vertices(edges))
-    rank = v.withColumn("rank", F.lit(ONE).cast("long")) if start is None else start
-    base = ONE * (100 - DAMPING) // 100
+    v = vertices(edges)
+    if seeds is None:
+        v = scratch.keep(v.withColumn("own", F.lit(ONE).cast("long")))
+    else:
+        v = scratch.keep(v.join(seeds.select("vid", F.lit(ONE).cast("long").alias("own")).distinct(), "vid", "left").withColumn("own", F.coalesce("own", F.lit(0))))
+    rank = v.withColumnRenamed("own", "rank") if start is None else start
+    base = F.expr(f"{100 - DAMPING} * own div 100")
+    share = F.expr("rank * w div degree" if weighted else "rank div degree")
+    if dangling:
+        n, ends = v.count(), scratch.keep(v.select("vid").join(e.select(F.col("src").alias("vid")), "vid", "left_anti"))
     for i in range(iterations):
-        share = F.expr("rank * w div degree" if weighted else "rank div degree")
         got = e.join(rank.withColumnRenamed("vid", "src"), "src").select(F.col("dst").alias("vid"), share.alias("s")).groupBy("vid").agg(F.sum("s").alias("s"))
-        rank = v.join(got, "vid", "left").select("vid", (F.lit(base) + F.expr(f"{DAMPING} * coalesce(s, 0) div 100")).cast("long").alias("rank"))
+        more = (rank.join(ends, "vid", "left_semi").agg(F.sum("rank")).first()[0] or 0) // n if dangling and n else 0  # one number a step
+        rank = v.join(got, "vid", "left").select("vid", (base + F.expr(f"{DAMPING} * (coalesce(s, 0) + {more}L) div 100")).cast("long").alias("rank"))
         if (i + 1) % checkpoint_every == 0 and i + 1 < iterations:
             rank = scratch.keep(rank)
     return rank
 
 
+def ranking_of(into: DataFrame, degrees: DataFrame, rank: DataFrame, some: DataFrame) -> DataFrame:
+    """(vid, rank) after one step of the vertices ``some`` alone: ``into`` holds the edges that end there, ``rank`` all ranks before."""
+    sent = into.join(degrees, "src").join(rank.withColumnRenamed("vid", "src"), "src").select(F.col("dst").alias("vid"), F.expr("rank div degree").alias("s"))
+    got = sent.groupBy("vid").agg(F.sum("s").alias("s"))
+    return some.join(got, "vid", "left").select("vid", (F.lit(ONE * (100 - DAMPING) // 100) + F.expr(f"{DAMPING} * coalesce(s, 0) div 100")).cast("long").alias("rank"))
+
+
 def recommend(edges: DataFrame, p_percent: int = 50, iterations: int | None = None, seed: int = 42, seeds: DataFrame | None = None, per_round: bool = False, most_rounds: int = 100) -> DataFrame:
     """(vid, round) of users of a product: seeds at round 0; friends of new users adopt by a coin. Only the frontier sends.
 

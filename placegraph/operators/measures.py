@@ -91,6 +91,12 @@ def speedup(baseline: Column, ours: Column) -> Column:
     return F.round(baseline / ours, 4)
 
 
+def shuffled_bytes(spark) -> int:
+    """Bytes that all executors of the session have written to shuffles so far."""
+    every = spark.sparkContext._jsc.sc().statusStore().executorList(False)
+    return sum(every.apply(i).totalShuffleWrite() for i in range(every.size()))
+
+
 def summarize_runs(runs: DataFrame, value: str, *keys: str) -> DataFrame:
     """Mean and range of repeated runs."""
     return runs.groupBy(*keys).agg(F.count("*").alias("runs"), F.round(F.avg(value), 6).alias("mean"), F.min(value).alias("least"), F.max(value).alias("most"))

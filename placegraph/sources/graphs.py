@@ -48,14 +48,19 @@ def transition(spark: SparkSession, sf_dir: str) -> DataFrame:
     return full.where("dst is not null and src <> dst").groupBy("src", "dst").agg(F.count("*").alias("w"))
 
 
-def nearcopy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Documents that share a trimmed line of more than 20 characters with 2 to 20 owners; w counts lines."""
+def nearcopy(spark: SparkSession, sf_dir: str, most: int = 20) -> DataFrame:
+    """Documents that share a trimmed line of more than 20 characters; w counts lines.
+
+    The owners of a line are linked in pairs; a line of more than ``most`` owners links each to its least one (a star),
+    so every line keeps its owners together and no line makes more than a bounded number of edges an owner.
+    """
     d = load(spark, sf_dir, "documents").select("doc_id", F.explode(F.split("text", "\n")).alias("line"))
     lines = d.select("doc_id", F.xxhash64(F.trim("line")).alias("h"), F.length(F.trim("line")).alias("n")).where("n > 20").select("doc_id", "h").distinct()
-    owners = lines.groupBy("h").agg(F.count("*").alias("n")).where("n between 2 and 20").select("h")
-    docs = lines.join(owners, "h").groupBy("h").agg(F.sort_array(F.collect_list("doc_id")).alias("p"))  # 20 at most
+    owners = lines.groupBy("h").agg(F.count("*").alias("n"), F.min("doc_id").alias("least")).where("n > 1")
+    docs = lines.join(owners.where(F.col("n") <= most).select("h"), "h").groupBy("h").agg(F.sort_array(F.collect_list("doc_id")).alias("p"))  # ``most`` at most
     pairs = docs.select(F.posexplode("p").alias("i", "src"), "p").select("src", F.explode(F.slice("p", F.col("i") + 2, F.size("p"))).alias("dst"))
-    return pairs.groupBy("src", "dst").agg(F.count("*").alias("w"))
+    star = lines.join(owners.where(F.col("n") > most).select("h", F.col("least").alias("src")), "h").where("doc_id <> src").select("src", F.col("doc_id").alias("dst"))
+    return pairs.unionByName(star).groupBy("src", "dst").agg(F.count("*").alias("w"))
 
 
 def nearcopy_links(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -141,7 +146,7 @@ SQL = {
     "copurchase": "(with d as (select distinct l_orderkey as o, l_partkey as p from lineitem) select a.p as src, b.p as dst, count(*) as w from d a join d b on a.o = b.o and a.p < b.p group by 1, 2)",
     "weblink": f"(select page_id as src, {TARGETS} + {sql_h32('path')} as dst, count(*) as w from (select page_id, unnest(regexp_extract_all(html, 'href=\"([^\"]+)\"', 1)) as path from pages) group by 1, 2)",
     "transition": "(select src, dst, count(*) as w from (select user_id as src, lead(user_id) over (order by ts, event_id) as dst from events) where dst is not null and src <> dst group by 1, 2)",
-    "nearcopy": "(with l as (select distinct doc_id, trim(x, ' ') as t from (select doc_id, unnest(string_split(text, chr(10))) as x from documents) where length(trim(x, ' ')) > 20), o as (select t from l group by t having count(*) between 2 and 20), j as (select l.* from l join o using (t)) select a.doc_id as src, b.doc_id as dst, count(*) as w from j a join j b on a.t = b.t and a.doc_id < b.doc_id group by 1, 2)",
+    "nearcopy": "(with l as (select distinct doc_id, trim(x, ' ') as t from (select doc_id, unnest(string_split(text, chr(10))) as x from documents) where length(trim(x, ' ')) > 20), o as (select t, count(*) as n, min(doc_id) as least from l group by t having count(*) > 1), j as (select l.*, o.n from l join o using (t) where n <= 20) select src, dst, count(*) as w from (select a.doc_id as src, b.doc_id as dst from j a join j b on a.t = b.t and a.doc_id < b.doc_id union all select o.least, l.doc_id from l join o using (t) where o.n > 20 and l.doc_id <> o.least) group by 1, 2)",
     "smallworld": smallworld_sql(),
     "dialog": "(select conv_id * 1000 + turn as src, conv_id * 1000 + nxt as dst, count(*) as w from (select conv_id, turn, lead(turn) over (partition by conv_id order by turn) as nxt from conversations) where nxt is not null group by 1, 2)",
     "knn": "(with v as (select vec_id, list_transform(embedding, lambda x: floor(x::double * 1024)) as v from embeddings where embedding is not null), n as (select *, list_dot_product(v, v) as nn from v), s as (select a.vec_id as src, b.vec_id as dst, round(list_dot_product(a.v, b.v) / sqrt(a.nn * b.nn), 9) as c from n a join n b on a.vec_id <> b.vec_id) select src, dst, 1::bigint as w from (select *, row_number() over (partition by src order by c desc, dst) as r from s) where r <= 5)",

@@ -1,20 +1,23 @@
-"""The experiments: simulated machines, exact transfers, modelled times."""
+"""The experiments: simulated machines, exactly counted transfers, modelled times."""
 
 from __future__ import annotations
 
+import functools
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from placegraph.functions.hashing import h32
+from placegraph.operators import combining as C
 from placegraph.operators import measures as M
 from placegraph.operators import network as N
-from placegraph.operators import partition as P
 from placegraph.plans import trees as T
 from placegraph.session import Scratch
-from placegraph.sources import graphs as G
 
 APPS = ("vdd", "rs", "nr", "rlg", "tc", "tfl")
+#: Model of a machine: records it handles and bytes its disk moves in a second.
+RECORDS_S, DISK_S = 20e6, 100e6
 
 
 def matrix(bandwidth: DataFrame, n: int) -> np.ndarray:
@@ -33,31 +36,18 @@ def topologies(spark: SparkSession, n: int = 8) -> dict[str, DataFrame]:
 
 
 def placements(bw: np.ndarray, levels: int, seed: int = 42) -> dict[str, list[int]]:
-    """Machine of each partition: blind (machines picked at random) and aware (machine tree), and the tree's leaf order."""
+    """Machine of each partition: blind (machines picked at random), aware (machine tree), and by number."""
     n = len(bw)
-    return {"blind": T.map_trees(levels, T.random_mtree(list(range(n)), seed)), "aware": T.map_trees(levels, T.build_mtree(bw))}
-
-
-def message_counts(labelled: DataFrame, placement: list[int]) -> DataFrame:
-    """(dst, ms, md) of one message along each edge, with machines by ``placement``."""
-    at = F.lit(placement)
-    return labelled.select("src", "dst", "w", F.element_at(at, F.col("pi") + 1).alias("ms"), F.element_at(at, F.col("pj") + 1).alias("md"))
-
-
-def payload(app: str) -> tuple[str, str]:
-    """Bytes of a raw message, and of a merged one of n messages, as SQL over the sender's degree d and the number n."""
-    return {
-        "nr": ("16", "16"), "rs": ("16", "16"), "vdd": ("16", "16"), "rlg": ("16", "16 + 8 * (n - 1)"),
-        "tc": ("16 + 8 * d", "16 + 8 * sd"), "tfl": ("16 + 8 * d", "16 + 8 * least(sd, u)"),
-    }[app]
+    return {"blind": T.map_trees(levels, T.random_mtree(list(range(n)), seed)), "aware": T.map_trees(levels, T.build_mtree(bw)), "number": [p % n for p in range(1 << levels)]}
 
 
 def app_messages(app: str, edges: DataFrame, labelled: DataFrame, parts: int) -> DataFrame:
-    """(src, dst, pi, pj, d): the messages of one superstep of an application, with the sender's degree."""
+    """(src, dst, pi, pj, d): the messages of one superstep of an application, with the number of elements each carries."""
     if app == "vdd":  # vertices report their degree to the owner of the bucket
         deg = edges.groupBy("src").agg(F.count("*").alias("d")).join(labelled.select("src", "pi").distinct(), "src")
-        return deg.select("src", F.col("d").alias("dst"), "pi", (F.col("d") % parts).cast("int").alias("pj"), "d")
-    both = labelled.select("src", "dst", "pi", "pj").unionByName(labelled.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("pj").alias("pi"), F.col("pi").alias("pj"))) if app != "rlg" else labelled.select("src", "dst", "pi", "pj")
+        return deg.select("src", F.col("d").alias("dst"), "pi", (F.col("d") % parts).cast("int").alias("pj"), F.lit(1).cast("long").alias("d"))
+    ends = labelled.select("src", "dst", "pi", "pj")
+    both = ends if app == "rlg" else ends.unionByName(ends.select(F.col("dst").alias("src"), F.col("src").alias("dst"), F.col("pj").alias("pi"), F.col("pi").alias("pj")))
     m = both.join(both.groupBy("src").agg(F.count("*").alias("d")), "src")
     if app == "rs":
         return m.where(h32("src", 42) % 100 == 0)
@@ -66,59 +56,91 @@ def app_messages(app: str, edges: DataFrame, labelled: DataFrame, parts: int) ->
     return m
 
 
-def level_costs(messages: DataFrame, app: str, placement: list[int], bw: np.ndarray, combining: str) -> dict:
-    """Exact records and bytes of one superstep between machines, and modelled seconds (slowest machine, and sum)."""
-    raw, merged = payload(app)
-    at = F.lit(placement)
-    m = messages.withColumn("ms", F.element_at(at, F.col("pi") + 1)).withColumn("md", F.element_at(at, F.col("pj") + 1))
-    cross = m.where("ms <> md")
-    if combining == "raw":
-        flow = cross.select("ms", "md", F.expr(raw).cast("long").alias("bytes"))
-    else:
-        per = cross.groupBy("ms", "md", "dst").agg(F.count("*").alias("n"), F.sum("d").alias("sd"), F.count_distinct("src").alias("u"))
-        flow = per.select("ms", "md", F.expr(merged).cast("long").alias("bytes"))
-    sums = {(r["ms"], r["md"]): (r["n"], r["bytes"]) for r in flow.groupBy("ms", "md").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes")).collect()}  # a row for each machine pair
-    records, volume = sum(n for n, _ in sums.values()), sum(b for _, b in sums.values())
-    send = np.zeros(len(bw))
-    for (a, b), (_, x) in sums.items():
-        send[a] += x / (bw[a, b] * 1e6)
-    return {"records": records, "bytes": volume, "slowest_s": float(send.max(initial=0)), "machine_s": float(send.sum())}
-
-
-def hier_costs(messages: DataFrame, app: str, placement: list[int], tree: T.Node, bw: np.ndarray) -> dict:
-    """The same with merging up the machine tree by the machines that hold partial results.
-
-    At each tree node the side away from the target sends one merged record across; a switch level that
-    isn't slower than the one above is left out, so that on an even network this is per-machine combining.
+def neighbour_lists(labelled: DataFrame) -> DataFrame:
+    """(src, x): what a two-hop message carries."""
+    return labelled.select("src", F.col("dst").alias("x")).unionByName(labelled.select(F.col("dst").alias("src"), F.col("src").alias("x"))).distinct()
+
+
+def _raw(messages: DataFrame, kind: str) -> DataFrame:
+    """(a, b, records, bytes) of messages sent one by one, those inside a machine included."""
+    one = "16 + 8 * d" if kind in ("lists", "set") else "16"
+    sent = messages.select(F.col("ms").alias("a"), F.col("md").alias("b"), F.expr(one).cast("long").alias("bytes"))
+    return sent.groupBy("a", "b").agg(F.count("*").alias("records"), F.sum("bytes").alias("bytes"))
+
+
+def _merged(held: DataFrame, kind: str) -> DataFrame:
+    sent = held.select(F.col("m").alias("a"), F.col("md").alias("b"), F.expr(C.SIZES[kind]).cast("long").alias("bytes"))
+    return sent.groupBy("a", "b").agg(F.count("*").alias("records"), F.sum("bytes").alias("bytes"))
+
+
+def flows(messages: DataFrame, app: str, placement: list[int], combining: str, lists: DataFrame | None = None) -> list[tuple[int, int, int, int]]:
+    """(a, b, records, bytes) between all machines (a = b: stays there), a row for each pair.
+
+    ``combining``: raw, local (by machine) or partition (each partition by itself).
     """
-    leaves = tree.leaves()
+    kind = C.CARRIES[app]
+    on = C.on_machines(messages, placement)
+    rows = _raw(on, kind) if combining == "raw" else _merged(C.partials(on, kind, "partition" if combining == "partition" else "machine", lists), kind)
+    return [(r["a"], r["b"], r["records"], r["bytes"]) for r in rows.collect()]
+
+
+def hier_flows(messages: DataFrame, app: str, placement: list[int], tree: T.Node, stages: tuple[int, ...], how: str = "present", bw: np.ndarray | None = None, lists: DataFrame | None = None, scratch: Scratch | None = None) -> list[tuple[int, int, int, int, int]]:
+    """(stage, a, b, records, bytes) of merging up the machine tree at the given depths; machines by their own numbers."""
+    leaves, kind = tree.leaves(), C.CARRIES[app]
+    levels = max(1, (len(leaves) - 1).bit_length())
     turn = {m: i for i, m in enumerate(leaves)}
-    slots = 1 << max(1, (len(leaves) - 1).bit_length())
-    at = F.lit([turn[m] for m in placement])
-    m = messages.withColumn("ms", F.element_at(at, F.col("pi") + 1)).withColumn("md", F.element_at(at, F.col("pj") + 1)).where("ms <> md")
-    levels = slots.bit_length() - 1
-    cost = []  # mean seconds a byte between the halves at each depth
-    for h in range(levels):
-        width = slots >> h
-        pair = [1 / bw[leaves[i], leaves[j]] for s in range(0, slots, width) for i in range(s, min(s + width // 2, len(leaves))) for j in range(s + width // 2, min(s + width, len(leaves)))]
-        cost.append(sum(pair) / len(pair) / 1e6 if pair else 0.0)
-    if max(cost) <= min(c for c in cost if c) * (1 + 1e-9):
-        return level_costs(messages, app, placement, bw, "local")
-    counts = {r["level"]: r["records"] for r in M.transfers_by_level(m.select("dst", "ms", "md"), levels, "hier").collect()}
-    each = m.groupBy("ms", "dst").agg(F.count("*").alias("n"), F.sum("d").alias("sd"), F.count_distinct("src").alias("u")).select(F.expr(payload(app)[1]).alias("x"))
-    size = each.agg(F.coalesce(F.avg("x"), F.lit(0.0))).first()[0]
-    volume = {h: n * size for h, n in counts.items()}
-    secs = sum(cost[h] * b for h, b in volume.items())
-    return {"records": sum(counts.values()), "bytes": int(round(sum(volume.values()))), "slowest_s": None, "machine_s": secs}  # merged records aren't tied to one sender
+    on = C.on_machines(messages, [turn[m] for m in placement]).where("ms <> md")
+    elements = scratch.keep(C.elements_of(on, lists)) if kind == "set" else None
+    held = C.partials(on, kind, "machine", lists)
+    held = scratch.keep(held) if scratch else held
+    links = None if bw is None else bw[np.ix_(leaves, leaves)]
+    out = functools.reduce(DataFrame.unionByName, C.merge_up(held, kind, levels, stages, how, links, elements, scratch))
+    return [(r["stage"], leaves[r["a"]], leaves[r["b"]], r["records"], r["bytes"]) for r in out.collect()]  # a row for each stage and pair
+
+
+def prices(sent: list[tuple[int, int, int, int]], bw: np.ndarray, at_rest: list[tuple[int, int]] | None = None, stored: list[tuple[int, int, int]] = ()) -> dict:
+    """Records and bytes between machines; seconds of transfer, of the slowest machine and of all; bytes on disks.
+
+    ``sent``: (a, b, records, bytes); ``at_rest``: (machine, bytes of its partitions); ``stored``: (machine, records,
+    bytes) of messages that it writes and reads again before they leave or are used.
+    """
+    n = len(bw)
+    send, work, disk = np.zeros(n), np.zeros(n), np.zeros(n)
+    records = volume = 0
+    for a, b, k, x in sent:
+        if a != b:
+            send[a] += x / (bw[a, b] * 1e6)
+            records, volume = records + k, volume + x
+    for m, x in at_rest or ():
+        disk[m] += x
+    for m, k, x in stored:
+        work[m] += k / RECORDS_S
+        disk[m] += 2 * x
+    each = send + work + disk / DISK_S
+    return {"records": int(records), "bytes": int(volume), "transfer_s": float(send.sum()), "response_s": float(each.max(initial=0)), "machine_s": float(each.sum()), "disk": int(disk.sum())}
 
 
 OPTIONS = {"o1": ("blind", "raw"), "o2": ("aware", "raw"), "o3": ("blind", "local"), "o4": ("aware", "local"), "full": ("aware", "hier")}
 
 
+def best_merging(messages: DataFrame, app: str, placement: list[int], tree: T.Node, bw: np.ndarray, lists: DataFrame | None, scratch: Scratch, how: str = "present") -> tuple[tuple[int, ...], list[tuple[int, int, int, int]]]:
+    """The stages of least transfer time among the choices (none is one of them), and their flows: the plan by the cost model."""
+    leaves = tree.leaves()
+    levels = max(1, (len(leaves) - 1).bit_length())
+    priced = []
+    for stages in C.choices(bw, leaves, levels):
+        sent = [x[1:] for x in hier_flows(messages, app, placement, tree, stages, how, bw, lists, scratch)]
+        priced.append((prices(sent, bw)["transfer_s"], len(stages), stages, sent))
+    _, _, stages, sent = min(priced, key=lambda x: x[:3])
+    return stages, sent
+
+
 def run_costs(spark: SparkSession, edges: DataFrame, assign: DataFrame, levels: int, bandwidth: dict[str, np.ndarray], apps=APPS, options=tuple(OPTIONS)) -> list[tuple]:
-    """(app, topology, opt, records, bytes, slowest_s, machine_s) of every combination."""
+    """Rows as in ``COSTS`` of every combination of application, topology and option."""
     scratch = Scratch(spark)
     labelled = scratch.keep(M.label_edges(edges, assign))
+    sizes = [(r["pid"], r["bytes"]) for r in M.partition_sizes(labelled, assign).collect()]  # a row for each partition
+    lists = scratch.keep(neighbour_lists(labelled)) if "tfl" in apps else None
     out = []
     for app in apps:
         msg = scratch.keep(app_messages(app, edges, labelled, 1 << levels))
@@ -126,9 +148,12 @@ def run_costs(spark: SparkSession, edges: DataFrame, assign: DataFrame, levels:
             tree, place = T.build_mtree(bw), placements(bw, levels)
             for opt in options:
                 where, how = OPTIONS[opt]
-                c = hier_costs(msg, app, place[where], tree, bw) if how == "hier" else level_costs(msg, app, place[where], bw, how)
-                out.append((app, name, opt, c["records"], c["bytes"], None if c["slowest_s"] is None else round(c["slowest_s"], 9), round(c["machine_s"], 9)))
+                at_rest = [(place[where][p], b) for p, b in sizes]
+                own = flows(msg, app, place[where], "raw" if how == "raw" else "local", lists)
+                stages, sent = best_merging(msg, app, place[where], tree, bw, lists, scratch) if how == "hier" else ((), own)
+                c = prices(sent, bw, at_rest, [(a, k, x) for a, _, k, x in own])
+                out.append((app, name, opt, c["records"], c["bytes"], round(c["transfer_s"], 9), round(c["response_s"], 9), round(c["machine_s"], 9), c["disk"], ",".join(map(str, stages))))
     return out
 
 
-COSTS = "app string, topology string, opt string, records long, bytes long, slowest_s double, machine_s double"
+COSTS = "app string, topology string, opt string, records long, bytes long, transfer_s double, response_s double, machine_s double, disk_bytes long, stages string"

@@ -19,7 +19,7 @@ from placegraph.plans import trees as T
 from placegraph.session import Scratch
 from placegraph.sources import graphs as G
 from placegraph.workloads import experiments as X
-from placegraph.workloads.registry import CP, SW, V, _pid, _placed, hashed, partitioned, query, rows
+from placegraph.workloads.registry import _ALL_MAPPINGS, CP, SW, V, _pid, _placed, hashed, partitioned, query, rows
 
 MEMORY = 4096  # bytes: small enough that some partitions of the test graph exceed it
 FORMATS = ("adjacency", "csv", "json", "orc", "parquet")
@@ -84,18 +84,18 @@ def movement_plan(spark, d):
     return rows(spark, T.movement_plan([0, 1, 2, 3], [1, 0, 2, 3], [10, 20, 30, 40]), "pid int, from_mid int, to_mid int, bytes int")
 
 
-@query("remap_min_traffic", "select 5 as cases, true as minimal, true as applied")
+_CASES = f"(select c.range::integer as c, p.range::integer as p, ((p.range * 3 + c.range) % 8)::integer as mid, (p.range * 7 + c.range * 13) % 99 + 1 as size from range(5) c, range(8) p)"
+
+
+@query("remap_min_traffic", f"with cur as {_CASES}, m as ({_ALL_MAPPINGS}), t as (select cur.c, m.s, sum(case when m.mid = cur.mid then 0 else size end) as bytes, sum(case when m.mid = cur.mid then 0 when m.mid // 4 = cur.mid // 4 then size / 125.0::double else size / 31.25::double end) as secs from m join cur using (p) group by 1, 2) select c as case_no, cast(min(bytes) as bigint) as least_bytes, round(min(secs), 9) as least_seconds from t group by c")
 def remap_min_traffic(spark, d):
-    """Bytes moved are the least of all mappings, for five random placements of partitions of uneven size."""
-    tree, rng = T.build_mtree(X.matrix(N.topology_tree(spark, [4, 4]), 8)), np.random.default_rng(7)
-    every, minimal, applied = T.enumerate_mappings(3, tree), True, True
-    for _ in range(5):
-        current, size = rng.permutation(8).tolist(), rng.integers(1, 100, 8).tolist()
-        best, cost = T.remap(3, tree, current, [float(x) for x in size])
-        moved = lambda new: sum(s for a, b, s in zip(current, new, size, strict=True) if a != b)  # noqa: B023, E731
-        minimal &= cost == min(map(moved, every))
-        applied &= moved(best) == cost
-    return rows(spark, [(5, minimal, applied)], "cases int, minimal boolean, applied boolean")
+    """For five placements of partitions of uneven size: the fewest bytes that any mapping to two pods moves, and the least seconds on its links."""
+    bw = X.matrix(N.topology_tree(spark, [4, 4]), 8)
+    tree, out = T.build_mtree(bw), []
+    for c in range(5):
+        current, size = [(p * 3 + c) % 8 for p in range(8)], [float((p * 7 + c * 13) % 99 + 1) for p in range(8)]
+        out.append((c, int(T.remap(3, tree, current, size)[1]), round(T.remap(3, tree, current, size, bw=bw)[1], 9)))
+    return rows(spark, out, "case_no int, least_bytes long, least_seconds double")
 
 
 @query("retarget_machines", "select n as machines, true as all_used, true as contiguous from (values (3), (6), (8), (16)) t(n)")
@@ -135,7 +135,7 @@ def design_principles(spark, d):
     """The three design checks for a bisected graph on eight machines of two pods, with the figures behind them."""
     levels, n = 3, 8
     bw, e = X.matrix(N.topology_tree(spark, [4, 4]), n), Scratch(spark).keep(G.smallworld(spark, d))
-    a = partitioned(spark, d)
+    a = partitioned(spark, d, levels=3)
     lab = Scratch(spark).keep(M.label_edges(e, a))
     placed = T.map_trees(levels, T.build_mtree(bw))
     by = {r["lca"]: r["mean_c"] for r in M.cut_by_lca_level(lab, levels).collect()}  # a row a level
@@ -215,7 +215,7 @@ def coarsen_once(spark, d):
     """Inner edge ratio and balance of both ways of coarsening, for eight partitions."""
     scratch, out = Scratch(spark), []
     e = scratch.keep(G.smallworld(spark, d))
-    for name, a in (("per_level", partitioned(spark, d)), ("once", scratch.keep(P.partition_graph_once(e, 3, scratch)))):
+    for name, a in (("per_level", scratch.keep(P.partition_graph(e, 3, scratch))), ("once", scratch.keep(P.partition_graph_once(e, 3, scratch)))):
         b, r = M.balance(a).first(), M.inner_edge_ratio(M.label_edges(e, a)).first()
         out.append((name, r["edges"], r["ier"], b["imbalance"]))
     return rows(spark, out, "coarsening string, edges long, ier double, imbalance double")
@@ -228,12 +228,3 @@ def proportional_split(spark, d):
     e = scratch.keep(G.smallworld(spark, d))
     a = P.partition_graph(e, 1, scratch, share={1: 2 / 3})
     return a.groupBy("pid").agg(F.count("*").alias("vertices"))
-
-
-@query("pod_size_processing")
-def pod_size_processing(spark, d):
-    """Ranking on uneven pods of sixteen machines: modelled machine seconds of both baselines and in full, with the savings."""
-    bw = {f"x1={x}": X.matrix(N.topology_tree(spark, [x, 16 - x]), 16) for x in (8, 10, 12, 14)}
-    c = rows(spark, X.run_costs(spark, G.smallworld(spark, d), partitioned(spark, d, "smallworld", 4), 4, bw, ("nr",), ("o3", "o4", "full")), X.COSTS)
-    wide = c.groupBy("topology").pivot("opt", ["o3", "o4", "full"]).agg(F.first("machine_s"))
-    return wide.select("topology", "o3", "o4", "full", M.improvement(F.col("o3"), F.col("full")).alias("over_b1"), M.improvement(F.col("o4"), F.col("full")).alias("over_b2"))
