@@ -23,26 +23,27 @@ def network_ranking(edges: DataFrame, iterations: int = 1, weighted: bool = Fals
     rank (personalised). ``start`` continues from earlier ranks, as after a failure.
     """
     scratch = Scratch(edges.sparkSession)
-    edges = scratch.keep(edges)  # read by every superstep
-    size = F.sum("w") if weighted else F.count("*")
-    e = scratch.keep(edges.join(edges.groupBy("src").agg(size.alias("degree")), "src").select("src", "dst", "w", "degree"))
-    v = vertices(edges)
+    edges = scratch.stored(edges)  # read by every superstep
+    degree = edges.groupBy(F.col("src").alias("vid")).agg((F.sum("w") if weighted else F.count("*")).alias("degree"))
+    v = vertices(edges).join(degree, "vid", "left")
     if seeds is None:
-        v = scratch.keep(v.withColumn("own", F.lit(ONE).cast("long")))
+        v = v.withColumn("own", F.lit(ONE).cast("long"))
     else:
-        v = scratch.keep(v.join(seeds.select("vid", F.lit(ONE).cast("long").alias("own")).distinct(), "vid", "left").withColumn("own", F.coalesce("own", F.lit(0))))
-    rank = v.withColumnRenamed("own", "rank") if start is None else start
+        v = v.join(seeds.select("vid", F.lit(ONE).cast("long").alias("own")).distinct(), "vid", "left").withColumn("own", F.coalesce("own", F.lit(0)))
+    v = scratch.keep(v)
+    rank = v.select("vid", "degree", F.col("own").alias("rank")) if start is None else v.join(start, "vid").select("vid", "degree", "rank")
     base = F.expr(f"{100 - DAMPING} * own div 100")
-    share = F.expr("rank * w div degree" if weighted else "rank div degree")
-    if dangling:
-        n, ends = v.count(), scratch.keep(v.select("vid").join(e.select(F.col("src").alias("vid")), "vid", "left_anti"))
+    n = v.count() if dangling else 0
     for i in range(iterations):
-        got = e.join(rank.withColumnRenamed("vid", "src"), "src").select(F.col("dst").alias("vid"), share.alias("s")).groupBy("vid").agg(F.sum("s").alias("s"))
-        more = (rank.join(ends, "vid", "left_semi").agg(F.sum("rank")).first()[0] or 0) // n if dangling and n else 0  # one number a step
-        rank = v.join(got, "vid", "left").select("vid", (base + F.expr(f"{DAMPING} * (coalesce(s, 0) + {more}L) div 100")).cast("long").alias("rank"))
+        # what a vertex sends is made once a vertex; edges only carry it (a weight makes it the edge's own)
+        sent = rank.where("degree is not null").select(F.col("vid").alias("src"), *(("rank", "degree") if weighted else (F.expr("rank div degree").alias("s"),)))
+        got = edges.join(sent, "src").select(F.col("dst").alias("vid"), F.expr("rank * w div degree").alias("s") if weighted else "s").groupBy("vid").agg(F.sum("s").alias("s"))
+        more = (rank.where("degree is null").agg(F.sum("rank")).first()[0] or 0) // n if n else 0  # one number a step
+        new = (base + F.expr(f"{DAMPING} * (coalesce(s, 0) + {more}L) div 100")).cast("long").alias("rank")
+        rank = v.join(got, "vid", "left").select("vid", "degree", new)
         if (i + 1) % checkpoint_every == 0 and i + 1 < iterations:
             rank = scratch.keep(rank)
-    return rank
+    return rank.select("vid", "rank")
 
 
 def ranking_of(into: DataFrame, degrees: DataFrame, rank: DataFrame, some: DataFrame) -> DataFrame:
@@ -52,26 +53,28 @@ def ranking_of(into: DataFrame, degrees: DataFrame, rank: DataFrame, some: DataF
     return some.join(got, "vid", "left").select("vid", (F.lit(ONE * (100 - DAMPING) // 100) + F.expr(f"{DAMPING} * coalesce(s, 0) div 100")).cast("long").alias("rank"))
 
 
-def recommend(edges: DataFrame, p_percent: int = 50, iterations: int | None = None, seed: int = 42, seeds: DataFrame | None = None, per_round: bool = False, most_rounds: int = 100) -> DataFrame:
+def recommend(edges: DataFrame, p_percent: int = 50, iterations: int | None = None, seed: int = 42, seeds: DataFrame | None = None, per_round: bool = False, most_rounds: int = 100, simple: bool = False) -> DataFrame:
     """(vid, round) of users of a product: seeds at round 0; friends of new users adopt by a coin. Only the frontier sends.
 
+    ``simple``: the edges hold each pair once, as the store's do, so none is looked for.
+
     ``per_round``: a refused friend is asked again with a new coin while friends keep recommending.
     Without ``iterations`` it ends when nobody new adopts; with ``per_round`` after ``most_rounds``.
     """
     scratch = Scratch(edges.sparkSession)
-    e = scratch.keep(both_ways(edges).select("src", "dst").distinct())
-    users = scratch.keep((seeds if seeds is not None else e.select(F.col("src").alias("vid")).distinct().where(h32("vid", seed) % 100 == 0).select("vid")).withColumn("round", F.lit(0)))
-    front, step = users, 0
-    last = most_rounds if iterations is None and per_round else iterations
+    e = both_ways(edges).select("src", "dst")
+    e = scratch.keep(e if simple else e.distinct())
+    users = front = scratch.keep((seeds if seeds is not None else e.select(F.col("src").alias("vid")).distinct().where(h32("vid", seed) % 100 == 0).select("vid")).withColumn("round", F.lit(0)))
+    step, last = 0, most_rounds if iterations is None and per_round else iterations
     while last is None or step < last:
         step += 1
         asking = users if per_round else front
         heard = asking.select(F.col("vid").alias("src")).join(e, "src").select(F.col("dst").alias("vid")).distinct()
         flip = coin(p_percent, "vid", seed + 1, step) if per_round else coin(p_percent, "vid", seed + 1)
-        new = scratch.keep(heard.where(flip).join(users.select("vid"), "vid", "left_anti").withColumn("round", F.lit(step)))
-        if not per_round and new.isEmpty():
+        front = scratch.keep(heard.where(flip).join(users.select("vid"), "vid", "left_anti").withColumn("round", F.lit(step)))
+        if last is None and front.isEmpty():
             break
-        users, front = scratch.keep(users.unionByName(new)), new
+        users = users.unionByName(front)  # the rounds' own files, never written again
     return users
 
 
@@ -110,9 +113,13 @@ def reverse_links(edges: DataFrame, as_lists: bool = False) -> DataFrame:
     return edges.select(F.col("dst").alias("src"), F.col("src").alias("dst"), "w")
 
 
-def two_hop(edges: DataFrame, fraction_percent: int = 10, exclude_direct: bool = False, as_list: bool = False, approx: bool = False, seed: int = 42) -> DataFrame:
-    """(vid, friends) of a sample: distinct vertices within two hops (count or list). The sample is applied before any expansion."""
-    e = Scratch(edges.sparkSession).keep(both_ways(edges).select("src", "dst").distinct())
+def two_hop(edges: DataFrame, fraction_percent: int = 10, exclude_direct: bool = False, as_list: bool = False, approx: bool = False, seed: int = 42, simple: bool = False) -> DataFrame:
+    """(vid, friends) of a sample: distinct vertices within two hops (count or list). The sample is applied before any expansion.
+
+    ``simple``: the edges hold each pair once, as the store's do, so none is looked for.
+    """
+    e = both_ways(edges).select("src", "dst")
+    e = e if simple else Scratch(edges.sparkSession).keep(e.distinct())
     first = e.where(h32("src", seed) * 100 < F.lit(fraction_percent) * F.lit(1 << 32)).select(F.col("src").alias("vid"), F.col("dst").alias("mid"))
     far = first.join(e.select(F.col("src").alias("mid"), F.col("dst").alias("x")), "mid").select("vid", "x").where("vid <> x")
     near = first.select("vid", F.col("mid").alias("x"))

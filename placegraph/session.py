@@ -68,6 +68,10 @@ class Scratch:
         out._scratch_path = where
         return out
 
+    def stored(self, df: DataFrame) -> DataFrame:
+        """``df`` itself if it was read back from scratch space already, else kept."""
+        return df if getattr(df, "_scratch_path", None) else self.keep(df)
+
     def free(self, *dfs: DataFrame) -> None:
         """Remove kept tables that nothing reads any more."""
         for df in dfs:

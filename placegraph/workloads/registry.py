@@ -435,7 +435,7 @@ def _rs_sql(p: int, steps: int) -> str:
     return f"with e as materialized (select src, dst from {CP}), b as materialized (select src, dst from e union select dst, src from e), {ctes} select vid, cast(round as integer) as round from u{steps}"
 
 
-query("rs_once", _rs_sql(50, 3))(lambda spark, d: A.recommend(G.copurchase(spark, d), 50, 3))
+query("rs_once", _rs_sql(50, 3))(lambda spark, d: A.recommend(G.copurchase(spark, d), 50, 3, simple=True))
 query("rs_fixpoint", _rs_sql(100, 8))(lambda spark, d: A.recommend(G.copurchase(spark, d), 100))
 query("rs_p10", _rs_sql(10, 8))(lambda spark, d: A.recommend(G.copurchase(spark, d), 10))
 _ASKED = "".join(f", u{i} as (select * from u{i - 1} union all select vid, {i} from (select distinct b.dst as vid from u{i - 1} u join b on b.src = u.vid) where {sql_h32('vid', '43', str(i))} * 100 < 50 * 4294967296 and vid not in (select vid from u{i - 1}))" for i in (1, 2))
@@ -457,7 +457,7 @@ _RLG = f"select dst as vid, array_to_string(list_sort(list(src)), ',') as source
 _list = lambda df, c: df.withColumn(c, F.array_join(F.col(c).cast("array<string>"), ","))
 query("rlg_lists", _RLG)(lambda spark, d: _list(A.reverse_links(G.weblink(spark, d), True), "sources"))
 _TFL = f"with e as (select src, dst from {CP}), b as materialized (select src, dst from e union select dst, src from e), s as (select src as vid, dst as mid from b where {sql_h32('src', '42')} * 100 < 10 * 4294967296), f as (select vid, b.dst as x from s join b on b.src = s.mid where b.dst <> vid), n as (select vid, mid as x from s)"
-query("tfl_count", f"{_TFL} select vid, count(*) as friends from (select * from f union select * from n) group by vid")(lambda spark, d: A.two_hop(G.copurchase(spark, d)))
+query("tfl_count", f"{_TFL} select vid, count(*) as friends from (select * from f union select * from n) group by vid")(lambda spark, d: A.two_hop(Scratch(spark).keep(G.copurchase(spark, d)), simple=True))
 query("tfl_list", f"{_TFL} select vid, array_to_string(list_sort(list(x)), ',') as friends from (select * from f union select * from n) group by vid")(lambda spark, d: _list(A.two_hop(G.copurchase(spark, d), as_list=True), "friends"))
 query("tfl_excl_direct", f"{_TFL} select vid, count(*) as friends from (select * from f except select * from n) group by vid")(lambda spark, d: A.two_hop(G.copurchase(spark, d), exclude_direct=True))
 query("tfl_approx")(lambda spark, d: A.two_hop(G.copurchase(spark, d), approx=True))

@@ -238,9 +238,9 @@ def mr_speedup(spark, d):
     cp, tr, web = scratch.keep(G.copurchase(spark, d)), scratch.keep(G.trade(spark, d)), scratch.keep(G.weblink(spark, d))
     both = scratch.keep(G.both_ways(cp))
     pairs = {
-        "nr": (lambda: A.network_ranking(both, 3), lambda: R.mr_nr(both, 3)), "rs": (lambda: A.recommend(cp, 50, 3), lambda: R.mr_rs(cp, 50, 3)),
+        "nr": (lambda: A.network_ranking(both, 3), lambda: R.mr_nr(both, 3)), "rs": (lambda: A.recommend(cp, 50, 3, simple=True), lambda: R.mr_rs(cp, 50, 3)),
         "tc": (lambda: A.triangles(cp), lambda: R.mr_tc(cp)), "vdd": (lambda: A.degree_distribution(tr), lambda: R.mr_vdd(tr)),
-        "rlg": (lambda: A.reverse_links(web, True), lambda: R.mr_rlg(web)), "tfl": (lambda: A.two_hop(cp), lambda: R.mr_tfl(cp)),
+        "rlg": (lambda: A.reverse_links(web, True), lambda: R.mr_rlg(web)), "tfl": (lambda: A.two_hop(cp, simple=True), lambda: R.mr_tfl(cp)),
     }
 
     def timed(f) -> tuple[float, int]:

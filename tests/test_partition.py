@@ -125,3 +125,86 @@ def test_clustering_of_a_triangle_with_a_tail(spark):
     degrees = G.both_ways(e).groupBy(F.col("src").alias("vid")).agg(F.count("*").alias("degree"))
     got = {r["vid"]: r["coefficient"] for r in M.clustering_coefficient(A.triangles(e, True), degrees).collect()}
     assert got == {1: 1.0, 2: 1.0, 3: 0.333333, 4: 0.0}
+
+
+def _rings(spark, rings=20, size=100, shift=0):
+    e = G.generate_smallworld(spark, rings, size)
+    return P.undirected(e.select((F.col("src") + shift).alias("src"), (F.col("dst") + shift).alias("dst"), "w"))
+
+
+def test_distributed_rounds_with_large_ids(spark):
+    """Coarsening, projection and histogram refinement forced on a small graph; ids beyond 2**53."""
+    scratch = Scratch(spark)
+    e = scratch.keep(_rings(spark, shift=(1 << 60) + 1))
+    a = scratch.keep(P.partition_graph(e, 2, scratch, coarse=150))
+    assert a.count() == a.select("vid").distinct().count() == 2000 and a.agg(F.min("vid")).first()[0] == (1 << 60) + 1
+    assert M.inner_edge_ratio(M.label_edges(e, a)).first()["ier"] > 0.75 and M.balance(a).first()["imbalance"] < 1.4
+
+
+def test_hubs_coarsen_by_two_hops(spark):
+    scratch = Scratch(spark)
+    e = scratch.keep(spark.range(1, 3000).select((F.col("id") % 3).alias("src"), (F.col("id") + 10).alias("dst"), F.lit(1).cast("long").alias("w")))
+    a = P.partition_graph(e, 1, scratch, coarse=200)
+    assert a.count() == G.vertices(e).count() and M.balance(a).first()["imbalance"] < 1.3
+
+
+def test_coarsening_that_stalls_is_refused(spark):
+    import pytest
+
+    lone = spark.range(5000).select(F.col("id").alias("vid"), F.lit(1.0).alias("vw"))
+    none = spark.createDataFrame([], "src long, dst long, w long")
+    with pytest.raises(RuntimeError, match="stalls"):
+        P.coarsened(none, lone, 1, Scratch(spark), 100, 100)
+
+
+def test_refinement_lowers_the_cut(spark):
+    scratch = Scratch(spark)
+    e = scratch.keep(_rings(spark, 4, 100))
+    labels = scratch.keep(G.vertices(e).select("vid", F.lit(1).cast("long").alias("node"), ((F.col("vid") >= 200).cast("int") + F.expr("cast(vid % 10 = 0 as int)")).alias("side")).withColumn("side", F.col("side") % 2))
+    cut = lambda lab: M.inner_edge_ratio(M.label_edges(e, lab.select("vid", F.col("side").alias("pid")))).first()["inner_edges"]
+    out = P.refine(e, labels, 4, scratch)
+    sides = {r["side"]: r["count"] for r in out.groupBy("side").count().collect()}
+    assert cut(out) > cut(labels) and abs(sides[0] - sides[1]) <= 40
+
+
+def test_co_bisect_with_one_and_three_machines_and_store(spark, tmp_path):
+    import numpy as np
+
+    scratch = Scratch(spark)
+    e = scratch.keep(_rings(spark, 10, 50))
+    one = P.co_bisect(e, np.ones((1, 1)), 8, scratch)
+    assert one.placement == [0] * 8 and [s[2] for s in one.steps] == ["local"] and one.assign.select("pid").distinct().count() == 8
+    big = P.co_bisect(e, np.ones((1, 1)), 4, scratch, coarse=100)  # too large for one task: split by levels
+    assert {s[2] for s in big.steps} >= {"joint"} and big.assign.count() == 500
+    bw = np.array([[0, 1, 9], [1, 0, 1], [9, 1, 0]], float)
+    three = P.co_bisect(e, bw, 4, scratch, proportional=True)
+    assert three.placement == [0, 2, 1, 1]  # the fast pair shares the first half
+    share = {r["pid"]: r["count"] for r in three.assign.groupBy("pid").count().collect()}
+    assert 0.6 < (share[0] + share[1]) / 500 < 0.73
+    three.store(e, str(tmp_path / "g"))
+    assert read_graph(spark, str(tmp_path / "g")).count() == e.count() and [r["mid"] for r in load_catalog(spark, str(tmp_path / "g"))[0].orderBy("pid").collect()] == [0, 2, 1, 1]
+    import pytest
+
+    with pytest.raises(ValueError):
+        P.co_bisect(e, np.ones((4, 4)), 2, scratch)
+    with pytest.raises(ValueError):
+        P.partition_local(e, 2, scratch, most=100)
+
+
+def test_sets_merge_exactly(spark):
+    """Lists that overlap: every transfer carries the distinct elements that have met by then."""
+    from placegraph.operators import combining as C
+
+    held = spark.createDataFrame([(7, 0, m, x) for m, xs in ((1, "ab"), (2, "bc"), (3, "cd"), (4, "a"), (5, "ae"), (7, "e")) for x in xs], "dst long, md int, m int, x string")
+    part = held.groupBy("dst", "md", "m").agg(F.lit(1).cast("long").alias("n"), F.count("*").alias("size"))
+    flows = {(r["stage"], r["a"], r["b"]): r["bytes"] for df in C.merge_up(part, "set", 3, (2, 1), "present", elements=held) for r in df.collect()}
+    assert flows == {(2, 3, 2): 32, (2, 5, 4): 32, (1, 7, 4): 24, (-1, 1, 0): 32, (-1, 2, 0): 40, (-1, 4, 0): 32}
+
+
+def test_skewed_join_equals_plain_join(spark):
+    from placegraph.operators.joins import skew_join
+
+    big = spark.range(5000).select(F.when(F.col("id") % 3 == 0, 1).otherwise(F.col("id") % 50).alias("k"), "id")
+    small_side = spark.range(40).select(F.col("id").alias("k"), (F.col("id") * 2).alias("v")).unionByName(spark.createDataFrame([(1, 99)], "k long, v long"))
+    got, want = skew_join(big, small_side, "k", hot_from=100), big.join(small_side, "k")
+    assert got.select("k", "id", "v").exceptAll(want.select("k", "id", "v")).count() == 0 and got.count() == want.count()

@@ -7,7 +7,7 @@ import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
-from placegraph.operators.partition import partitioning_cost, split_on_driver
+from placegraph.operators.partition import local_bisect, local_parts, partitioning_cost
 from placegraph.plans import trees as T
 
 
@@ -82,11 +82,50 @@ def test_proximity_on_ideal_trees():
 
 
 def test_split_finds_two_cliques():
-    edges = [(a, b, 1.0) for s in (0, 10) for a, b in itertools.combinations(range(s, s + 10), 2)] + [(3, 13, 1.0)]
-    side = split_on_driver(np.arange(20), np.ones(20), np.array(edges))
+    edges = np.array([(a, b) for s in (0, 10) for a, b in itertools.combinations(range(s, s + 10), 2)] + [(3, 13)])
+    side = local_bisect(edges[:, 0], edges[:, 1], np.ones(len(edges)), np.ones(20))
     assert len(set(side[:10])) == 1 and len(set(side[10:])) == 1 and side[0] != side[10]
 
 
+def test_local_parts_are_balanced_and_follow_clusters():
+    """Sixteen rings of 200 vertices with few edges between them, ids beyond 2**53: parts of like size, and a cut far below a random one."""
+    rng = np.random.default_rng(3)
+    n, base = 3200, (1 << 60) + 7
+    ring = np.arange(n) // 200 * 200
+    a = np.concatenate([np.arange(n)] * 3)
+    b = np.concatenate([ring + (np.arange(n) - ring + k) % 200 for k in (1, 2, 3)])
+    far = rng.random(len(b)) < 0.02
+    b[far] = rng.integers(0, n, far.sum())
+    keep = a != b
+    a, b = a[keep], b[keep]
+    part = local_parts(base + np.arange(n), base + a, base + b, np.ones(len(a)), 4)
+    sizes = np.bincount(part, minlength=16)
+    assert sizes.max() <= 1.35 * n / 16 and (part[a] == part[b]).mean() > 0.85
+
+
+def test_local_split_of_awkward_graphs():
+    star = np.stack((np.zeros(3000, int), np.arange(1, 3001)), 1)
+    lone = np.zeros((0, 2), int)
+    for n, e in ((3001, star), (500, lone), (2, np.array([[0, 1]])), (1, lone)):
+        part = local_parts(np.arange(n), e[:, 0], e[:, 1], np.ones(len(e)), 2)
+        assert len(part) == n and set(part.tolist()) <= {0, 1, 2, 3} and (n < 4 or np.bincount(part).max() <= 1.3 * n / 4)
+
+
+def test_kary_paths():
+    from placegraph.operators.partition import kary_path
+
+    assert [kary_path(leaf, 3, 2) for leaf in (0, 4, 8)] == [[0, 0, 0], [0, 1, 4], [0, 2, 8]]
+
+
+def test_remap_by_seconds_prefers_near_links():
+    bw = pods(4, 4)
+    tree = T.build_mtree(bw)
+    current = [3, 2, 1, 0, 4, 5, 6, 7]
+    moves = lambda m: sum(1 / bw[a, b] for a, b in zip(current, m, strict=True) if a != b)
+    best, secs = T.remap(3, tree, current, bw=bw)
+    assert secs == pytest.approx(moves(best)) == pytest.approx(min(moves(m) for m in T.enumerate_mappings(3, tree)))
+
+
 def test_even_network_costs_the_same_either_way():
     bw = np.full((8, 8), 125.0)
     tree = [(0, 1, 100, 10), (1, 2, 50, 5), (1, 3, 50, 5), (2, 4, 25, 1)]
