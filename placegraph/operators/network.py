@@ -97,11 +97,20 @@ def validate_complete(bandwidth: DataFrame, n: int) -> bool:
     return bandwidth.where("a < b").select("a", "b").distinct().count() == n * (n - 1) // 2
 
 
-def ema_bandwidth(old: DataFrame, samples: DataFrame, alpha: float, order: list[str]) -> DataFrame:
-    """Exponential average of each pair: the old value, then its samples in order."""
-    s = samples.groupBy("a", "b").agg(F.array_sort(F.collect_list(F.struct(*order, "mbps"))).alias("s"))
-    step = lambda acc, x: acc * (1 - alpha) + x["mbps"] * alpha
-    return old.join(s, ["a", "b"], "left").select("a", "b", F.round(F.aggregate(F.coalesce("s", F.array().cast(s.schema["s"].dataType)), F.col("mbps").cast("double"), step), 6).alias("mbps"))
+def ema_bandwidth(old: DataFrame, samples: DataFrame, alpha: float, order: list[str], span: int = 4096) -> DataFrame:
+    """Exponential average of each pair: the old value, then its samples in order.
+
+    Samples are folded in spans of the first order column (a whole number): inside a span the newest of n has weight alpha and each
+    older one (1 - alpha) times its successor's, so a span is one partial sum, and a pair's spans are folded in turn. No
+    pair's samples are gathered.
+    """
+    part = Window.partitionBy("a", "b", "span")
+    s = samples.withColumn("span", F.floor(F.col(order[0]) / span))
+    s = s.withColumn("at", F.row_number().over(part.orderBy(*order, "mbps"))).withColumn("n", F.count("*").over(part))
+    s = s.groupBy("a", "b", "span").agg(F.first("n").alias("n"), F.sum(F.pow(F.lit(1 - alpha), F.col("n") - F.col("at")) * alpha * F.col("mbps")).alias("x"))
+    spans = s.groupBy("a", "b").agg(F.array_sort(F.collect_list(F.struct("span", "n", "x"))).alias("spans"))  # a row for each span of the order
+    fold = F.aggregate("spans", F.col("mbps").cast("double"), lambda acc, x: acc * F.pow(F.lit(1 - alpha), x["n"]) + x["x"])
+    return old.join(spans, ["a", "b"], "left").select("a", "b", F.round(F.when(F.col("spans").isNull(), F.col("mbps")).otherwise(fold), 6).alias("mbps"))
 
 
 def bandwidth_stats(bandwidth: DataFrame) -> DataFrame:

@@ -172,12 +172,12 @@ def generated_sql(rings: int, size: int, k: int = 6, rewire_percent: int = 5, se
     return f"(select src, dst, 1::bigint as w from (select src, {far} as dst from range({n}) a(src), range(1, {k // 2 + 1}) b(step)) where src <> dst)"
 
 
-def register_views(edges: DataFrame, assign: DataFrame, placement: DataFrame | None = None, bandwidth: DataFrame | None = None) -> None:
-    """Temporary views g_edges (with pi and pj), g_vertices, g_placement and g_bandwidth, for measures in plain SQL."""
+def register_views(edges: DataFrame, assign: DataFrame, placement: DataFrame | None = None, bandwidth: DataFrame | None = None, tree: DataFrame | None = None) -> None:
+    """Temporary views g_edges (with pi and pj), g_vertices, g_placement, g_bandwidth and g_tree, for measures in plain SQL."""
     from placegraph.operators.measures import label_edges
 
     label_edges(edges, assign).createOrReplaceTempView("g_edges")
     assign.createOrReplaceTempView("g_vertices")
-    for name, df in (("g_placement", placement), ("g_bandwidth", bandwidth)):
+    for name, df in (("g_placement", placement), ("g_bandwidth", bandwidth), ("g_tree", tree)):
         if df is not None:
             df.createOrReplaceTempView(name)

@@ -245,24 +245,33 @@ def needs_adjustment(spark, d):
     return N.needs_adjustment(mean(0), mean(1))
 
 
-@query("ideal_tree_small", "select true as local_optimum, true as proximity, true as monotone")
+_SMALL = f"(select s.range::integer as seed, a.range::integer as a, b.range::integer as b from range(1, 5) s, range(8) a, range(8) b where a.range < b.range and {sql_h32('s.range', 'a.range', 'b.range')} % 2 = 0)"
+_MIN_CUT = f"with e as materialized {_SMALL}, m as (select range::integer as mask from range(256) where bit_count(range) = 4 and range % 2 = 1), c as (select e.seed, m.mask, count(*) filter (((mask >> a) & 1) <> ((mask >> b) & 1)) as cut from e, m group by 1, 2)"
+
+
+@query("ideal_tree_small", f"{_MIN_CUT} select seed, min(cut) as root_cut, true as halves_optimal, true as proximity, true as monotone from c group by seed")
 def ideal_tree_small(spark, d):
-    """Optimal trees of three random graphs of eight vertices hold the three properties."""
-    ok = [True, True, True]
-    for seed in (1, 2, 3):
-        rng = np.random.default_rng(seed)
-        edges = [(a, b) for a in range(8) for b in range(a + 1, 8) if rng.random() < 0.5]
+    """Optimal trees of four hashed graphs of eight vertices: the root's cut is the least of all balanced splits, so is each half's; proximity and monotone cuts hold."""
+    import itertools
+
+    pairs = spark.range(1, 5).select(F.col("id").alias("s"), F.explode(F.sequence(F.lit(0), F.lit(7))).alias("a")).withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(7)))).where("a < b")
+    every = [tuple(r) for r in pairs.where(h32("s", "a", "b") % 2 == 0).select("s", "a", "b").collect()]  # 28 pairs a graph at most
+    out = []
+    for seed in range(1, 5):
+        edges = [(a, b) for s, a, b in every if s == seed]
         leaf = T.ideal_tree(8, edges)
-        cut = lambda h: sum(leaf[a] >> (3 - h) != leaf[b] >> (3 - h) for a, b in edges)
-        ok[2] &= all(cut(h) <= cut(h + 1) for h in range(3))
-        pairs = np.zeros((4, 4))
+        cut = lambda h: sum(leaf[a] >> (3 - h) != leaf[b] >> (3 - h) for a, b in edges)  # noqa: B023, E731
+        between = np.zeros((4, 4))
         for a, b in edges:
-            pairs[leaf[a] >> 1, leaf[b] >> 1] += leaf[a] >> 1 != leaf[b] >> 1
-        ok[1] &= T.proximity_holds(pairs) == 1.0
-        import itertools
-
-        ok[0] &= cut(1) == min(sum((a in s) != (b in s) for a, b in edges) for s in map(set, itertools.combinations(range(8), 4)))
-    return rows(spark, [tuple(bool(x) for x in ok)], "local_optimum boolean, proximity boolean, monotone boolean")
+            between[leaf[a] >> 1, leaf[b] >> 1] += leaf[a] >> 1 != leaf[b] >> 1
+        optimal = True
+        for half in (0, 1):
+            own = [v for v in range(8) if leaf[v] >> 2 == half]
+            inside = [(a, b) for a, b in edges if a in own and b in own]
+            best = min(sum((a in s) != (b in s) for a, b in inside) for s in map(set, itertools.combinations(own, 2)))
+            optimal &= sum(leaf[a] >> 1 != leaf[b] >> 1 for a, b in inside) == best
+        out.append((seed, cut(1), optimal, bool(T.proximity_holds(between) == 1.0), all(cut(h) <= cut(h + 1) for h in range(3))))
+    return rows(spark, out, "seed int, root_cut long, halves_optimal boolean, proximity boolean, monotone boolean")
 
 
 # --- partitioning ---------------------------------------------------------------------------------
@@ -314,6 +323,23 @@ def co_bisect_levels(spark, d):
     return P.bisection_tree(lab, partitioned(spark, d, levels=6), 6)
 
 
+query("layout_8", f"with e as materialized {SW} select 8::bigint as partitions, (select count(*) from {V}) as vertices")(lambda spark, d: partitioned(spark, d).agg(F.count_distinct("pid").alias("partitions"), F.count("*").alias("vertices")))
+
+
+@query("proximity_rate")
+def proximity_rate(spark, d):
+    """On the tree of 64 partitions, by level: quadruples of cousins whose pairing has at least the cross edges of both re-pairings."""
+    lab = Scratch(spark).keep(M.label_edges(G.smallworld(spark, d), partitioned(spark, d, levels=6)))
+    out = []
+    for h in range(2, 7):
+        cut = np.zeros((1 << h, 1 << h))
+        at = lab.select(F.shiftright("pi", 6 - h).alias("pi"), F.shiftright("pj", 6 - h).alias("pj"), "w")
+        for r in M.cut_matrix(at).collect():  # pairs of nodes of a level, 64 * 64 at most
+            cut[r["pi"], r["pj"]] = r["c"]
+        out.append((h, (1 << h) // 4, round(T.proximity_holds(cut), 6)))
+    return rows(spark, out, "level int, quadruples int, holds double")
+
+
 query("local_partitions", f"with e as materialized {SW} select 16 as parts, (select count(*) from {V}) as vertices, (select count(*) from e) as edges, true as beats_hash")(lambda spark, d: _local(spark, d))
 
 
