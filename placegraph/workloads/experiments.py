@@ -36,9 +36,12 @@ def topologies(spark: SparkSession, n: int = 8) -> dict[str, DataFrame]:
 
 
 def placements(bw: np.ndarray, levels: int, seed: int = 42) -> dict[str, list[int]]:
-    """Machine of each partition: blind (machines picked at random), aware (machine tree), and by number."""
-    n = len(bw)
-    return {"blind": T.map_trees(levels, T.random_mtree(list(range(n)), seed)), "aware": T.map_trees(levels, T.build_mtree(bw)), "number": [p % n for p in range(1 << levels)]}
+    """Machine of each partition: blind (dealt at random, equally many to each), aware (machine tree: siblings share a machine), and by number."""
+    n, parts = len(bw), 1 << levels
+    blind = [0] * parts
+    for k, p in enumerate(np.random.default_rng(seed).permutation(parts).tolist()):
+        blind[p] = k % n
+    return {"blind": blind, "aware": T.map_trees(levels, T.build_mtree(bw)), "number": [p % n for p in range(parts)]}
 
 
 def app_messages(app: str, edges: DataFrame, labelled: DataFrame, parts: int) -> DataFrame:

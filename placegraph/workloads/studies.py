@@ -20,7 +20,7 @@ from placegraph.plans import trees as T
 from placegraph.session import Scratch
 from placegraph.sources import graphs as G
 from placegraph.workloads import experiments as X
-from placegraph.workloads.registry import _MSG, BOTH_CP, CP, SW, V, _nr_sql, _pid, _rs_sql, hashed, layout, messages, partitioned, query, rows
+from placegraph.workloads.registry import _MSG, BOTH_CP, CP, SW, V, _nr_sql, _pid, _rs_sql, hashed, messages, partitioned, query, rows
 
 GROWS = "(values ('vdd'), ('rs'), ('nr'), ('rlg'), ('tc'), ('tfl')) t(app)"
 
@@ -46,9 +46,10 @@ query("opt_level_costs")(_levels)
 
 @query("opt_level_order", f"select app, true as network, true as machine_time from {GROWS}")
 def opt_level_order(spark, d):
-    """64 partitions, 32 machines: merging and the aware layout lower network bytes and machine time (those of degrees, which are tiny, may stay)."""
-    c = _levels(spark, d).groupBy("app").pivot("opt", ["o1", "o4"]).agg(F.first("bytes").alias("b"), F.first("machine_s").alias("s"))
-    return c.select("app", (F.col("o4_b") <= F.col("o1_b")).alias("network"), (F.col("o4_s") <= F.col("o1_s") * 1.01).alias("machine_time"))
+    """64 partitions, 32 machines: the aware layout and merging each lower network bytes (of degrees, which aren't sent along edges, merging alone), and together machine time."""
+    c = _levels(spark, d).groupBy("app").pivot("opt", ["o1", "o2", "o3", "o4"]).agg(F.first("bytes").alias("b"), F.first("machine_s").alias("s"))
+    layout = (F.col("app") == "vdd") | ((F.col("o2_b") <= F.col("o1_b")) & (F.col("o4_b") <= F.col("o3_b")))
+    return c.select("app", (layout & (F.col("o3_b") <= F.col("o1_b")) & (F.col("o4_b") <= F.col("o2_b"))).alias("network"), (F.col("o4_s") <= F.col("o1_s") * 1.01).alias("machine_time"))
 
 
 def _uneven(spark, d):
