@@ -10,8 +10,10 @@ same one. Lines of fewer than ``min_chars`` code points stay as they are and tak
 1. Distinct lines with their first places, by hash (64 bits).
 2. *Segment-partition join.* A line is cut into t + 1 even segments, t being the edits allowed; a line
    within t edits must contain one of them, at a place that the multi-match-aware windows give
-   for each pair of lengths. Segments and the windows' substrings are dealt by hash in packed rows,
-   and lists with a segment are chained; components of the chains hold every pair that can match.
+   for each pair of lengths. Segments and the windows' substrings are dealt by hash in packed rows
+   with a signature of the line: for each of 31 classes of code points, whether their number is odd. An
+   edit turns two bits at most, so only pairs of a list that differ in 2 t bits or fewer are linked, and
+   components of these links, which hold every pair that can match, don't grow together with the input.
 3. In each component (cells of bounded size) lines are probed in order of first place against an index
    of segments by length, and verified with a banded bit-parallel edit distance; the first hit ends it.
 4. Dropped places are gathered by document and cut out of the texts, everything else stays byte for byte.
@@ -34,14 +36,15 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.postings import PACKED, Packer, buckets_for, candidate_edges, cells
-from placegraph.llm.tables import fresh, row_key, small
+from placegraph.llm.postings import PACKED, Packer, buckets_for, cells, near_edges
+from placegraph.llm.tables import fresh, row_key
 from placegraph.llm.textkit import mixed, runs, span_hashes, text_slices, tidy
 from placegraph.operators.components import connected_components
 from placegraph.session import Scratch
 
 CELL_BLOCK = 1024
-MOST_BROADCAST = 1 << 20
+#: Rows and line numbers that are sent to the tasks in flat arrays (4 or 8 bytes each); beyond that the texts are joined.
+MOST_BROADCAST = 10_000_000
 #: Lines a task remembers as sent.
 SEEN = 300_000
 #: A line of more places than these, and than this part of all, is hot: at most so many lines are.
@@ -167,16 +170,65 @@ def _places(min_chars: int) -> Callable:
     return tidy(of)
 
 
+class Places:
+    """Line numbers by row, in flat sorted arrays that are sent to the tasks once."""
+
+    def __init__(self, table: pa.Table):
+        rows, lists = table.column(0).to_numpy(), table.column(1).combine_chunks()
+        order = np.argsort(rows, kind="stable")
+        lists = lists.take(pa.array(order))
+        self.rows, self.ends, self.lines = rows[order], lists.offsets.to_numpy(), lists.values.to_numpy()
+
+    def of(self, rows: pa.Array) -> pa.Array:
+        """The lists of the given rows, null where there is none."""
+        want = rows.fill_null(0).to_numpy(zero_copy_only=False)
+        at = np.minimum(np.searchsorted(self.rows, want), max(0, len(self.rows) - 1))
+        has = (self.rows[at] == want if len(self.rows) else np.zeros(len(want), bool)) & rows.is_valid().to_numpy(zero_copy_only=False)
+        parts = [self.lines[self.ends[i] : self.ends[i + 1]] for i in at[has].tolist()]
+        ends = np.append(0, np.cumsum(np.where(has, np.diff(self.ends)[at] if len(self.rows) else 0, 0))).astype(np.int32)
+        values = pa.array(np.concatenate(parts) if parts else np.zeros(0, np.int32), pa.int32())
+        return pa.ListArray.from_arrays(pa.array(ends), values, mask=pa.array(~has))
+
+
+def with_places(docs: DataFrame, places: DataFrame, key: str, most: int, f: Callable, schema: object, *, every: bool) -> DataFrame:
+    """mapInArrow of ``f`` over ``docs`` with a last column of line numbers from ``places`` (key, array of int) instead of ``key``.
+
+    Rows that have none get null (``every``) or are left out. Up to ``most`` numbers are sent to the tasks; with more, the rows are joined.
+    """
+    name = places.columns[1]
+    n = places.agg(F.coalesce(F.sum(F.size(name) + 1), F.lit(0))).first()[0]
+    columns = [c for c in docs.columns if c != key]
+    if n > most:
+        return docs.join(places, key, "left" if every else "inner").select(*columns, name).mapInArrow(tidy(f), schema)
+    sent = docs.sparkSession.sparkContext.broadcast(Places(places.toArrow()))
+
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        def looked_up() -> Iterator[pa.RecordBatch]:
+            for batch in batches:
+                found = sent.value.of(batch.column(key))
+                batch = batch.drop_columns([key]).append_column(name, found)
+                yield batch if every else batch.filter(found.is_valid())
+
+        yield from f(looked_up())
+
+    return docs.mapInArrow(tidy(of), schema)
+
+
 def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """node and stripped text of the lines that are asked for (``asked``: line and node)."""
+    """node and stripped text of the lines that are asked for (``asked``: line numbers)."""
     for batch in batches:
         for part in text_slices(batch):
-            nodes, texts = [], []
+            texts = []
             for text, asked in zip(part.column("text").to_pylist(), part.column("asked").to_pylist(), strict=True):
                 lines = text.split("\n")
-                nodes += [x["node"] for x in asked]
-                texts += [lines[x["line"]].strip(BLANK) for x in asked]
-            yield pa.RecordBatch.from_arrays([pa.array(nodes, pa.int64()), pa.array(texts, pa.string())], names=["node", "text"])
+                texts += [lines[k].strip(BLANK) for k in asked]
+            yield pa.RecordBatch.from_arrays([pa.array(map(line_key, texts), pa.int64()), pa.array(texts, pa.string())], names=["node", "text"])
+
+
+def signatures(chars: np.ndarray, starts: np.ndarray) -> np.ndarray:
+    """31 bits for each of several lines laid end to end: whether the number of code points of a class is odd."""
+    kind = (chars * np.uint32(2654435761) >> np.uint32(16)) % np.uint32(31)
+    return np.bitwise_xor.reduceat(np.uint32(1) << kind, starts)
 
 
 def _postings(min_chars: int, threshold: int, n_buckets: int, full: int) -> Callable:
@@ -185,7 +237,7 @@ def _postings(min_chars: int, threshold: int, n_buckets: int, full: int) -> Call
         plans: dict[int, np.ndarray] = {}
         for batch in batches:
             for part in text_slices(batch):
-                spans, nodes, at, texts = [], [], 0, []
+                spans, nodes, starts, at, texts = [], [], [], 0, []
                 for _, _, line in _lines(part, min_chars):
                     node = line_key(line)
                     if node in seen:
@@ -202,19 +254,21 @@ def _postings(min_chars: int, threshold: int, n_buckets: int, full: int) -> Call
                     shifted = plan.copy()
                     shifted[:, 0] += at
                     spans.append(shifted)
-                    nodes.append(np.full(len(plan), node, np.int64))
+                    nodes.append(node)
+                    starts.append(at)
                     texts.append(line)
                     at += n
                 if texts:
                     chars = np.frombuffer("".join(texts).encode("utf-32-le", "surrogatepass"), np.uint32)
                     # bytes stand for code points; the high parts are folded in so that different characters differ
                     folded = ((chars ^ (chars >> 8) * 131 ^ (chars >> 16) * 31) & 255).astype(np.uint8)
-                    s, node = np.concatenate(spans), np.concatenate(nodes)
+                    s, line = np.concatenate(spans), np.repeat(np.arange(len(spans)), [len(x) for x in spans])
                     order = np.argsort(s[:, 0], kind="stable")
-                    s, node = s[order], node[order]
+                    s, line = s[order], line[order]
                     h = span_hashes(folded, s[:, 0], s[:, 0] + s[:, 1])
                     h = mixed(h ^ ((s[:, 2] * 64 + s[:, 3]) * 64 + s[:, 4]).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15))
-                    yield from out.add(h, node, s[:, 5])
+                    sign = signatures(chars, np.array(starts)) << np.uint32(1)
+                    yield from out.add(h, np.array(nodes, np.int64)[line], (sign[line] | s[:, 5].astype(np.uint32)).view(np.int32))
             if len(seen) > SEEN:
                 seen.clear()
         yield from out.flush()
@@ -288,12 +342,13 @@ def dropped_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, scra
     n_nodes, n_places = nodes.agg(F.count("*"), F.coalesce(F.sum("times"), F.lit(0))).first()
     n_buckets = buckets_for(n_nodes * 4 * (threshold + 1), 2 * spark.sparkContext.defaultParallelism)
     packed = docs.mapInArrow(_postings(least, threshold, n_buckets, full), PACKED)
-    groups = connected_components(candidate_edges(packed, 0, index_bit=True), scratch=scratch)
+    groups = connected_components(near_edges(packed, 2 * threshold), scratch=scratch)
+    scratch.settle()
     groups = groups.select(F.col("vid").alias("node"), F.col("component").alias("grp"))
     held = scratch.keep(groups.join(nodes, "node").select("node", "grp", "first"))
-    asked = held.groupBy(F.col("first.row").alias("row")).agg(F.collect_list(F.struct(F.col("first.line").alias("line"), "node")).alias("asked"))
-    asked, _ = small(scratch.keep(asked), MOST_BROADCAST, F.size("asked"))
-    texts = scratch.keep(docs.join(asked, "row").select("text", "asked").mapInArrow(tidy(_texts), "node long, text string").dropDuplicates(["node"]))
+    asked = scratch.keep(held.groupBy(F.col("first.row").alias("row")).agg(F.collect_list("first.line").alias("asked")))
+    texts = with_places(docs.select("text", "row"), asked, "row", MOST_BROADCAST, _texts, "node long, text string", every=False)
+    texts = scratch.keep(texts.dropDuplicates(["node"]))
     dealt = cells(held, CELL_BLOCK).join(texts, "node").select("cell", "node", "first", "text")
     dealt = dealt.repartition("cell").sortWithinPartitions("cell", "first", "node")
     near = dealt.select("cell", "node", "text").mapInArrow(_verify(threshold, full), "node long").distinct().withColumn("near", F.lit(True))
@@ -306,7 +361,7 @@ def dropped_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, scra
 
 
 def _cut(drop_emptied: bool, drops: str) -> Callable:
-    """Rows (with their numbers of dropped lines in the column ``drops``) without these lines, and without that column."""
+    """Rows (with their numbers of dropped lines in the last column, ``drops``) without these lines, and without that column."""
 
     def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -329,14 +384,15 @@ def _cut(drop_emptied: bool, drops: str) -> Callable:
                 batch = batch.filter(pa.array(keep))
             yield batch
 
-    return tidy(of)
+    return of
 
 
 def without_repeated_lines(docs: DataFrame, threshold: int = 2, min_chars: int = 20, drop_emptied: bool = True, scratch: Scratch | None = None, scaled: bool = False) -> DataFrame:
     """``docs`` with the dropped lines cut out of ``text``; ``n_chars``, if there, follows the new text."""
-    scratch = scratch or Scratch(docs.sparkSession)
+    scratch, within = scratch or Scratch(docs.sparkSession), Scratch(docs.sparkSession)
     key, name = fresh(docs, "row"), fresh(docs, "drops")
-    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, scratch, scaled).select(F.col("row").alias(key), F.col("drops").alias(name)))
-    drops, _ = small(drops, MOST_BROADCAST, F.size(name))
-    out = docs.withColumn(key, F.when(F.col("doc_id").isNotNull(), row_key("doc_id", "text"))).join(drops, key, "left")
-    return out.select(*docs.columns, name).mapInArrow(_cut(drop_emptied, name), docs.schema)
+    drops = scratch.keep(dropped_lines(docs, threshold, min_chars, within, scaled).select(F.col("row").alias(key), F.col("drops").alias(name)))
+    within.drop()
+    scratch.settle()
+    keyed = docs.withColumn(key, F.when(F.col("doc_id").isNotNull(), row_key("doc_id", "text")))
+    return with_places(keyed, drops, key, MOST_BROADCAST, _cut(drop_emptied, name), docs.schema, every=True)

@@ -23,6 +23,8 @@ FLUSH = 1_000_000
 PER_BUCKET = 1_000_000
 #: Groups of several blocks whose sizes are broadcast; beyond that an ordinary join.
 MOST_GROUPS = 1 << 18
+#: Entries of a list that are compared in pairs; longer ones are dealt by parts of their signatures first.
+LONG = 2048
 PACKED = "bucket int, keys binary, nodes binary, sizes binary"
 _ARROW = pa.schema([("bucket", pa.int32()), ("keys", pa.binary()), ("nodes", pa.binary()), ("sizes", pa.binary())])
 EDGES = "src long, dst long"
@@ -58,13 +60,12 @@ class Packer:
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), _ARROW.types, strict=True)], schema=_ARROW)
 
 
-def chains(least_percent: int, index_bit: bool = False) -> Callable[[pa.Table], pa.Table]:
+def chains(least_percent: int) -> Callable[[pa.Table], pa.Table]:
     """For a bucket: edges that chain the distinct nodes of each list in order of size.
 
     Two nodes of one list whose sizes allow a link (the smaller at least ``least_percent`` of the
     larger; 0: no such test) are joined by a path of chain edges, so that the components of these
-    edges hold every pair that can be linked; a list of m nodes makes m - 1 edges at most. With
-    ``index_bit`` the lowest bit of sizes marks index entries, and lists without one are skipped.
+    edges hold every pair that can be linked; a list of m nodes makes m - 1 edges at most.
     """
 
     def of(table: pa.Table) -> pa.Table:
@@ -75,18 +76,71 @@ def chains(least_percent: int, index_bit: bool = False) -> Callable[[pa.Table],
         same = np.concatenate(([False], k[order][1:] == k[order][:-1], [False]))
         order = order[same[1:] | same[:-1]]
         k, d, s = k[order], d[order], s[order]
-        order = np.lexsort((d, s >> 1 if index_bit else s, k))
+        order = np.lexsort((d, s, k))
         k, d, s = k[order], d[order], s[order]
-        if index_bit and len(k):
-            first = np.flatnonzero(np.concatenate(([True], k[1:] != k[:-1])))
-            some = np.repeat(np.maximum.reduceat(s & 1, first), np.diff(np.append(first, len(k))))
-            k, d, s = k[some > 0], d[some > 0], s[some > 0] >> 1
         near = (k[1:] == k[:-1]) & (d[1:] != d[:-1])
         if least_percent:
             near &= s[:-1].astype(np.int64) * 100 >= s[1:].astype(np.int64) * least_percent
         pair = np.stack((np.minimum(d[:-1], d[1:])[near], np.maximum(d[:-1], d[1:])[near]), 1)
-        pair = forest(np.unique(pair, axis=0)) if len(pair) else pair
-        return pa.table({"src": pa.array(pair[:, 0], pa.int64()), "dst": pa.array(pair[:, 1], pa.int64())}, schema=_EDGES)
+        return _edge_table(pair)
+
+    return of
+
+
+def _edge_table(pair: np.ndarray) -> pa.Table:
+    pair = forest(np.unique(pair, axis=0)) if len(pair) else pair.reshape(-1, 2)
+    return pa.table({"src": pa.array(pair[:, 0], pa.int64()), "dst": pa.array(pair[:, 1], pa.int64())}, schema=_EDGES)
+
+
+def _near_in_lists(k: np.ndarray, d: np.ndarray, s: np.ndarray, most_bits: int) -> list[np.ndarray]:
+    """(node, node) of the pairs within a list (equal ``k``, ascending) that pass the test of :func:`near_pairs`; takes as long as there are pairs."""
+    out, at, step = [], np.arange(len(k)), 1
+    while True:
+        at = at[at < len(k) - step]
+        at = at[k[at] == k[at + step]]
+        if not len(at):
+            return out
+        x, y = s[at], s[at + step]
+        ok = ((x | y) & 1 > 0) & (np.bitwise_count((x ^ y) >> 1) <= most_bits) & (d[at] != d[at + step])
+        if ok.any():
+            out.append(np.stack((d[at[ok]], d[at[ok] + step]), 1))
+        step += 1
+
+
+def near_pairs(most_bits: int) -> Callable[[pa.Table], pa.Table]:
+    """For a bucket: edges between the nodes of a list whose signatures differ in ``most_bits`` bits at most.
+
+    ``sizes`` hold 31 bits of signature above the bit that marks index entries; one of a pair must be such an entry.
+    Lists of more than ``LONG`` entries are dealt by each of ``most_bits`` + 1 parts of the signature (one of
+    them is equal in every pair that passes); what is still longer is chained, so that no pair is lost.
+    """
+    width = -(-31 // (most_bits + 1))
+
+    def of(table: pa.Table) -> pa.Table:
+        k = np.frombuffer(b"".join(table.column("keys").to_pylist()), np.uint64)
+        d = np.frombuffer(b"".join(table.column("nodes").to_pylist()), np.int64)
+        s = np.frombuffer(b"".join(table.column("sizes").to_pylist()), np.uint32)
+        order = np.lexsort((d, k))
+        k, d, s = k[order], d[order], s[order]
+        new = np.concatenate(([True], (k[1:] != k[:-1]) | (d[1:] != d[:-1]))) if len(k) else np.zeros(0, bool)
+        # a line that several tasks sent is one entry; it is an index entry if any of these is
+        s = np.bitwise_or.reduceat(s, np.flatnonzero(new)) if len(k) else s
+        k, d = k[new], d[new]
+        _, number, size = np.unique(k, return_inverse=True, return_counts=True)
+        size = size[number]
+        few = size <= LONG
+        pairs = _near_in_lists(number[few], d[few], s[few], most_bits)
+        number, d, s = number[~few], d[~few], s[~few]
+        for part in range(most_bits + 1) if len(d) else ():
+            sub = number << width | (s.astype(np.int64) >> (1 + part * width) & ((1 << width) - 1))
+            order = np.argsort(sub, kind="stable")
+            _, again, size = np.unique(sub[order], return_inverse=True, return_counts=True)
+            few = size[again] <= LONG
+            pairs += _near_in_lists(again[few], d[order][few], s[order][few], most_bits)
+            again, rest = again[~few], d[order][~few]
+            near = again[1:] == again[:-1]
+            pairs.append(np.stack((rest[:-1][near], rest[1:][near]), 1))
+        return _edge_table(np.concatenate(pairs) if pairs else np.zeros((0, 2), np.int64))
 
     return of
 
@@ -110,9 +164,14 @@ def forest(pairs: np.ndarray) -> np.ndarray:
     return np.stack((ids[up[moved]], ids[moved]), 1)
 
 
-def candidate_edges(packed: DataFrame, least_percent: int, index_bit: bool = False) -> DataFrame:
+def candidate_edges(packed: DataFrame, least_percent: int) -> DataFrame:
     """(src, dst) chain edges of all lists; see :func:`chains`."""
-    return packed.groupBy("bucket").applyInArrow(tidy_group(chains(least_percent, index_bit)), EDGES)
+    return packed.groupBy("bucket").applyInArrow(tidy_group(chains(least_percent)), EDGES)
+
+
+def near_edges(packed: DataFrame, most_bits: int) -> DataFrame:
+    """(src, dst) edges between entries of near signatures of all lists; see :func:`near_pairs`."""
+    return packed.groupBy("bucket").applyInArrow(tidy_group(near_pairs(most_bits)), EDGES)
 
 
 def cells(groups: DataFrame, block: int) -> DataFrame:

@@ -4,12 +4,14 @@ import math
 import random
 import re
 import zlib
+from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from pyspark.sql import functions as F
 
-from placegraph.llm import language, line_dedup, ngram_join, packing, quality, secrets, sentencepiece, sharding, token_store, topk
+from placegraph.llm import language, line_dedup, ngram_join, packing, postings, quality, secrets, sentencepiece, sharding, token_store, topk
 from placegraph.llm.encoder import Encoder
 from placegraph.llm.queries import tokenizer_path
 from placegraph.llm.textkit import SpanTable, short_keys
@@ -381,3 +383,34 @@ def test_packed_ids_are_the_library_s(spark):
     for r in packing.packed(docs, tokenizer_path("word_bpe_49k.json")).collect():
         ids = want[r["doc_id"]][r["start"] : r["start"] + r["length"]]
         assert r["doc_tokens"] == len(want[r["doc_id"]]) and r["ids_crc32"] == zlib.crc32(np.array(ids, "<u4").tobytes())
+
+
+def test_candidate_lines_do_not_grow_together(monkeypatch):
+    """Lines that share segments alone are no candidates, near lines always are: in short lists, in dealt ones and in chained ones."""
+    alphabet, rng = "abcdefghijklmnopqrstuvwxyzäß☃", random.Random(3)
+    lines = ["".join(rng.choices(alphabet, k=24)) + "same end" * 2 for _ in range(60)]
+    near = [(k, len(lines) + k) for k in range(20)]
+    lines += ["".join(rng.choices(alphabet, k=1)) + x[2:] for x in lines[:20]]  # a substitution and a deletion
+    chars = np.frombuffer("".join(lines).encode("utf-32-le"), np.uint32)
+    starts = np.cumsum([0, *map(len, lines)])[:-1]
+    sign = line_dedup.signatures(chars, starts)
+    table = {"keys": [np.full(len(lines), 7, np.uint64).tobytes()], "nodes": [np.arange(len(lines)).tobytes()], "sizes": [(sign << 1 | 1).tobytes()]}
+    for longest in (2048, 30, 1):
+        monkeypatch.setattr(postings, "LONG", longest)
+        pairs = postings.near_pairs(4)(pa.table(table))
+        root = list(range(len(lines)))
+        for a, b in zip(pairs.column("src").to_pylist(), pairs.column("dst").to_pylist(), strict=True):
+            root[b] = a  # a forest: each node hangs on its root
+        assert all(root[a] == root[b] for a, b in near)
+        assert longest == 1 or max(Counter(root).values()) < 30  # a chain of the list holds all of them
+
+
+def test_line_numbers_reach_their_rows_by_array_and_by_join(spark, monkeypatch):
+    text = ["one line of some length\nanother line of some length\none line of some length", "another line of some length!\nq", None, "a line that nobody repeats", ""]
+    docs = spark.createDataFrame([*enumerate(text), (None, text[0])], "doc_id long, text string")
+    left = []
+    for most in (line_dedup.MOST_BROADCAST, 0):
+        monkeypatch.setattr(line_dedup, "MOST_BROADCAST", most)
+        left.append(sorted(map(tuple, line_dedup.without_repeated_lines(docs, drop_emptied=False).collect()), key=repr))
+    assert left[0] == left[1]
+    assert dict(left[0]) | {None: 0} == {0: "one line of some length\nanother line of some length", 1: "q", 2: None, 3: text[3], 4: "", None: 0}
