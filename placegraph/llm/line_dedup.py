@@ -227,7 +227,7 @@ def _texts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 def signatures(chars: np.ndarray, starts: np.ndarray) -> np.ndarray:
     """31 bits for each of several lines laid end to end: whether the number of code points of a class is odd."""
-    kind = (chars * np.uint32(2654435761) >> np.uint32(16)) % np.uint32(31)
+    kind = chars % np.uint32(31)  # the letters of an alphabet are in classes of their own
     return np.bitwise_xor.reduceat(np.uint32(1) << kind, starts)
 
 
