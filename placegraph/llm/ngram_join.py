@@ -9,8 +9,9 @@ one node (the hash of the set), so groups of exact copies cost one search. Two n
    are put last in the order of shingles. Any order gives exact results; this one keeps widely
    shared passages from bringing unrelated documents together.
 2. *Candidates.* A node that links to another must share one of its first n - T + 1 shingles in
-   that order with it. These postings are dealt by key in packed rows; each list is chained in
-   order of size, and the components of the chains hold every pair that can link.
+   that order with it. These postings are dealt by key in packed rows. Pairs are counted in short lists and
+   kept if they share as many first shingles as a link needs at least; nodes of a long list are chained in
+   order of size. The components of these edges hold every pair that can link.
 3. *T-occurrence search.* Each component (dealt to cells of bounded size) gets the texts of its nodes.
    A search visits its nodes: the inverted lists of the node's shingles are split by DivideSkip's
    rule into short ones, merged with a heap, and the longest, probed by binary search until T is
@@ -39,7 +40,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from placegraph.llm.postings import EDGES, FLUSH, PACKED, Packer, buckets_for, candidate_edges, cells
+from placegraph.llm.postings import EDGES, FLUSH, PACKED, Packer, buckets_for, candidate_edges, cells, share_needed
 from placegraph.llm.tables import fresh, row_key, small
 from placegraph.llm.textkit import as_bytes, runs, shingle_sets, text_slices, tidy, tidy_group
 from placegraph.operators.components import connected_components
@@ -63,11 +64,6 @@ def node_of(s: np.ndarray) -> int:
     return xxhash.xxh64_intdigest(s.tobytes()) - (1 << 63)
 
 
-def share_needed(n: int, percent: int) -> int:
-    """The least overlap with any partner."""
-    return -(-percent * n // 100)
-
-
 def _sets(batch: pa.RecordBatch, size: int) -> list[np.ndarray]:
     return shingle_sets([t.lower() for t in as_bytes(batch.column("text"))], size)
 

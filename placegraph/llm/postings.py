@@ -15,7 +15,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from placegraph.llm.tables import small
-from placegraph.llm.textkit import tidy_group
+from placegraph.llm.textkit import tidy, tidy_group
 
 #: A task hands its postings on whenever it holds so many.
 FLUSH = 1_000_000
@@ -25,6 +25,8 @@ PER_BUCKET = 1_000_000
 MOST_GROUPS = 1 << 18
 #: Entries of a list that are compared in pairs; longer ones are dealt by parts of their signatures first.
 LONG = 2048
+#: Lists whose pairs are counted: the first bound at which a posting makes ``PAIRS_EACH`` pairs at most (on average), or the last one; rows of a batch of pairs.
+SHORT, PAIRS_EACH, ROWS = (256, 128, 64, 32), 16, 1 << 18
 PACKED = "bucket int, keys binary, nodes binary, sizes binary"
 _ARROW = pa.schema([("bucket", pa.int32()), ("keys", pa.binary()), ("nodes", pa.binary()), ("sizes", pa.binary())])
 EDGES = "src long, dst long"
@@ -60,33 +62,96 @@ class Packer:
         yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), _ARROW.types, strict=True)], schema=_ARROW)
 
 
-def chains(least_percent: int) -> Callable[[pa.Table], pa.Table]:
-    """For a bucket: edges that chain the distinct nodes of each list in order of size.
+def share_needed(n: int, percent: int) -> int:
+    """The least overlap of a set of n with any partner."""
+    return -(-percent * n // 100)
 
-    Two nodes of one list whose sizes allow a link (the smaller at least ``least_percent`` of the
-    larger; 0: no such test) are joined by a path of chain edges, so that the components of these
-    edges hold every pair that can be linked; a list of m nodes makes m - 1 edges at most.
+
+def counted_pairs(percent: int) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
+    """For a bucket: (src, dst, c, least) of pairs of nodes that share keys of it, and how many they must share in all buckets.
+
+    The keys of a node are the first n - T + 1 of its set, in one order for all nodes (T: :func:`share_needed`). Of two sets,
+    let the first part of x end earlier: what they share up to there is in both first parts, and beyond it x has T - 1 keys.
+    So sets that link share c of their first keys with c + T - 1 >= the overlap a link asks for, where T is that of the larger set.
+
+    Pairs are counted in lists of up to ``SHORT`` nodes (shorter ones where these make too many pairs). Longer lists are
+    chained in order of size (:func:`chained`), with nothing to reach: no pair is lost, and a list of m nodes makes m - 1 edges at most.
     """
 
-    def of(table: pa.Table) -> pa.Table:
-        k = np.frombuffer(b"".join(table.column("keys").to_pylist()), np.uint64)
-        d = np.frombuffer(b"".join(table.column("nodes").to_pylist()), np.int64)
-        s = np.frombuffer(b"".join(table.column("sizes").to_pylist()), np.int32)
+    def of(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        held = [tuple(np.frombuffer(b"".join(b.column(c).to_pylist()), t) for c, t in (("keys", np.uint64), ("nodes", np.int64), ("sizes", np.int32))) for b in batches]
+        k, d, s = (np.concatenate(c) for c in zip(*held, strict=True))
+        del held
         order = np.argsort(k, kind="stable")
         same = np.concatenate(([False], k[order][1:] == k[order][:-1], [False]))
         order = order[same[1:] | same[:-1]]
-        k, d, s = k[order], d[order], s[order]
+        k, d, s = k[order], d[order], s[order].astype(np.int64)
         order = np.lexsort((d, s, k))
         k, d, s = k[order], d[order], s[order]
-        near = (k[1:] == k[:-1]) & (d[1:] != d[:-1])
-        if least_percent:
-            near &= s[:-1].astype(np.int64) * 100 >= s[1:].astype(np.int64) * least_percent
-        pair = np.stack((np.minimum(d[:-1], d[1:])[near], np.maximum(d[:-1], d[1:])[near]), 1)
-        return _edge_table(pair)
+        new = np.concatenate(([True], (k[1:] != k[:-1]) | (d[1:] != d[:-1])))[: len(k)]  # several tasks may have sent a node
+        k, d, s = k[new], d[new], s[new]
+        number = np.cumsum(np.concatenate(([True], k[1:] != k[:-1]))[: len(k)]) - 1
+        sizes = np.bincount(number, minlength=1)
+        most = next(m for m in SHORT if m == SHORT[-1] or (sizes[sizes <= m] * (sizes[sizes <= m] - 1) // 2).sum() <= PAIRS_EACH * len(k))
+        few = sizes[number] <= most
+        pair = chained(k[~few], d[~few], s[~few], percent)
+        if len(pair):
+            yield _pair_rows(pair[:, 0], pair[:, 1], np.zeros(len(pair), np.int64), np.zeros(len(pair), np.int64))
+        number, s = number[few], s[few]
+        ids, x = np.unique(d[few], return_inverse=True)
+        size_of = np.zeros(len(ids), np.int64)
+        size_of[x] = s
+        keys, times, more, n = np.zeros(0, np.int64), np.zeros(0, np.int64), [], 0
+
+        def summed() -> tuple[np.ndarray, np.ndarray]:
+            every, at = np.unique(np.concatenate([keys, *more]), return_inverse=True)
+            return every, np.bincount(at, np.concatenate([times, np.ones(n, np.int64)]), len(every)).astype(np.int64)
+
+        def rows() -> Iterator[pa.RecordBatch]:
+            for i in range(0, len(keys), ROWS):
+                a, b = keys[i : i + ROWS] // len(ids), keys[i : i + ROWS] % len(ids)
+                low, high = np.minimum(size_of[a], size_of[b]), np.maximum(size_of[a], size_of[b])
+                least = -(-percent * (low + high) // (100 + percent)) - share_needed(high, percent) + 1
+                yield _pair_rows(ids[a], ids[b], times[i : i + ROWS], least)
+
+        at, step = np.arange(len(number)), 1
+        while True:
+            at = at[at < len(number) - step]
+            at = at[(number[at] == number[at + step]) & (s[at] * 100 >= s[at + step] * percent)]  # sizes ascend: later ones are too large as well
+            if not len(at):
+                break
+            a, b = x[at], x[at + step]
+            more.append(np.minimum(a, b) * len(ids) + np.maximum(a, b))
+            n += len(at)
+            step += 1
+            if n > FLUSH:
+                keys, times = summed()
+                more, n = [], 0
+                if len(keys) > 2 * FLUSH:
+                    yield from rows()
+                    keys, times = keys[:0], times[:0]
+        if n:
+            keys, times = summed()
+        yield from rows()
 
     return of
 
 
+def _pair_rows(a: np.ndarray, b: np.ndarray, c: np.ndarray, least: np.ndarray) -> pa.RecordBatch:
+    return pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(c.astype(np.int32)), pa.array(least.astype(np.int32))], names=["src", "dst", "c", "least"])
+
+
+def chained(k: np.ndarray, d: np.ndarray, s: np.ndarray, percent: int) -> np.ndarray:
+    """(node, node) edges that chain the nodes of each list (equal ``k``, ascending, then by size ``s``).
+
+    Two nodes of one list whose sizes allow a link (the smaller at least ``percent`` of the larger) are joined by a path of
+    these edges, so that their components hold every pair that can be linked.
+    """
+    near = (k[1:] == k[:-1]) & (s[:-1] * 100 >= s[1:] * percent)
+    pair = np.stack((np.minimum(d[:-1], d[1:])[near], np.maximum(d[:-1], d[1:])[near]), 1)
+    return forest(np.unique(pair, axis=0)) if len(pair) else pair
+
+
 def _edge_table(pair: np.ndarray) -> pa.Table:
     pair = forest(np.unique(pair, axis=0)) if len(pair) else pair.reshape(-1, 2)
     return pa.table({"src": pa.array(pair[:, 0], pa.int64()), "dst": pa.array(pair[:, 1], pa.int64())}, schema=_EDGES)
@@ -164,9 +229,10 @@ def forest(pairs: np.ndarray) -> np.ndarray:
     return np.stack((ids[up[moved]], ids[moved]), 1)
 
 
-def candidate_edges(packed: DataFrame, least_percent: int) -> DataFrame:
-    """(src, dst) chain edges of all lists; see :func:`chains`."""
-    return packed.groupBy("bucket").applyInArrow(tidy_group(chains(least_percent)), EDGES)
+def candidate_edges(packed: DataFrame, percent: int) -> DataFrame:
+    """(src, dst) of the pairs that share enough of their first keys, and chain edges of long lists; see :func:`counted_pairs`."""
+    pairs = packed.groupBy("bucket").applyInArrow(tidy(counted_pairs(percent)), f"{EDGES}, c int, least int")
+    return pairs.groupBy("src", "dst").agg(F.sum("c").alias("c"), F.min("least").alias("least")).where("c >= least").select("src", "dst")
 
 
 def near_edges(packed: DataFrame, most_bits: int) -> DataFrame:

@@ -414,3 +414,31 @@ def test_line_numbers_reach_their_rows_by_array_and_by_join(spark, monkeypatch):
         left.append(sorted(map(tuple, line_dedup.without_repeated_lines(docs, drop_emptied=False).collect()), key=repr))
     assert left[0] == left[1]
     assert dict(left[0]) | {None: 0} == {0: "one line of some length\nanother line of some length", 1: "q", 2: None, 3: text[3], 4: "", None: 0}
+
+
+def test_candidate_documents_do_not_grow_together(monkeypatch):
+    """Sets that share a few first keys are no candidates; sets that link are joined, by counted pairs or by chains."""
+    draw, percent = np.random.default_rng(3), 75
+    base = [np.sort(draw.choice(1 << 40, n, replace=False).astype(np.uint64)) for n in [*draw.integers(60, 76, 60), *draw.integers(4, 13, 20)]]
+    sets = list(base)
+    for i, s in enumerate(base):
+        sets.append(np.union1d(s, base[i - 1][:2]))  # a few keys of another one, the first in the order
+        sets.append(np.delete(s, draw.integers(0, len(s), max(1, len(s) // 9))))
+    need = lambda a, b: -(-percent * (len(a) + len(b)) // (100 + percent))
+    linked = {(i, j) for i in range(len(sets)) for j in range(i) if len(np.intersect1d(sets[i], sets[j])) >= need(sets[i], sets[j])}
+    assert len(linked) > 60
+    out = []
+    for short in ((256, 32), (2, 2)):
+        monkeypatch.setattr(postings, "SHORT", short)
+        packer = postings.Packer(1)
+        for i, s in enumerate(sets):
+            keep = len(s) - postings.share_needed(len(s), percent) + 1
+            for _ in range(2):  # as if two tasks had sent it
+                assert not list(packer.add(s[:keep], np.full(keep, i), np.full(keep, len(s))))
+        rows = pa.Table.from_batches(postings.counted_pairs(percent)(packer.flush())).to_pandas().groupby(["src", "dst"]).agg({"c": "sum", "least": "min"}).reset_index()
+        kept = rows[rows.c >= rows.least]
+        tree = postings.forest(kept[["src", "dst"]].to_numpy())
+        root = dict(zip(tree[:, 1].tolist(), tree[:, 0].tolist(), strict=True))
+        assert all(root.get(i, i) == root.get(j, j) for i, j in linked)
+        out.append(max(np.bincount([root.get(i, i) for i in range(len(sets))])))
+    assert out[0] < 20 and out[1] > 100  # what was chained before grows together
